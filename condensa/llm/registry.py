@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+from .bpe import op2_byte_bpe
 from .quality_rules import op1_quality_rules
+from .token_counts import op5_token_counts
 
 
 def queries():
-    return {"op1_quality_rules": op1_quality_rules}
+    return {"op1_quality_rules": op1_quality_rules, "op2_byte_bpe": op2_byte_bpe, "op5_token_counts": op5_token_counts}
 
 
 def oracle_sql() -> dict[str, str]:
