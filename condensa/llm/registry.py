@@ -4,11 +4,13 @@ from __future__ import annotations
 
 from .bpe import op2_byte_bpe
 from .quality_rules import op1_quality_rules
+from .simhash import op3_simhash
 from .token_counts import op5_token_counts
+from .warc import op4_warc
 
 
 def queries():
-    return {"op1_quality_rules": op1_quality_rules, "op2_byte_bpe": op2_byte_bpe, "op5_token_counts": op5_token_counts}
+    return {"op1_quality_rules": op1_quality_rules, "op2_byte_bpe": op2_byte_bpe, "op3_simhash": op3_simhash, "op4_warc": op4_warc, "op5_token_counts": op5_token_counts}
 
 
 def oracle_sql() -> dict[str, str]:
