@@ -6,11 +6,12 @@ from .bpe import op2_byte_bpe
 from .quality_rules import op1_quality_rules
 from .simhash import op3_simhash
 from .token_counts import op5_token_counts
+from .toxicity import op10_toxicity
 from .warc import op4_warc
 
 
 def queries():
-    return {"op1_quality_rules": op1_quality_rules, "op2_byte_bpe": op2_byte_bpe, "op3_simhash": op3_simhash, "op4_warc": op4_warc, "op5_token_counts": op5_token_counts}
+    return {"op1_quality_rules": op1_quality_rules, "op2_byte_bpe": op2_byte_bpe, "op3_simhash": op3_simhash, "op4_warc": op4_warc, "op5_token_counts": op5_token_counts, "op10_toxicity": op10_toxicity}
 
 
 def oracle_sql() -> dict[str, str]:
