@@ -7,6 +7,7 @@ from .decontamination import op7_decontamination
 from .lm_scoring import op9_lm_scoring
 from .quality_rules import op1_quality_rules
 from .simhash import op3_simhash
+from .substring_dedup import op8_substring_dedup
 from .suffix_dedup import op6_suffix_dedup
 from .token_counts import op5_token_counts
 from .toxicity import op10_toxicity
@@ -14,7 +15,7 @@ from .warc import op4_warc
 
 
 def queries():
-    return {"op1_quality_rules": op1_quality_rules, "op2_byte_bpe": op2_byte_bpe, "op3_simhash": op3_simhash, "op4_warc": op4_warc, "op5_token_counts": op5_token_counts, "op6_suffix_dedup": op6_suffix_dedup, "op7_decontamination": op7_decontamination, "op9_lm_scoring": op9_lm_scoring, "op10_toxicity": op10_toxicity}
+    return {"op1_quality_rules": op1_quality_rules, "op2_byte_bpe": op2_byte_bpe, "op3_simhash": op3_simhash, "op4_warc": op4_warc, "op5_token_counts": op5_token_counts, "op6_suffix_dedup": op6_suffix_dedup, "op7_decontamination": op7_decontamination, "op8_substring_dedup": op8_substring_dedup, "op9_lm_scoring": op9_lm_scoring, "op10_toxicity": op10_toxicity}
 
 
 def oracle_sql() -> dict[str, str]:
