@@ -14,8 +14,14 @@ from .toxicity import op10_toxicity
 from .warc import op4_warc
 
 
+def _pipeline(spark, sf_dir):
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries():
-    return {"op1_quality_rules": op1_quality_rules, "op2_byte_bpe": op2_byte_bpe, "op3_simhash": op3_simhash, "op4_warc": op4_warc, "op5_token_counts": op5_token_counts, "op6_suffix_dedup": op6_suffix_dedup, "op7_decontamination": op7_decontamination, "op8_substring_dedup": op8_substring_dedup, "op9_lm_scoring": op9_lm_scoring, "op10_toxicity": op10_toxicity}
+    return {"pipeline": _pipeline, "op1_quality_rules": op1_quality_rules, "op2_byte_bpe": op2_byte_bpe, "op3_simhash": op3_simhash, "op4_warc": op4_warc, "op5_token_counts": op5_token_counts, "op6_suffix_dedup": op6_suffix_dedup, "op7_decontamination": op7_decontamination, "op8_substring_dedup": op8_substring_dedup, "op9_lm_scoring": op9_lm_scoring, "op10_toxicity": op10_toxicity}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -27,7 +27,8 @@ from .common import table, written
 from .components import connected_components
 
 SEED, SHINGLE, BITS_APART = 42, 3, 3
-BLOCKS = (13, 13, 13, 13, 12)
+#: Block sizes by the most bits apart: at least two blocks of each agree.
+BLOCKS = {3: (13, 13, 13, 13, 12), 5: (10, 9, 9, 9, 9, 9, 9)}
 #: Fingerprints of one key that a task takes before the key is dealt to several.
 CHUNK = 1024
 
@@ -50,13 +51,23 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
     return int(np.packbits(2 * ones > len(hashes), bitorder="little").view("<u8")[0])
 
 
-def fingerprints(docs: DataFrame, *, key: str = "doc_id", text: str = "text", shingle: int = SHINGLE) -> DataFrame:
+def vocabulary_fingerprint(text: str | None) -> int:
+    """SimHash of the distinct words of a text, A-Z lower-cased: a few changed words change few bits of it."""
+    words = set((text or "").encode().lower().split())
+    if not words:
+        return 0
+    hashes = np.fromiter((xxhash.xxh64_intdigest(w, SEED) for w in words), np.uint64, len(words))
+    ones = np.unpackbits(hashes.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * ones > len(hashes), bitorder="little").view("<u8")[0])
+
+
+def fingerprints(docs: DataFrame, *, key: str = "doc_id", text: str = "text", of=fingerprint) -> DataFrame:
     """``key`` and ``fp``, the fingerprint's 64 bits as a signed long."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for rows in pieces(b):
-                fp = np.array([fingerprint(t, shingle) for t in rows.column(1).to_pylist()], np.uint64).view(np.int64)
+                fp = np.array([of(t) for t in rows.column(1).to_pylist()], np.uint64).view(np.int64)
                 yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(fp)], ["key", "fp"])
 
     kind = docs.schema[key].dataType.simpleString()
@@ -120,76 +131,133 @@ def forest(n: int, a: np.ndarray, b: np.ndarray, root: np.ndarray | None = None)
             root = jumped
 
 
-def linked_in_groups(group: np.ndarray, words: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
-    """Spanning links (as words) among words of the same group; ``group`` is sorted."""
+def linked_in_groups(group: np.ndarray, words: np.ndarray, limit: int, nearest: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """Links, as positions, among words of the same group; ``group`` is sorted. They span the components; or, with
+    ``nearest``, they are all pairs of small groups and each word's nearest earlier one of larger groups."""
     cuts = np.concatenate([[0], np.flatnonzero(np.diff(group)) + 1, [len(group)]])
     sizes = np.diff(cuts)
-    a, b = [], []
+    a, b = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
     for shift in range(1, min(32, sizes.max(initial=1))):
         i = np.flatnonzero((group[:-shift] == group[shift:]) & (np.bitwise_count(words[:-shift] ^ words[shift:]) <= limit))
         a.append(i)
         b.append(i + shift)
-    root = forest(len(words), np.concatenate(a), np.concatenate(b)) if a else np.arange(len(words))
-    for g in np.flatnonzero(sizes > 32):
+    a, b = np.concatenate(a), np.concatenate(b)
+    big = np.flatnonzero(sizes > 32)
+    if nearest:
+        more = []
+        for g in big:
+            own, lo = words[cuts[g] : cuts[g + 1]], cuts[g]
+            for q, j in GrayIndex(own).within(own, limit):
+                q, j = q[j < q], j[j < q]
+                order = np.lexsort((j, np.bitwise_count(own[q] ^ own[j]), q))
+                first = order[np.unique(q[order], return_index=True)[1]]
+                more.append((j[first] + lo, q[first] + lo))
+        return np.concatenate([a, *(x for x, _ in more)]), np.concatenate([b, *(y for _, y in more)])
+    root = forest(len(words), a, b)
+    for g in big:
         lo, hi = cuts[g], cuts[g + 1]
         own, known = words[lo:hi], root[lo:hi] - lo
         for q, j in GrayIndex(own).within(own, limit):
             known = forest(hi - lo, q, j, known)
         root[lo:hi] = known + lo
     moved = np.flatnonzero(root != np.arange(len(words)))
-    return words[moved], words[root[moved]]
+    return moved, root[moved]
 
 
-def _links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (deal, fp) come sorted by deal; a group is kept whole over batch ends."""
-    deal, words = np.empty(0, np.int64), np.empty(0, np.uint64)
-
-    def out(upto: int):
-        a, b = linked_in_groups(deal[:upto], words[:upto], BITS_APART)
-        return pa.RecordBatch.from_arrays([pa.array(a.view(np.int64)), pa.array(b.view(np.int64))], ["a", "b"])
-
-    for batch in batches:
-        deal = np.concatenate([deal, batch.column(0).to_numpy(zero_copy_only=False)])
-        words = np.concatenate([words, batch.column(1).to_numpy(zero_copy_only=False).view(np.uint64)])
-        if len(deal) and (upto := int(np.searchsorted(deal, deal[-1]))):
-            yield out(upto)
-            deal, words = deal[upto:], words[upto:]
-    if len(deal):
-        yield out(len(deal))
-
-
-def _keys(fp):
-    """One long a pair of blocks: the pair's number and a hash of nothing, the bits themselves."""
+def _keys(fp, blocks):
+    """The bits of each pair of blocks, with the pair's number."""
     masks, low = [], 0
-    for size in BLOCKS:
+    for size in blocks:
         masks.append(((1 << size) - 1) << low)
         low += size
     signed = lambda x: x - (1 << 64) if x >> 63 else x
-    return F.array(*[F.struct(F.lit(k).alias("pair"), fp.bitwiseAND(F.lit(signed(masks[i] | masks[j]))).alias("bits")) for k, (i, j) in enumerate(combinations(range(len(BLOCKS)), 2))])
+    return F.array(*[F.struct(F.lit(k).alias("pair"), fp.bitwiseAND(F.lit(signed(masks[i] | masks[j]))).alias("bits")) for k, (i, j) in enumerate(combinations(range(len(blocks)), 2))])
+
 
+def near_links(nodes: DataFrame, limit: int = BITS_APART, nearest: bool = False) -> DataFrame:
+    """Links (a, b) between nodes whose fingerprints are at most ``limit`` bits apart. ``nodes``: node (long) and fp,
+    written, one row a node. See linked_in_groups for which links."""
 
-def near_links(words: DataFrame) -> DataFrame:
-    """Links (a, b) that span the components of ``fp`` values at most BITS_APART bits apart. ``words``: distinct fp, written."""
-    dealt = words.select("fp", F.explode(_keys(F.col("fp"))).alias("k")).select("fp", F.xxhash64("k.pair", "k.bits").alias("deal"))
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows (deal, fp, node) come sorted by deal; a group is kept whole over batch ends."""
+        deal, words, node = np.empty(0, np.int64), np.empty(0, np.uint64), np.empty(0, np.int64)
+
+        def out(upto: int):
+            a, b = linked_in_groups(deal[:upto], words[:upto], limit, nearest)
+            return pa.RecordBatch.from_arrays([pa.array(node[a]), pa.array(node[b])], ["a", "b"])
+
+        for batch in batches:
+            new = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
+            deal, words, node = np.concatenate([deal, new[0]]), np.concatenate([words, new[1].view(np.uint64)]), np.concatenate([node, new[2]])
+            if len(deal) and (upto := int(np.searchsorted(deal, deal[-1]))):
+                yield out(upto)
+                deal, words, node = deal[upto:], words[upto:], node[upto:]
+        if len(deal):
+            yield out(len(deal))
+
+    dealt = nodes.select("fp", "node", F.explode(_keys(F.col("fp"), BLOCKS[limit])).alias("k")).select("fp", "node", F.xxhash64("k.pair", "k.bits").alias("deal"))
     # A key above CHUNK rows is dealt by pairs of chunks: each of its rows goes to every pair that has its chunk.
     hot = written(dealt.groupBy("deal").count().where(F.col("count") > CHUNK).select("deal", F.ceil(F.col("count") / CHUNK).alias("chunks")), "hot-keys")
     marked = dealt.join(hot, "deal", "left")
-    own = F.pmod(F.xxhash64("fp"), F.col("chunks"))
+    own = F.pmod(F.xxhash64("node"), F.col("chunks"))
     spread = F.when(F.col("chunks").isNull(), F.array(F.col("deal"))).otherwise(
         F.transform(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1), lambda other: F.xxhash64("deal", F.least(own, other), F.greatest(own, other))))
-    rows = marked.select(F.explode(spread).alias("deal"), "fp")
-    return rows.repartition("deal").sortWithinPartitions("deal").mapInArrow(_links, "a bigint, b bigint").distinct()
+    rows = marked.select(F.explode(spread).alias("deal"), "fp", "node")
+    return rows.repartition("deal").sortWithinPartitions("deal").mapInArrow(run, "a bigint, b bigint").distinct()
 
 
-def near_duplicate_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", shingle: int = SHINGLE) -> DataFrame:
+def near_duplicate_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataFrame:
     """``key``, ``fp`` and ``component_id`` (smallest key that can be reached over links)."""
-    prints = written(fingerprints(docs, key=key, text=text, shingle=shingle), "fingerprints")
+    prints = written(fingerprints(docs, key=key, text=text), "fingerprints")
     words = written(prints.groupBy("fp").agg(F.min(key).alias("first")), "words")
-    roots = connected_components(near_links(words.select("fp")))
-    rooted = written(words.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp")), "rooted")
+    roots = connected_components(near_links(words.select("fp", F.col("fp").alias("node"))))
+    return prints.join(_named(words, roots, "fp"), "fp").select(key, "fp", "component_id")
+
+
+def _named(nodes: DataFrame, roots: DataFrame, node: str) -> DataFrame:
+    """``node`` and ``component_id``, the smallest ``first`` of its component."""
+    rooted = written(nodes.join(roots.withColumnRenamed("node", node), node, "left").withColumn("root", F.coalesce("root", node)), "rooted")
     least = written(rooted.groupBy("root").agg(F.min("first").alias("component_id")), "least")
-    named = written(rooted.join(least, "root").select("fp", "component_id"), "named")
-    return prints.join(named, "fp").select(key, "fp", "component_id")
+    return written(rooted.join(least, "root").select(node, "component_id"), "named")
+
+
+def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", limit: int = 5, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """``key`` and ``component_id`` under links that SimHash proposes and the shingles confirm.
+
+    Candidates are texts whose vocabulary fingerprints are at most ``limit`` bits apart; a link needs a Jaccard
+    similarity of ``similarity`` of their sets of ``shingle``-word shingles. Equal texts are one node.
+    """
+    node = F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))
+    prints = written(fingerprints(docs.select(F.struct(F.col(key).alias("id"), node.alias("node")).alias("k"), F.col(text).alias("t")), key="k", text="t", of=vocabulary_fingerprint).select(F.col("k.id").alias("id"), "k.node", "fp"), "fingerprints")
+    nodes = written(prints.groupBy("node").agg(F.min("id").alias("first"), F.min("fp").alias("fp")), "nodes")
+    pairs = written(near_links(nodes.select("node", "fp"), limit, nearest=True).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "candidates")
+    wanted = written(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "first"), "node"), "candidate-nodes")
+
+    def grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for rows in pieces(b):
+                out = []
+                for t in rows.column(1).to_pylist():
+                    words = (t or "").encode().lower().split()
+                    whole = {xxhash.xxh64_intdigest(b" ".join(words[k : k + shingle])) for k in range(max(1, len(words) - shingle + 1))} if words else set()
+                    out.append(np.sort(np.fromiter(whole, np.uint64, len(whole))).tobytes())
+                yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(out, pa.binary())], ["node", "grams"])
+
+    texts = docs.select(node.alias("node"), F.col(key).alias("id"), F.col(text).cast("string").alias("t")).join(wanted.withColumnRenamed("node", "w"), (F.col("node") == F.col("w")) & F.col("id").eqNullSafe(F.col("first")), "left_semi")
+    sets = written(texts.select("node", "t").mapInArrow(grams, "node bigint, grams binary").dropDuplicates(["node"]), "shingle-sets")
+    one = written(pairs.join(sets.select(F.col("node").alias("a"), F.col("grams").alias("x")), "a"), "half-pairs")
+
+    def alike(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            keep = []
+            for x, y in zip(b.column(2).to_pylist(), b.column(3).to_pylist()):
+                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                keep.append(both >= similarity * (len(x) + len(y) - both))
+            yield b.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    edges = one.join(sets.select(F.col("node").alias("b"), F.col("grams").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(alike, "a bigint, b bigint")
+    return prints.join(_named(nodes.select("node", "first"), connected_components(edges), "node"), "node").select(F.col("id").alias(key), "component_id")
 
 
 def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -221,6 +221,19 @@ def score(docs: DataFrame, model, *, key: str = "doc_id", text: str = "text") ->
     return docs.select(F.col(key).alias("key"), F.col(text).cast("string").alias("text")).mapInArrow(run, f"key {kind}, score double").withColumnRenamed("key", key)
 
 
+def without_toxic(docs: DataFrame, model, *, text: str = "text", most: float = 0.5) -> DataFrame:
+    """The rows, with all their columns, whose score is under ``most``."""
+    at = docs.columns.index(text)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        of = model.value.score
+        for b in batches:
+            for rows in pieces(b):
+                yield rows.filter(pa.array([of(t or "") < most for t in rows.column(at).to_pylist()], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = spark.sparkContext.broadcast(fit(docs, table(spark, sf_dir, "labels")))
