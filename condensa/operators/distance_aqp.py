@@ -61,7 +61,7 @@ def sel_difference(base: DataFrame, conditions: list[tuple[int, str]], mode: str
 
 def _estimated_rows(spark, sql: str) -> float:
     stats = spark.sql(sql)._jdf.queryExecution().optimizedPlan().stats()
-    return float(stats.rowCount().get().toString()) if stats.rowCount().isDefined() else float(stats.sizeInBytes().toString())
+    return float(str(stats.rowCount().get() if stats.rowCount().isDefined() else stats.sizeInBytes()))
 
 
 def analytic_difference(ranges: DataFrame) -> DataFrame:

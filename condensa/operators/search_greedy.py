@@ -75,7 +75,7 @@ def trace_of(ids, weights, arcs, keep=(), delta=float("inf"), inline=False):
 def _traces(p: DataFrame, w: DataFrame, keep: list[int], delta: float, inline: bool) -> DataFrame:
     both = p.select("sig_id", "src", "dst", "d").join(w.select(F.col("stmt_id").alias("src"), "weight"), "src")
 
-    def run(key, pdf: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         weights = dict(zip(pdf["src"].tolist(), pdf["weight"].tolist()))
         rows = trace_of(sorted(weights), weights, zip(pdf["src"].tolist(), pdf["dst"].tolist(), pdf["d"].tolist()), keep, delta, inline)
         return pd.DataFrame([(key[0], k, *r) for k, r in enumerate(rows)], columns=["sig_id", "step", "stmt_id", "d_min", "total_after"])

@@ -112,8 +112,9 @@ def statement_cost(w: DataFrame, source: str = "pages", observed: str = "seconds
         return w.select("stmt_id", F.col(observed).cast("double").alias("cost0"))
     spark = w.sparkSession
     texts = [r[0] for r in w.select("sql").where("sql like 'SELECT%'").distinct().collect()]  # templates, not statements
-    sizes = [(t, float(spark.sql(t)._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())) for t in texts]
-    return w.join(F.broadcast(spark.createDataFrame(sizes, "sql string, cost0 double")), "sql", "left").select("stmt_id", F.coalesce("cost0", F.lit(1.0)).alias("cost0")) if "cost0" not in w.columns else statement_cost(w.drop("cost0"), source, observed)
+    sizes = [(t, float(str(spark.sql(t)._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))) for t in texts]
+    known = spark.createDataFrame(sizes, "sql string, plan_bytes double")
+    return w.join(F.broadcast(known), "sql", "left").select("stmt_id", F.coalesce("plan_bytes", F.lit(1.0)).alias("cost0"))
 
 
 __all__ = ["below", "column_stats", "column_widths", "estimate_selectivity", "joint_sel", "statement_cost", "table_stats", "value_shares", "with_tables"]

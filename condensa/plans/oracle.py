@@ -41,7 +41,8 @@ def prelude(specs: tuple[Spec, ...] = FIXED, *, split: bool = True, strict: bool
         f"{text(','.join(sorted(s.tables)))}, {text(','.join(sorted(s.joins)))}, {lst(sorted(s.reqd))}, {lst(sorted(s.gb))}, {lst(s.ob)})"
         for s in specs
     )
-    stab = ", ".join(f"({s.stmt_id}, '{t}')" for s in specs for t in s.tables)
+    stab = ", ".join(f"(CAST({s.stmt_id} AS BIGINT), '{t}')" for s in specs for t in s.tables)
+    source = "FROM tab t WHERE t.stmt_id = s.stmt_id" if split else ""
     bits = "|| '|' || coalesce(string_agg(CASE WHEN n > 0 AND joint <= " + str(S0) + " THEN '1' ELSE '0' END, '' ORDER BY tbl), '')" if split else ""
     other = "coalesce(x.sel, 1)"
     if strict:
@@ -63,7 +64,7 @@ tneeds AS MATERIALIZED (SELECT t.stmt_id, t.tbl, list_filter(s.reqd, lambda c: s
   coalesce((SELECT sum(w.width) FROM wid w WHERE list_contains(s.reqd, w.col) AND split_part(w.col, '.', 1) = t.tbl), 0) AS w FROM tab t JOIN stmt s USING (stmt_id)),
 cost AS MATERIALIZED (SELECT stmt_id, greatest(1, sum(pages))::DOUBLE AS cost0, sum(pages * joint) AS sorting FROM tab GROUP BY 1),
 feat AS MATERIALIZED (SELECT s.*, c.cost0, c.sorting, CASE WHEN s.target = '' THEN 0.0 WHEN NOT s.has_query THEN 1.0 ELSE (SELECT max(t.n_rows * t.joint) FROM tab t WHERE t.stmt_id = s.stmt_id AND t.tbl = s.target) END AS touched,
-  (SELECT concat(s.kind, '|', s.target, '|', s.set_cols, '|', s.has_query::VARCHAR, '|', s.tables, '|', s.joins) {bits} FROM tab t WHERE t.stmt_id = s.stmt_id) AS sig FROM stmt s JOIN cost c USING (stmt_id)),
+  (SELECT concat(s.kind, '|', s.target, '|', s.set_cols, '|', s.has_query::VARCHAR, '|', s.tables, '|', s.joins) {bits} {source}) AS sig FROM stmt s JOIN cost c USING (stmt_id)),
 near AS MATERIALIZED (SELECT i.stmt_id AS src, j.stmt_id AS dst FROM feat i JOIN feat j USING (sig)),
 depth AS (SELECT unnest(range(1, 9)) AS p),
 gaps AS MATERIALIZED (SELECT p.src, p.dst, t.tbl, t.pages, d.p, (SELECT coalesce(product(o.sel), 1) FROM ranked o WHERE o.stmt_id = p.src AND o.tbl = t.tbl AND o.rn <= d.p) AS own,
@@ -120,8 +121,8 @@ def loss_sql(linkage: str) -> str:
         each = "SELECT f.stmt_id, f.weight, (SELECT min(p.d) FROM pair p JOIN keep ON keep.k = p.dst WHERE p.src = f.stmt_id) AS d FROM feat f WHERE f.stmt_id NOT IN (SELECT k FROM keep)"
     else:
         fn = "max" if linkage == "max" else "avg"
-        each = f"""SELECT f.stmt_id, f.weight, (SELECT CASE WHEN count(*) = (SELECT count(*) FROM feat g JOIN keep ON keep.k = g.stmt_id WHERE g.sig = f.sig) AND count(*) > 0 THEN {fn}(p.d) END
-          FROM pair p JOIN keep ON keep.k = p.dst WHERE p.src = f.stmt_id) AS d FROM feat f WHERE f.stmt_id NOT IN (SELECT k FROM keep)"""
+        each = f"""SELECT f.stmt_id, f.weight, CASE WHEN a.n = h.n THEN a.d END AS d FROM feat f LEFT JOIN (SELECT sig, count(*) AS n FROM feat JOIN keep ON k = stmt_id GROUP BY sig) h ON h.sig = f.sig
+          LEFT JOIN (SELECT src, {fn}(d) AS d, count(*) AS n FROM pair JOIN keep ON k = dst GROUP BY src) a ON a.src = f.stmt_id WHERE f.stmt_id NOT IN (SELECT k FROM keep)"""
     return prelude() + f", {kept}, each_one AS ({each}) SELECT '{linkage}' AS linkage, (SELECT delta FROM delta) AS delta, CASE WHEN count(*) = count(d) THEN round(sum(weight * d), 6) END AS loss, CASE WHEN count(*) = count(d) THEN sum(weight * d) < (SELECT delta FROM delta) ELSE false END AS feasible FROM each_one"
 
 
@@ -131,9 +132,9 @@ asg AS MATERIALIZED (SELECT p.src, arg_min(p.dst, (p.d, p.dst)) AS dst, min(p.d)
 
 
 def weights_sql(mode: str) -> str:
-    part = {"none": "0.0", "add": "1.0", "benefit": "coalesce((SELECT CASE WHEN round(o.a, 6) > 0 THEN round(b.a, 6) / round(o.a, 6) ELSE 1 END FROM ben b JOIN ben o ON o.src = a.dst AND o.dst = a.dst WHERE b.src = a.src AND b.dst = a.dst), 1)"}[mode]
+    part = {"none": "0.0", "add": "1.0", "benefit": "coalesce((SELECT CASE WHEN round(o.a, 6) > 0 THEN round(b.a, 6) / round(o.a, 6) ELSE 1 END FROM ben b JOIN ben o ON o.src = z.dst AND o.dst = z.dst WHERE b.src = z.src AND b.dst = z.dst), 1)"}[mode]
     return prelude() + assignment_ctes() + f""" SELECT f.stmt_id, f.weight, round(f.weight + coalesce(sum(m.part), 0), 6) AS weight_adj, count(m.part) AS n_absorbed
-FROM feat f JOIN keep ON keep.k = f.stmt_id LEFT JOIN (SELECT a.dst, i.weight * {part} AS part FROM asg a JOIN feat i ON i.stmt_id = a.src) m ON m.dst = f.stmt_id GROUP BY f.stmt_id, f.weight"""
+FROM feat f JOIN keep ON keep.k = f.stmt_id LEFT JOIN (SELECT z.dst, i.weight * {part} AS part FROM asg z JOIN feat i ON i.stmt_id = z.src) m ON m.dst = f.stmt_id GROUP BY f.stmt_id, f.weight"""
 
 
 def exact_sql() -> str:
@@ -156,8 +157,9 @@ def medoid_round_sql(k: int, seed: int = 1) -> str:
     assign = lambda seeds: f"""(SELECT stmt_id, arg_min(seed, (d, seed)) AS seed FROM (SELECT p.src AS stmt_id, p.dst AS seed, p.d FROM pair p JOIN {seeds} s ON s.stmt_id = p.dst UNION ALL SELECT stmt_id, stmt_id, -1 FROM {seeds}) GROUP BY stmt_id)"""
     return prelude() + f""", rk AS (SELECT stmt_id, row_number() OVER (PARTITION BY sig ORDER BY md5('{seed}:' || stmt_id), stmt_id) = 1 AS f, md5('{seed}:' || stmt_id) AS r FROM feat),
 seeds AS MATERIALIZED (SELECT stmt_id FROM rk ORDER BY f DESC, r, stmt_id LIMIT {k}), cl AS MATERIALIZED {assign('seeds')},
-centre AS MATERIALIZED (SELECT seed, arg_min(c, (far, s, c)) AS stmt_id FROM (SELECT b.seed, b.stmt_id AS c, CASE WHEN count(p.d) < (SELECT count(*) - 1 FROM cl z WHERE z.seed = b.seed) THEN 1 ELSE 0 END AS far, round(coalesce(sum(p.d), 0), 6) AS s
-  FROM cl b LEFT JOIN (SELECT p.src, p.dst, p.d, a.seed FROM pair p JOIN cl a ON a.stmt_id = p.src) p ON p.dst = b.stmt_id AND p.seed = b.seed GROUP BY ALL) GROUP BY seed)
+held AS MATERIALIZED (SELECT seed, count(*) - 1 AS others FROM cl GROUP BY seed),
+sums AS MATERIALIZED (SELECT a.seed, p.dst, count(*) AS n, round(sum(p.d), 6) AS s FROM pair p JOIN cl a ON a.stmt_id = p.src JOIN cl b ON b.stmt_id = p.dst AND b.seed = a.seed GROUP BY ALL),
+centre AS MATERIALIZED (SELECT b.seed, arg_min(b.stmt_id, (CASE WHEN coalesce(u.n, 0) < h.others THEN 1 ELSE 0 END, coalesce(u.s, 0), b.stmt_id)) AS stmt_id FROM cl b JOIN held h ON h.seed = b.seed LEFT JOIN sums u ON u.seed = b.seed AND u.dst = b.stmt_id GROUP BY b.seed)
 SELECT stmt_id, seed FROM {assign('centre')}"""
 
 

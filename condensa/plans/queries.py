@@ -15,7 +15,9 @@ from ..operators.search_exact import compress_exact
 from ..operators.signature import partition_counts, signature
 from ..operators.stats import column_stats, table_stats
 from ..sources.tables import load_table, register_views
-from ..sources.workloads import AQP, EX3, EX3_BENEFIT, EX4, EX5, FIXED, FIXED12, GRAPH, selectivities, workload_from_events
+from ..functions.udtf import register_all
+from ..sources.parse import extract_features
+from ..sources.workloads import AQP, EX3, EX3_BENEFIT, EX4, EX5, FIXED, FIXED12, GRAPH, selectivities, sql_of, workload_from_events
 from ..streaming import capture
 from . import experiments, oracle
 from .benchmark_queries import BENCH
@@ -204,7 +206,7 @@ def _(s, d):
 
 
 query("delta_index", oracle.prelude() + " SELECT delta FROM delta")(lambda s, d: s.createDataFrame([(constraint.delta_index(_w(s, d)),)], "delta double"))
-query("delta_aqp", f"SELECT round(0.1 * {float(sum(x.weight for x in AQP))}, 6) AS delta")(lambda s, d: s.createDataFrame([(constraint.delta_aqp(s.createDataFrame([(float(x.weight),) for x in AQP], "weight double"), 0.1),)], "delta double"))
+query("delta_aqp", f"SELECT CAST(round(0.1 * {float(sum(x.weight for x in AQP))}, 6) AS DOUBLE) AS delta")(lambda s, d: s.createDataFrame([(constraint.delta_aqp(s.createDataFrame([(float(x.weight),) for x in AQP], "weight double"), 0.1),)], "delta double"))
 query("exact_optimum", oracle.exact_sql())(lambda s, d: compress_exact(w := _w(s, d, FIXED12), _p(w), constraint.delta_index(w)))
 query("greedy_trace", oracle.greedy_sql() + " SELECT step, stmt_id, action, total FROM walk WHERE stmt_id IS NOT NULL")(lambda s, d: search_greedy.greedy_trace(w := _w(s, d), _p(w), constraint.delta_index(w)))
 query("greedy_kept", oracle.greedy_sql() + " SELECT unnest(list_concat(undecided, kept)) AS stmt_id FROM (SELECT * FROM walk ORDER BY step DESC LIMIT 1)")(lambda s, d: search_greedy.compress_greedy(w := _w(s, d), _p(w), constraint.delta_index(w)))
@@ -264,8 +266,8 @@ def _(s, d):
 _specs = [x for x in AQP if x.tables == ("lineitem",)]
 _weights = {x.stmt_id: x.weight for x in _pure}
 _KEY = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice"]
-_HASH = f"CAST(('0x' || substr(md5('1:' || concat_ws(':', {', '.join(f'CAST(CAST({c} AS BIGINT) AS VARCHAR)' for c in _KEY)})), 1, 8)) AS BIGINT) / 4294967296.0"
-_base = lambda s, d: load_table(s, d, "lineitem").withColumns({f"k_{c}": F.col(c).cast("long") for c in _KEY})
+_HASH = f"CAST(('0x' || substr(md5('1:' || concat_ws(':', {', '.join(f'CAST(CAST(floor({c}) AS BIGINT) AS VARCHAR)' for c in _KEY)})), 1, 8)) AS BIGINT) / 4294967296.0"
+_base = lambda s, d: load_table(s, d, "lineitem").withColumns({f"k_{c}": F.floor(c).cast("long") for c in _KEY})
 _keys = [f"k_{c}" for c in _KEY]
 
 
@@ -322,6 +324,32 @@ query("stream_session", """SELECT user_id, CAST(floor(epoch(min(ts))) AS BIGINT)
  FROM (SELECT user_id, ts, event_id, epoch(ts) - epoch(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)) AS gap FROM events)) GROUP BY user_id, g""")(lambda s, d: capture.drained(capture.sessions(capture.event_stream(s, d))))
 query("stream_weights", SQL["log_weights"])(lambda s, d: capture.drained(capture.weights(capture.event_stream(s, d))))
 
+# --- text, SQL surface ---
+
+
+@query("parsed_fixed", "WITH s(stmt_id, kind, tables, gb, set_cols, has_query) AS (VALUES " + ", ".join(f"({x.stmt_id}, '{x.kind}', '{','.join(sorted(x.tables))}', '{','.join(sorted(x.gb))}', '{','.join(x.set_cols)}', {str(x.has_query).lower()})" for x in FIXED) + ") SELECT CAST(stmt_id AS BIGINT) AS stmt_id, kind, tables, gb, set_cols, has_query FROM s")
+def _(s, d):
+    """Features from the SQL texts of the fixed workload: the same as those it was made from."""
+    log = s.createDataFrame([(x.stmt_id, sql_of(x)) for x in FIXED], "stmt_id bigint, sql string")
+    return extract_features(log).select("stmt_id", "kind", F.concat_ws(",", "tables").alias("tables"), F.concat_ws(",", "gb").alias("gb"), F.concat_ws(",", "set_cols").alias("set_cols"), "has_query")
+
+
+@query("log_source_weights", "SELECT 'DELETE' AS kind, CAST(0 AS DOUBLE) AS weight WHERE false UNION ALL SELECT 'SELECT', CAST(75 AS DOUBLE) UNION ALL SELECT 'UPDATE', CAST(25 AS DOUBLE)")
+def _(s, d):
+    """A log from the Python data source, through templates and the parser."""
+    register_all(s)
+    return extract_features(s.read.format("statement_log").option("rows", 100).load()).groupBy("kind").agg(F.count("*").cast("double").alias("weight"))
+
+
+@query("udtf_greedy")
+def _(s, d):
+    """Greedy by signature from SQL, each with a limit of 100."""
+    register_all(s)
+    w = _w(s, d)
+    pair_ops.pairs(w).join(w.select(F.col("stmt_id").alias("src"), "weight"), "src").createOrReplaceTempView("weighted_pairs")
+    return s.sql("SELECT * FROM compress_workload(TABLE(weighted_pairs) PARTITION BY (sig_id), 100.0)")
+
+
 # --- experiments ---
 
 for _name in experiments.ALL:

@@ -179,7 +179,7 @@ def workload_from_events(spark: SparkSession, sf_dir: str, profile: str = "mixed
         F.when(s == "purchase", strings("SUM(l_extendedprice)")).when(s == "signup", strings("COUNT")).otherwise(none).alias("aggs"),
         F.when(s != "error", "").when(upd, L).otherwise(O).alias("target"),
         F.when((s == "error") & upd, strings("l_discount")).otherwise(none).alias("set_cols"),
-        ~((s == "error") & ins).alias("has_query"),
+        (~((s == "error") & ins)).alias("has_query"),
     )
 
 
