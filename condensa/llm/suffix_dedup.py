@@ -10,6 +10,7 @@ lengths, and what is unique drops out:
    stretch occurred before is covered, and first runs of an ambiguous rank go on;
 2. their single windows sorted by the rank at the full length: every window but the first of a rank is covered.
 
+Windows travel packed, a row a run, and runs of a part that very many texts share are dealt out by their windows' names.
 Repeats inside a slice of a task's texts are settled before the shuffle. Ranks are 64-bit names.
 
 Defined results: a null text is an empty one; texts under ``length`` bytes lose nothing; a null doc_id counts as the
@@ -18,12 +19,11 @@ smallest; rows that repeat id and text count as one row and each get its result.
 
 from __future__ import annotations
 
-import hashlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import pieces
@@ -86,13 +86,18 @@ def runs(part: np.ndarray, whole: np.ndarray) -> tuple[np.ndarray, np.ndarray, n
     return cuts, sizes, keys, stretch, inner
 
 
-RUNS = "doc bigint, start int, n int, part bigint, stretch bigint, state tinyint"
+#: A run as it is dealt: ``place`` packs start, length and state, which keeps shuffled rows short and sorts by start.
+RUNS = "doc bigint, place bigint, part bigint, stretch bigint"
 #: States of a run: to be sorted; the same, and its windows may repeat inside it; covered; to be looked at window by window.
 OPEN, INNER, COVERED, SPLIT = 0, 1, 2, 3
 
 
-def _batch(doc, start, n, part, stretch, state) -> pa.RecordBatch:
-    return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(start.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(part.view(np.int64)), pa.array(stretch.view(np.int64)), pa.array(state.astype(np.int8))], ["doc", "start", "n", "part", "stretch", "state"])
+def _batch(doc, place, part, stretch) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(place.astype(np.int64)), pa.array(part.view(np.int64)), pa.array(stretch.view(np.int64))], ["doc", "place", "part", "stretch"])
+
+
+def _with_state(place: np.ndarray, state: np.ndarray) -> np.ndarray:
+    return (place & ~7) | state
 
 
 def _later_places(same: np.ndarray, doc: np.ndarray, start: np.ndarray) -> np.ndarray:
@@ -115,7 +120,7 @@ def _runs_of_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
             order = np.lexsort((start, doc, stretch, part))
             doc, start, n, part, stretch, inner = (x[order] for x in (doc, start, n, part, stretch, inner))
             same = np.concatenate([[False], (part[1:] == part[:-1]) & (stretch[1:] == stretch[:-1])])
-            yield _batch(doc, start, n, part, stretch, np.where(_later_places(same, doc, start), COVERED, np.where(inner, INNER, OPEN)))
+            yield _batch(doc, (start << 10) | (n << 3) | np.where(_later_places(same, doc, start), COVERED, np.where(inner, INNER, OPEN)), part, stretch)
 
 
 def _rerank_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -125,15 +130,16 @@ def _rerank_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     lead, stretches, open_row = None, 0, None
     for b in batches:
         x = [c.to_numpy(zero_copy_only=False) for c in b.columns]
-        settled = x[5] == COVERED
+        settled = x[1] & 7 == COVERED
         if settled.any():
             yield _batch(*(c[settled] for c in x))
         x = [c[~settled] for c in x]
         if not len(x[0]):
             continue
         if lead is not None:
-            x = [np.concatenate([c[:0], [v], c]).astype(c.dtype) for v, c in zip(lead, x)]
-        doc, start, n, part, stretch, state = x
+            x = [np.concatenate([np.array([v], c.dtype), c]) for v, c in zip(lead, x)]
+        doc, place, part, stretch = x
+        start, state = place >> 10, place & 7
         same = np.concatenate([[False], (part[1:] == part[:-1]) & (stretch[1:] == stretch[:-1])])
         heads = np.flatnonzero(~same)
         group = np.cumsum(np.concatenate([[True], part[heads][1:] != part[heads][:-1]])) - 1
@@ -145,11 +151,12 @@ def _rerank_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if lead is not None:
             out[0] = OPEN  # decided before, or below
             if open_row is not None and sizes[0] > 1:
-                yield _batch(*(np.array([v], c.dtype) for v, c in zip(open_row[:5], x)), np.array([SPLIT]))
+                one = [np.array([v], c.dtype) for v, c in zip(open_row, x)]
+                yield _batch(one[0], _with_state(one[1], np.array([SPLIT])), one[2], one[3])
                 open_row = None
         rows = np.flatnonzero(out != OPEN)
         if len(rows):
-            yield _batch(doc[rows], start[rows], n[rows], part[rows], stretch[rows], out[rows])
+            yield _batch(doc[rows], _with_state(place[rows], out[rows]), part[rows], stretch[rows])
         h = heads[-1]
         if not (lead is not None and h == 0):
             alone = sizes[group[-1]] == 1 and state[h] != INNER
@@ -157,39 +164,77 @@ def _rerank_runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lead, stretches = tuple(c[h] for c in x), int(sizes[group[-1]])
 
 
+#: Split runs of one part that a task compares; more are dealt out by the windows' names.
+MOST_SPLIT = 4096
+WINDOWS = "deal bigint, doc bigint, start int, offsets binary, names binary"
+
+
 def _windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Windows of the runs to be split: rows (doc, start, whole); a slice's own repeats leave as covered."""
+    """The windows of each run to be split, packed: names and their offsets from the run's start."""
     for b in batches:
         for rows in pieces(b):
-            docs, starts, names = [], [], []
-            for doc, raw, spans in zip(*(c.to_pylist() for c in rows.columns)):
+            out = []
+            for doc, raw, spans in zip(*(c.to_pylist() for c in rows.columns[1:])):
                 _, whole = doubled(np.frombuffer(raw, np.uint8))
-                for s, n in {(x["start"], x["n"]) for x in spans}:
-                    docs.append(np.full(n, doc))
-                    starts.append(np.arange(s, s + n))
-                    names.append(whole[s : s + n])
-            if docs:
-                doc, start, whole = map(np.concatenate, (docs, starts, names))
-                order = np.lexsort((start, doc, whole))
-                doc, start, whole = doc[order], start[order], whole[order]
-                covered = _later_places(np.concatenate([[False], whole[1:] == whole[:-1]]), doc, start)
-                yield pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(start.astype(np.int32)), pa.array(whole.view(np.int64)), pa.array(covered)], ["doc", "start", "whole", "covered"])
+                for place, part, shards in {(x["place"], x["part"], x["shards"]) for x in spans}:
+                    s, n = place >> 10, (place >> 3) & 127
+                    names, at = whole[s : s + n], np.arange(n, dtype=np.uint8)
+                    if shards == 1:
+                        out.append((part, doc, s, at.tobytes(), names.tobytes()))
+                        continue
+                    own = (names % np.uint64(shards)).astype(np.int64)
+                    for k in np.unique(own).tolist():
+                        out.append((part ^ (k + 1), doc, s, at[own == k].tobytes(), names[own == k].tobytes()))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), (pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary()))], [c.split()[0] for c in WINDOWS.split(", ")])
+
+
+def _rerank_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows come sorted by deal; of equal names of a deal all but the first place are covered. Whole deals are treated
+    together, of bounded size each; what is held over batch ends is the last deal."""
+
+    def covered(rows: list[tuple]) -> pa.RecordBatch:
+        n = np.array([len(r[3]) for r in rows])
+        doc, deal = np.repeat(np.array([r[1] for r in rows], np.int64), n), np.repeat(np.array([r[0] for r in rows], np.int64), n)
+        start = np.repeat(np.array([r[2] for r in rows], np.int64), n) + np.frombuffer(b"".join(r[3] for r in rows), np.uint8)
+        names = np.frombuffer(b"".join(r[4] for r in rows), np.uint64)
+        order = np.lexsort((start, doc, names, deal))
+        doc, start, names, deal = doc[order], start[order], names[order], deal[order]
+        later = _later_places(np.concatenate([[False], (names[1:] == names[:-1]) & (deal[1:] == deal[:-1])]), doc, start)
+        doc, start = doc[later], start[later]
+        order = np.lexsort((start, doc))
+        doc, start = doc[order], start[order]
+        fresh = np.concatenate([[True], (doc[1:] != doc[:-1]) | (start[1:] > start[:-1] + 1)]) if len(doc) else np.empty(0, bool)
+        cuts = np.flatnonzero(fresh)
+        ends = np.concatenate([cuts[1:], [len(doc)]]) - 1 if len(cuts) else cuts
+        return pa.RecordBatch.from_arrays([pa.array(doc[cuts]), pa.array(start[cuts].astype(np.int32)), pa.array((start[ends] - start[cuts] + 1).astype(np.int32))], ["doc", "start", "n"])
+
+    held: list[tuple] = []
+    for b in batches:
+        held += zip(*(c.to_pylist() for c in b.columns))
+        upto = next((k for k in range(len(held) - 1, -1, -1) if held[k][0] != held[-1][0]), -1) + 1 if held else 0
+        if upto:
+            yield covered(held[:upto])
+            held = held[upto:]
+    if held:
+        yield covered(held)
 
 
 def repeated_windows(docs: DataFrame) -> DataFrame:
-    """Covered windows as runs: ``doc``, ``start`` and ``n`` windows from there. ``docs``: doc, raw (bytes)."""
+    """Covered windows as runs: ``doc``, ``start`` and ``n`` windows from there. ``docs``: doc_id, doc, raw (bytes)."""
     opened = docs.select("doc", "raw").where(F.octet_length("raw") >= LENGTH).mapInArrow(_runs_of_texts, RUNS)
-    order = ("part", "stretch", "doc", "start")
     # Covered rows only pass through: they are dealt by place instead of by part.
-    dealt = F.when(F.col("state") == COVERED, F.xxhash64("doc", "start")).otherwise(F.col("part"))
-    ranked = written(opened.repartition(dealt).sortWithinPartitions(*order).mapInArrow(_rerank_runs, RUNS).select("doc", "start", "n", "state"), "runs")
-    spans = ranked.where(F.col("state") == SPLIT).groupBy("doc").agg(F.collect_list(F.struct("start", "n")).alias("spans"))
-    windows = docs.join(spans, "doc").select("doc", "raw", "spans").mapInArrow(_windows, "doc bigint, start int, whole bigint, covered boolean")
-    key = F.when(F.col("covered"), F.xxhash64("doc", "start")).otherwise(F.col("whole"))
-    first = Window.partitionBy("key").orderBy("doc", "start")
-    again = windows.withColumn("key", key).withColumn("before", F.lag(F.struct("doc", "start")).over(first))
-    settled = again.where(F.col("covered") | (F.col("before").isNotNull() & (F.col("before") != F.struct("doc", "start"))))
-    return ranked.where(F.col("state") == COVERED).select("doc", "start", "n").unionByName(settled.select("doc", "start", F.lit(1).alias("n")))
+    state = F.col("place").bitwiseAND(F.lit(7))
+    dealt = F.when(state == COVERED, F.xxhash64("doc", "place")).otherwise(F.col("part"))
+    ranked = written(opened.repartition(dealt).sortWithinPartitions("part", "stretch", "doc", "place").mapInArrow(_rerank_runs, RUNS).select("doc", "place", F.when(state == SPLIT, F.col("part")).alias("part")), "runs")
+    split = ranked.where(state == SPLIT)
+    hot = written(split.groupBy("part").count().where(F.col("count") > MOST_SPLIT).select("part", F.ceil(F.col("count") / MOST_SPLIT).alias("shards")), "hot-parts")
+    spans = split.join(hot, "part", "left").groupBy("doc").agg(F.collect_list(F.struct("place", "part", F.coalesce("shards", F.lit(1)).alias("shards"))).alias("spans"))
+    # The same columns as in the last join, so that both read one exchange of the texts.
+    windows = docs.select("doc_id", "doc", "raw").join(spans.hint("merge"), "doc").select("doc_id", "doc", "raw", "spans").mapInArrow(_windows, WINDOWS)
+    settled = windows.repartition("deal").sortWithinPartitions("deal").mapInArrow(_rerank_windows, "doc bigint, start int, n int")
+    done = ranked.where(state == COVERED).select("doc", F.shiftright("place", 10).cast("int").alias("start"), F.shiftright("place", 3).bitwiseAND(F.lit(127)).cast("int").alias("n"))
+    return done.unionByName(settled)
 
 
 CUT = "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept binary, spans array<struct<start:int,stop:int>>"
@@ -220,7 +265,7 @@ def remove_repeats(docs: DataFrame, *, key: str = "doc_id", text: str = "text")
     """``doc_id``, ``n_bytes``, ``n_removed``, ``n_spans``, the ``kept`` bytes and the removed byte ``spans`` of every row."""
     raw = docs.select(F.col(key).cast("long").alias("doc_id"), F.coalesce(F.col(key).cast("long"), F.lit(LEAST_ID)).alias("doc"), F.coalesce(F.col(text).cast("string").cast("binary"), F.lit(b"")).alias("raw"))
     found = repeated_windows(raw).groupBy("doc").agg(F.collect_list(F.struct("start", "n")).alias("found"))
-    return raw.join(found, "doc", "left").select("doc_id", "raw", "found").mapInArrow(_cut, CUT)
+    return raw.select("doc_id", "doc", "raw").join(found.hint("merge"), "doc", "left").select("doc_id", "raw", "found").mapInArrow(_cut, CUT)
 
 
 def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
