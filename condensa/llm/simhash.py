@@ -28,7 +28,7 @@ from .components import connected_components
 
 SEED, SHINGLE, BITS_APART = 42, 3, 3
 #: Block sizes by the most bits apart: at least two blocks of each agree.
-BLOCKS = {3: (13, 13, 13, 13, 12), 5: (10, 9, 9, 9, 9, 9, 9)}
+BLOCKS = {3: (13, 13, 13, 13, 12), 6: (8, 8, 8, 8, 8, 8, 8, 8)}
 #: Fingerprints of one key that a task takes before the key is dealt to several.
 CHUNK = 1024
 
@@ -221,7 +221,7 @@ def _named(nodes: DataFrame, roots: DataFrame, node: str) -> DataFrame:
     return written(rooted.join(least, "root").select(node, "component_id"), "named")
 
 
-def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", limit: int = 5, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", limit: int = 6, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """``key`` and ``component_id`` under links that SimHash proposes and the shingles confirm.
 
     Candidates are texts whose vocabulary fingerprints are at most ``limit`` bits apart; a link needs a Jaccard
