@@ -143,32 +143,33 @@ def logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1.0, rounds: int = 3
     return w[:-1], float(w[-1])
 
 
-def choose(rows: list[tuple[int, set[int]]], names: list[str], voters: int, least: int = 3, precision: float = 0.75) -> list[int]:
-    """Greedy cover: the precise beginning that adds most marked rows, the longest of equals, until none adds ``least``."""
-    has: dict[int, tuple[set[int], int]] = {}
-    for k, (mark, hits) in enumerate(rows):
-        for h in hits:
-            marked, n = has.get(h, (set(), 0))
-            if mark:
-                marked.add(k)
-            has[h] = (marked, n + 1)
-    base = max(1e-9, sum(m for m, _ in rows) / max(1, len(rows)))
-    odds = lambda marked, n: (len(marked) / base) / max(1e-9, len(marked) / base + (n - len(marked)) / (1 - base) if base < 1 else 1)
-    good = {h: m for h, (m, n) in has.items() if len(m) >= least and odds(m, n) >= precision and len(m) >= 0.3 * n}
-    chosen, times = [], np.zeros(len(rows), int)
-    while good and len(chosen) < voters:
+def choose(marks: np.ndarray, row: np.ndarray, hit: np.ndarray, names: list[str], voters: int, least: int = 3, precision: float = 0.75) -> list[int]:
+    """Greedy cover: the precise beginning that adds most marked rows, the longest of equals, until none adds ``least``.
+
+    ``marks``: of each row; (``row``, ``hit``): the beginnings that a row has."""
+    n = np.bincount(hit, minlength=len(names)).astype(float)
+    marked = np.bincount(hit[marks[row] == 1], minlength=len(names)).astype(float)
+    base = min(max(float(marks.mean()), 1e-9), 1 - 1e-9)
+    odds = marked / base / np.maximum(marked / base + (n - marked) / (1 - base), 1e-9)
+    good = (marked >= least) & (odds >= precision) & (marked >= 0.3 * n)
+    keep = good[hit] & (marks[row] == 1)
+    row, hit = row[keep], hit[keep]
+    lengths = np.array([len(x) for x in names])
+    times, chosen = np.zeros(len(marks), np.int64), []
+    while good.any() and len(chosen) < voters:
         # A row counts until three voters have it, so that one voter's slip doesn't decide.
-        gain = {h: sum(1 / (1 + times[k]) for k in m if times[k] < 3) for h, m in good.items()}
-        best = max(gain, key=lambda h: (round(gain[h], 6), len(names[h]), names[h]))
+        worth = np.where(times[row] < 3, 1 / (1 + times[row]), 0.0)
+        gain = np.where(good, np.round(np.bincount(hit, worth, len(names)), 6), -1)
+        best = max(np.flatnonzero(gain == gain.max()).tolist(), key=lambda h: (lengths[h], names[h]))
         if gain[best] < least / 2:
             break
-        for k in good.pop(best):
-            times[k] += 1
+        times[row[hit == best]] += 1
+        good[best] = False
         chosen.append(best)
     return chosen
 
 
-def fit(docs: DataFrame, labels: DataFrame, *, fit_rows: int = 20_000, candidates: int = 4000, voters: int = 150) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, *, fit_rows: int = 16_000, candidates: int = 4000, voters: int = 150) -> Model:
     """Fit on labelled rows whose crc32(doc_id as text) mod 5 isn't 0. ``labels``: doc_id, toxic."""
     learn = labels.where(F.col("toxic").isin(0, 1) & (F.crc32(F.col("doc_id").cast("string")) % 5 != 0)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     picked = learn.orderBy(F.xxhash64("doc_id"), "doc_id").limit(fit_rows)
@@ -182,12 +183,17 @@ def fit(docs: DataFrame, labels: DataFrame, *, fit_rows: int = 20_000, candidate
 
     def hits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            got = [sorted(known.names[x] for x in beginnings(set(WORD.findall(t.lower())), known)) for t in b.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column(1), pa.array(got, pa.list_(pa.int32()))], ["toxic", "hits"])
-
-    rows = [(int(r["toxic"]), set(r["hits"])) for r in sample.select("text", F.col("toxic").cast("int").alias("toxic")).mapInArrow(hits, "toxic int, hits array<int>").toLocalIterator()]
-    both = {m for m, _ in rows} == {0, 1}
-    kept = [names[h] for h in choose(rows, names, voters)] if both else []
+            got = [np.array(sorted(known.names[x] for x in beginnings(set(WORD.findall(t.lower())), known)), np.int16).tobytes() for t in b.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column(1), pa.array(got, pa.binary())], ["toxic", "hits"])
+
+    ordered = sample.select("doc_id", "text", F.col("toxic").cast("int").alias("toxic")).repartition(8, "doc_id").sortWithinPartitions("doc_id", "text").select("text", "toxic")
+    got = ordered.mapInArrow(hits, "toxic int, hits binary").toArrow()  # at most fit_rows rows of two bytes a hit
+    marks = got.column("toxic").to_numpy().astype(np.int64)
+    packed = [np.frombuffer(x.as_py(), np.int16) for x in got.column("hits")]
+    row = np.repeat(np.arange(len(packed)), [len(x) for x in packed])
+    both = set(marks.tolist()) == {0, 1}
+    kept = [names[h] for h in choose(marks, row, np.concatenate(packed).astype(np.int64), names, voters)] if both else []
+    del got, packed, row
     model = Model(list(dict.fromkeys([*LEXICON, *kept])), np.zeros(0), 0.0)
     n = len(model.names) + len(PATTERNS)
     if not both:
@@ -196,13 +202,11 @@ def fit(docs: DataFrame, labels: DataFrame, *, fit_rows: int = 20_000, candidate
 
     def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(1), pa.array([model.features(t).tolist() for t in b.column(0).to_pylist()], pa.list_(pa.float64()))], ["toxic", "x"])
+            yield pa.RecordBatch.from_arrays([b.column(1), pa.array([model.features(t).astype(np.float32).tobytes() for t in b.column(0).to_pylist()], pa.binary())], ["toxic", "x"])
 
-    marks, x = [], []
-    for r in sample.select("text", F.col("toxic").cast("int").alias("toxic")).orderBy("doc_id").mapInArrow(vectors, "toxic int, x array<double>").toLocalIterator():
-        marks.append(r["toxic"])
-        x.append(np.array(r["x"], np.float32))
-    x, marks = np.array(x, float), np.array(marks)
+    got = ordered.mapInArrow(vectors, "toxic int, x binary").toArrow()
+    marks = got.column("toxic").to_numpy().astype(np.int64)
+    x = np.frombuffer(b"".join(v.as_py() for v in got.column("x")), np.float32).reshape(len(marks), n + 2).astype(np.float64)
     post = label_model(x[:, :n], marks, float(np.clip(marks.mean(), 0.01, 0.5)))
     model.weights, model.bias = logistic(x, post)
     return model
