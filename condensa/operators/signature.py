@@ -6,9 +6,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
-def signature(w: DataFrame, task: str = "index", s0: float = 0.1, split: bool = True) -> DataFrame:
+def signature(w: DataFrame, task: str = "index", s0: float = 0.1, split: bool = True, lead: bool = False) -> DataFrame:
     """Adds ``sig`` and ``sig_id``. For indexes: kind, change target and columns, tables, join columns and, with
-    ``split``, one bit a table for a joint selectivity of at most ``s0`` (needs ``tabs``). For samples: the tables."""
+    ``split``, one bit a table for a joint selectivity of at most ``s0`` (needs ``tabs``). For samples: the tables.
+
+    ``lead`` adds each table's most selective column. It breaks up a signature with too many statements for one task; distances
+    across the parts then count as infinite, an overestimate, which costs compression but not quality."""
     tables = F.concat_ws(",", F.array_sort("tables"))
     if task == "aqp":
         sig = tables
@@ -16,6 +19,8 @@ def signature(w: DataFrame, task: str = "index", s0: float = 0.1, split: bool =
         parts = [F.col("kind"), F.col("target"), F.concat_ws(",", "set_cols"), F.col("has_query").cast("string"), tables, F.concat_ws(",", F.array_sort("join_cols"))]
         if split:
             parts.append(F.concat_ws("", F.transform("tabs", lambda t: F.when((F.size(t["cols"]) > 0) & (t["joint"] <= s0), "1").otherwise("0"))))
+        if lead:
+            parts.append(F.concat_ws(",", F.transform("tabs", lambda t: F.coalesce(F.get(t["cols"], 0)["col"], F.lit("")))))
         sig = F.concat_ws("|", *parts)
     return w.withColumn("sig", sig).withColumn("sig_id", F.xxhash64("sig"))
 

@@ -48,7 +48,7 @@ def _measured(name: str, w: DataFrame, search: str, advise=advisor.advise_densit
 FIGURES = "workload string, search string, n bigint, k bigint, pct_pruned double, pct_quality_loss double, limit_used double, s_compress double, s_task_full double, s_task_small double, pct_time_saved double"
 
 
-def pruning(spark: SparkSession, sf_dir: str, n: int = 300) -> DataFrame:
+def pruning(spark: SparkSession, sf_dir: str, n: int = 120) -> DataFrame:
     """Pruning and quality of four workloads at a limit of 10 % of the cost, medoid search."""
     sets = {"fixed": fixed_workload(spark, sf_dir), "updates": events_workload(spark, sf_dir, "updates", n), "dss": events_workload(spark, sf_dir, "dss", n), "mixed": events_workload(spark, sf_dir, "mixed", n)}
     return spark.createDataFrame([_measured(k, w, "medoid") for k, w in sets.items()], FIGURES)
@@ -59,7 +59,7 @@ def synthetic(spark: SparkSession, sf_dir: str, n: int = 300) -> DataFrame:
     return spark.createDataFrame([_measured(k, synthetic_workload(spark, sf_dir, n, **shape), "greedy") for k, shape in SHAPES.items()], FIGURES)
 
 
-def ranking(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (100, 300)) -> DataFrame:
+def ranking(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (60, 120)) -> DataFrame:
     """The searches on a growing synthetic workload with joins, groups and orders."""
     return spark.createDataFrame([_measured(f"grow{n}", synthetic_workload(spark, sf_dir, n, **SHAPES["group_order"]), s) for n in sizes for s in ("greedy", "medoid", "stratified", "uniform")], FIGURES)
 
@@ -74,7 +74,7 @@ def calls(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (100, 200,
     return out
 
 
-def second_advisor(spark: SparkSession, sf_dir: str, n: int = 200) -> DataFrame:
+def second_advisor(spark: SparkSession, sf_dir: str, n: int = 100) -> DataFrame:
     """The decision-support workload under an advisor of other logic."""
     return spark.createDataFrame([_measured("dss", events_workload(spark, sf_dir, "dss", n), "medoid", lambda w, b: advisor.advise_greedy(w, b, most=4))], FIGURES)
 
