@@ -290,7 +290,7 @@ query("aqp_uniform_answers", f"SELECT stmt_id, grp, round(cnt, 2) AS cnt, round(
 query("aqp_group_error", _errors + " SELECT stmt_id, grp, round(err_cnt, 6) AS err_cnt, round(err_total, 6) AS err_total FROM b")(lambda s, d: measures.group_errors(aqp.exact_answer(_base(s, d), _specs), _uniform(s, d)).select("stmt_id", "grp", F.round("err_cnt", 6).alias("err_cnt"), F.round("err_total", 6).alias("err_total")))
 query("aqp_rel_error", _errors + " SELECT stmt_id, count(*) AS n_groups, round(avg((err_cnt + err_total) / 2), 6) AS err FROM b GROUP BY stmt_id")(lambda s, d: measures.statement_errors(aqp.exact_answer(_base(s, d), _specs), _uniform(s, d)))
 query("aqp_avg_error")(lambda s, d: measures.workload_error(measures.statement_errors(aqp.exact_answer(_base(s, d), _specs), _uniform(s, d))))
-query("aqp_hit_weights", "SELECT round(w, 6) AS w, count(*) AS n FROM (SELECT " + " + ".join(f"CASE WHEN {c} THEN 1.0 ELSE 0.0 END" for _, c in _conditions) + " AS w FROM lineitem) GROUP BY 1")(lambda s, d: _line(s, d).select(F.round(aqp.hit_weights(_conditions, _weights), 6).alias("w")).groupBy("w").agg(F.count("*").alias("n")))
+query("aqp_hit_weights", "SELECT CAST(round(w, 6) AS DOUBLE) AS w, count(*) AS n FROM (SELECT " + " + ".join(f"CASE WHEN {c} THEN 1.0 ELSE 0.0 END" for _, c in _conditions) + " AS w FROM lineitem) GROUP BY 1")(lambda s, d: _line(s, d).select(F.round(aqp.hit_weights(_conditions, _weights), 6).alias("w")).groupBy("w").agg(F.count("*").alias("n")))
 query("aqp_sample_cells")(lambda s, d: aqp.allocation(_line(s, d), _conditions, _weights, 1000).select(F.concat_ws(",", F.col("ids").cast("array<string>")).alias("ids"), "n", "take"))
 query("aqp_weighted_error")(lambda s, d: measures.workload_error(measures.statement_errors(aqp.exact_answer(_base(s, d), _specs), aqp.approx_answer(aqp.sample_weighted(_base(s, d), _conditions, _weights, 6000, _keys), _specs))))
 query("aqp_stratified_error")(lambda s, d: measures.workload_error(measures.statement_errors(aqp.exact_answer(_base(s, d), _specs), aqp.approx_answer(aqp.sample_stratified(_base(s, d), _conditions, _weights, 6000, _keys), _specs))))
