@@ -52,18 +52,19 @@ class Models:
     pairs: np.ndarray
     befores: np.ndarray
 
-    def losses(self, at: np.ndarray, pair: np.ndarray, in_target: bool) -> tuple[float, float]:
-        """Bits a word under background and target, the text's own counts left out."""
+    def losses(self, at: np.ndarray, pair: np.ndarray) -> tuple[float, float, float]:
+        """Bits a word under the background, and under the target for a text that it has seen and for one that it hasn't; the
+        text's own counts are left out of what has seen it."""
         before = np.concatenate([[START], at[:-1]])
         own_words, own_pairs, own_before = (u[i] for u, i in (self._own(x) for x in (at, pair, before)))
         out = []
-        for k, seen in ((0, 1), (1, int(in_target))):
+        for k, seen in ((0, 1), (1, 1), (1, 0)):
             total = max(0, int(self.totals[k]) - seen * len(at))
             word = (np.maximum(0, self.words[k][at] - seen * own_words) + ADD) / (total + ADD * WORDS)
             base = np.maximum(0, self.befores[k][before] - seen * own_before)
             joint = np.minimum(np.maximum(0, self.pairs[k][pair] - seen * own_pairs), base)
             out.append(float(-np.log2(np.where(base > 0, (1 - BACKOFF) * joint / np.maximum(base, 1) + BACKOFF * word, word)).mean()))
-        return out[0], out[1]
+        return tuple(out)
 
     @property
     def totals(self):
@@ -77,58 +78,65 @@ class Models:
         return counts, where
 
 
-def count(texts: DataFrame) -> Models:
-    """Models from rows (text, in_target): background counts all rows, target those marked."""
+def _counts(texts: DataFrame, name: str) -> DataFrame:
+    """``slot`` and its number ``name`` over all ``texts`` (text): dense in each task, one row a slot in use from it."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         of = vocabulary()
         width = WORDS + PAIRS + WORDS + 1
-        seen = np.zeros((2, width), np.int64)
+        seen = np.zeros(width, np.int64)
         for b in batches:
             for rows in pieces(b):
-                both: tuple[list, list] = ([], [])
-                for t, mark in zip(rows.column(0).to_pylist(), rows.column(1).to_pylist()):
+                x = []
+                for t in rows.column(0).to_pylist():
                     if t:
                         at, pair = slots(t, of)
                         if len(at):
-                            both[bool(mark)].extend((at, pair + WORDS, at[:-1] + (WORDS + PAIRS), [WORDS + PAIRS + START]))
-                for k, x in enumerate(both):
-                    if x:
-                        seen[k] += np.bincount(np.concatenate(x).astype(np.int64), minlength=width)
-        seen[0] += seen[1]
-        used = np.flatnonzero(seen[0])
-        yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array(seen[0][used]), pa.array(seen[1][used])], ["slot", "background", "target"])
-
-    sums = texts.select("text", "in_target").mapInArrow(run, "slot int, background bigint, target bigint").groupBy("slot").agg(F.sum("background").alias("background"), F.sum("target").alias("target"))
-    got = sums.toArrow()  # at most one row a slot
+                            x.extend((at, pair + WORDS, at[:-1] + (WORDS + PAIRS), [WORDS + PAIRS + START]))
+                if x:
+                    seen += np.bincount(np.concatenate(x).astype(np.int64), minlength=width)
+        used = np.flatnonzero(seen)
+        yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array(seen[used])], ["slot", "n"])
+
+    return texts.select("text").mapInArrow(run, "slot int, n bigint").groupBy("slot").agg(F.sum("n").alias(name))
+
+
+def count(docs: DataFrame, target_ids: DataFrame) -> Models:
+    """Models: the background counts all ``docs`` (doc_id, text), the target those in ``target_ids``. The texts of the target
+    are found by one join; at most one row a slot comes to the driver."""
+    target = docs.select("doc_id", "text").join(target_ids.select("doc_id").distinct().hint("merge"), "doc_id", "left_semi")
     dense = np.zeros((2, WORDS + PAIRS + WORDS + 1), np.int64)
-    slot = got.column("slot").to_numpy()
-    dense[0, slot], dense[1, slot] = got.column("background").to_numpy(), got.column("target").to_numpy()
-    return Models(dense[:, :WORDS], dense[:, WORDS : WORDS + PAIRS], dense[:, WORDS + PAIRS :])
+    for k, (texts, name) in enumerate(((docs, "background"), (target, "target"))):
+        got = _counts(texts, name).toArrow()
+        dense[k, got.column("slot").to_numpy()] = got.column(name).to_numpy()
+    return Models(dense[:, :WORDS].copy(), dense[:, WORDS : WORDS + PAIRS].copy(), dense[:, WORDS + PAIRS :].copy())
 
 
-def score(texts: DataFrame, models) -> DataFrame:
-    """``doc_id``, ``n_tokens``, both losses and ``score`` for rows (doc_id, text, in_target); ``models`` broadcasts Models."""
+def score(docs: DataFrame, target_ids: DataFrame, models) -> DataFrame:
+    """``doc_id``, ``n_tokens``, ``target_loss``, ``background_loss`` and ``score`` of every row; ``models`` broadcasts Models. Texts
+    are read once and not moved: whether the target has seen a text is joined to its losses."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         of, m = vocabulary(), models.value
         for b in batches:
             for rows in pieces(b):
                 out = []
-                for t, mark in zip(rows.column(1).to_pylist(), rows.column(2).to_pylist()):
+                for t in rows.column(1).to_pylist():
                     at, pair = slots(t or "", of)
-                    out.append((len(at), *(m.losses(at, pair, bool(mark)) if len(at) else (0.0, 0.0))))
-                n, background, target = (pa.array(x, t) for x, t in zip(zip(*out), (pa.int64(), pa.float64(), pa.float64())))
-                yield pa.RecordBatch.from_arrays([rows.column(0), n, target, background], ["doc_id", "n_tokens", "target_loss", "background_loss"])
+                    out.append((len(at), *(m.losses(at, pair) if len(at) else (0.0, 0.0, 0.0))))
+                cols = [pa.array(x, t) for x, t in zip(zip(*out), (pa.int64(), pa.float64(), pa.float64(), pa.float64()))]
+                yield pa.RecordBatch.from_arrays([rows.column(0), *cols], ["doc_id", "n_tokens", "background_loss", "seen_loss", "unseen_loss"])
 
-    kind = texts.schema["doc_id"].dataType.simpleString()
-    return texts.select("doc_id", "text", "in_target").mapInArrow(run, f"doc_id {kind}, n_tokens bigint, target_loss double, background_loss double").withColumn("score", F.col("target_loss") - F.col("background_loss"))
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    each = docs.select("doc_id", F.col("text").cast("string").alias("text")).mapInArrow(run, f"doc_id {kind}, n_tokens bigint, background_loss double, seen_loss double, unseen_loss double")
+    marked = each.join(target_ids.select("doc_id").distinct().withColumn("seen", F.lit(True)).hint("merge"), "doc_id", "left")
+    target = F.when(F.col("seen"), F.col("seen_loss")).otherwise(F.col("unseen_loss"))
+    return marked.select("doc_id", "n_tokens", target.alias("target_loss"), "background_loss", (target - F.col("background_loss")).alias("score"))
 
 
 def score_documents(docs: DataFrame, target_ids: DataFrame) -> DataFrame:
     """Scores of all ``docs`` (doc_id, text) against those whose doc_id is in ``target_ids``."""
-    marked = docs.select("doc_id", "text").join(target_ids.select("doc_id").distinct().withColumn("in_target", F.lit(True)), "doc_id", "left")
-    return score(marked, docs.sparkSession.sparkContext.broadcast(count(marked)))
+    return score(docs, target_ids, docs.sparkSession.sparkContext.broadcast(count(docs, target_ids)))
 
 
 def op9_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
