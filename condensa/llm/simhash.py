@@ -29,6 +29,12 @@ from .components import connected_components
 SEED, SHINGLE, BITS_APART = 42, 3, 3
 #: Block sizes by the most bits apart: at least two blocks of each agree.
 BLOCKS = {3: (13, 13, 13, 13, 12), 6: (8, 8, 8, 8, 8, 8, 8, 8)}
+#: Bins of a shingle sketch, and the part of those in use that must agree before a pair is verified: 3.5 standard
+#: deviations below a similarity of 0.8.
+BINS, LIKELY = 64, 0.62
+#: One link in so many verified pairs, and the rounds of one candidate a node go on.
+FEW = 24
+SKETCH = [f"s{k}" for k in range(BINS // 8)]
 #: Fingerprints of one key that a task takes before the key is dealt to several.
 CHUNK = 1024
 
@@ -61,6 +67,21 @@ def vocabulary_fingerprint(text: str | None) -> int:
     return int(np.packbits(2 * ones > len(hashes), bitorder="little").view("<u8")[0])
 
 
+def shingle_set(text: str | None, shingle: int) -> np.ndarray:
+    """Sorted hashes of the distinct word shingles of a text, A-Z lower-cased (fewer words: the whole text; none: empty)."""
+    words = (text or "").encode().lower().split()
+    whole = {xxhash.xxh64_intdigest(b" ".join(words[k : k + shingle])) for k in range(max(1, len(words) - shingle + 1))} if words else set()
+    return np.sort(np.fromiter(whole, np.uint64, len(whole)))
+
+
+def sketch(hashes: np.ndarray) -> np.ndarray:
+    """One byte for each of ``BINS`` bins of sorted hashes: of the bin's least hash, or 0 where it has none."""
+    out = np.zeros(BINS, np.uint8)
+    bins, first = np.unique(hashes >> np.uint64(64 - BINS.bit_length() + 1), return_index=True)
+    out[bins.astype(np.int64)] = hashes[first] % np.uint64(255) + np.uint64(1)
+    return out
+
+
 def fingerprints(docs: DataFrame, *, key: str = "doc_id", text: str = "text", of=fingerprint) -> DataFrame:
     """``key`` and ``fp``, the fingerprint's 64 bits as a signed long."""
 
@@ -131,31 +152,24 @@ def forest(n: int, a: np.ndarray, b: np.ndarray, root: np.ndarray | None = None)
             root = jumped
 
 
-def linked_in_groups(group: np.ndarray, words: np.ndarray, limit: int, nearest: bool = False) -> tuple[np.ndarray, np.ndarray]:
-    """Links, as positions, among words of the same group; ``group`` is sorted. They span the components; or, with
-    ``nearest``, they are all pairs of small groups and each word's nearest earlier one of larger groups."""
+def _near_in_groups(group: np.ndarray, words: np.ndarray, limit: int) -> tuple[list, np.ndarray, np.ndarray]:
+    """Of sorted groups: pairs (a, b) of positions near each other in sort order, then starts and ends of the groups too
+    large for these to be all pairs."""
     cuts = np.concatenate([[0], np.flatnonzero(np.diff(group)) + 1, [len(group)]])
-    sizes = np.diff(cuts)
-    a, b = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+    sizes, pairs = np.diff(cuts), []
     for shift in range(1, min(32, sizes.max(initial=1))):
         i = np.flatnonzero((group[:-shift] == group[shift:]) & (np.bitwise_count(words[:-shift] ^ words[shift:]) <= limit))
-        a.append(i)
-        b.append(i + shift)
-    a, b = np.concatenate(a), np.concatenate(b)
+        pairs.append((i, i + shift))
     big = np.flatnonzero(sizes > 32)
-    if nearest:
-        more = []
-        for g in big:
-            own, lo = words[cuts[g] : cuts[g + 1]], cuts[g]
-            for q, j in GrayIndex(own).within(own, limit):
-                q, j = q[j < q], j[j < q]
-                order = np.lexsort((j, np.bitwise_count(own[q] ^ own[j]), q))
-                first = order[np.unique(q[order], return_index=True)[1]]
-                more.append((j[first] + lo, q[first] + lo))
-        return np.concatenate([a, *(x for x, _ in more)]), np.concatenate([b, *(y for _, y in more)])
-    root = forest(len(words), a, b)
-    for g in big:
-        lo, hi = cuts[g], cuts[g + 1]
+    return pairs, cuts[big], cuts[big + 1]
+
+
+def linked_in_groups(group: np.ndarray, words: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
+    """Links, as positions, among words of the same group, that span the components; ``group`` is sorted."""
+    pairs, los, his = _near_in_groups(group, words, limit)
+    none = np.empty(0, np.int64)
+    root = forest(len(words), np.concatenate([none, *(a for a, _ in pairs)]), np.concatenate([none, *(b for _, b in pairs)]))
+    for lo, hi in zip(los, his):
         own, known = words[lo:hi], root[lo:hi] - lo
         for q, j in GrayIndex(own).within(own, limit):
             known = forest(hi - lo, q, j, known)
@@ -164,6 +178,39 @@ def linked_in_groups(group: np.ndarray, words: np.ndarray, limit: int, nearest:
     return moved, root[moved]
 
 
+def likely_in_groups(group: np.ndarray, words: np.ndarray, sketches: np.ndarray, known: np.ndarray, node: np.ndarray, limit: int, turn: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Pairs (a, b) of a group whose words are near and whose sketches agree, with their rank, between different classes
+    (``known``). With a ``turn``, the partner of highest rank of each position only, as (partner, position): ranks are the
+    agreement at turn 0, and another random order of the pairs at each later turn."""
+    found = [(np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0))]
+
+    def add(a, b):
+        new = known[a] != known[b]
+        a, b = a[new], b[new]
+        x, y = sketches[a], sketches[b]
+        used = ((x | y) > 0).sum(1)
+        agree = np.where(used > 0, ((x == y) & (x > 0)).sum(1) / np.maximum(used, 1), 1.0)
+        keep = agree >= LIKELY
+        a, b, agree = a[keep], b[keep], agree[keep]
+        if turn:
+            mixed = (node[a] ^ node[b]).view(np.uint64) * np.uint64(2 * turn + 1) * np.uint64(0x9E3779B97F4A7C15)
+            agree = ((mixed ^ (mixed >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9) >> np.uint64(11)).astype(float)
+        if turn is not None:
+            a, b, agree = np.concatenate([a, b]), np.concatenate([b, a]), np.concatenate([agree, agree])
+            order = np.lexsort((a, -agree, b))
+            order = order[np.unique(b[order], return_index=True)[1]]
+            a, b, agree = a[order], b[order], agree[order]
+        found.append((a, b, agree))
+
+    pairs, los, his = _near_in_groups(group, words, limit)
+    for a, b in pairs:
+        add(a, b)
+    for lo, hi in zip(los, his):
+        for q, j in GrayIndex(words[lo:hi]).within(words[lo:hi], limit):
+            add(j[j < q] + lo, q[j < q] + lo)
+    return tuple(map(np.concatenate, zip(*found)))
+
+
 def _keys(fp, blocks):
     """The bits of each pair of blocks, with the pair's number."""
     masks, low = [], 0
@@ -174,36 +221,57 @@ def _keys(fp, blocks):
     return F.array(*[F.struct(F.lit(k).alias("pair"), fp.bitwiseAND(F.lit(signed(masks[i] | masks[j]))).alias("bits")) for k, (i, j) in enumerate(combinations(range(len(blocks)), 2))])
 
 
-def near_links(nodes: DataFrame, limit: int = BITS_APART, nearest: bool = False) -> DataFrame:
-    """Links (a, b) between nodes whose fingerprints are at most ``limit`` bits apart. ``nodes``: node (long) and fp,
-    written, one row a node. See linked_in_groups for which links."""
+def _dealt(nodes: DataFrame, limit: int, of, out: str) -> DataFrame:
+    """``of`` the columns (deal, fp, node, ...) of whole groups of nodes that share a key, sorted by deal and node."""
+    more = [c for c in nodes.columns if c not in ("fp", "node")]
+    names = [c.split()[0] for c in out.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Rows (deal, fp, node) come sorted by deal; a group is kept whole over batch ends."""
-        deal, words, node = np.empty(0, np.int64), np.empty(0, np.uint64), np.empty(0, np.int64)
-
-        def out(upto: int):
-            a, b = linked_in_groups(deal[:upto], words[:upto], limit, nearest)
-            return pa.RecordBatch.from_arrays([pa.array(node[a]), pa.array(node[b])], ["a", "b"])
-
+        """Rows come sorted by deal; a group is kept whole over batch ends."""
+        held = None
         for batch in batches:
             new = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
-            deal, words, node = np.concatenate([deal, new[0]]), np.concatenate([words, new[1].view(np.uint64)]), np.concatenate([node, new[2]])
-            if len(deal) and (upto := int(np.searchsorted(deal, deal[-1]))):
-                yield out(upto)
-                deal, words, node = deal[upto:], words[upto:], node[upto:]
-        if len(deal):
-            yield out(len(deal))
-
-    dealt = nodes.select("fp", "node", F.explode(_keys(F.col("fp"), BLOCKS[limit])).alias("k")).select("fp", "node", F.xxhash64("k.pair", "k.bits").alias("deal"))
+            held = new if held is None else [np.concatenate(x) for x in zip(held, new)]
+            if len(held[0]) and (upto := int(np.searchsorted(held[0], held[0][-1]))):
+                yield pa.RecordBatch.from_arrays(list(map(pa.array, of(*(c[:upto] for c in held)))), names)
+                held = [c[upto:] for c in held]
+        if held is not None and len(held[0]):
+            yield pa.RecordBatch.from_arrays(list(map(pa.array, of(*held))), names)
+
+    dealt = nodes.select("fp", "node", *more, F.explode(_keys(F.col("fp"), BLOCKS[limit])).alias("k")).select("fp", "node", *more, F.xxhash64("k.pair", "k.bits").alias("deal"))
     # A key above CHUNK rows is dealt by pairs of chunks: each of its rows goes to every pair that has its chunk.
     hot = written(dealt.groupBy("deal").count().where(F.col("count") > CHUNK).select("deal", F.ceil(F.col("count") / CHUNK).alias("chunks")), "hot-keys")
     marked = dealt.join(hot, "deal", "left")
     own = F.pmod(F.xxhash64("node"), F.col("chunks"))
     spread = F.when(F.col("chunks").isNull(), F.array(F.col("deal"))).otherwise(
         F.transform(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1), lambda other: F.xxhash64("deal", F.least(own, other), F.greatest(own, other))))
-    rows = marked.select(F.explode(spread).alias("deal"), "fp", "node")
-    return rows.repartition("deal").sortWithinPartitions("deal").mapInArrow(run, "a bigint, b bigint").distinct()
+    return marked.select(F.explode(spread).alias("deal"), "fp", "node", *more).repartition("deal").sortWithinPartitions("deal", "node").mapInArrow(run, out)
+
+
+def near_links(nodes: DataFrame, limit: int = BITS_APART) -> DataFrame:
+    """Links (a, b) that span the components of nodes whose fingerprints are at most ``limit`` bits apart. ``nodes``:
+    node (long) and fp, written, one row a node."""
+
+    def of(deal, fp, node):
+        a, b = linked_in_groups(deal, fp.view(np.uint64), limit)
+        return node[a], node[b]
+
+    return _dealt(nodes, limit, of, "a bigint, b bigint").distinct()
+
+
+def likely_pairs(nodes: DataFrame, limit: int, turn: int | None) -> DataFrame:
+    """Pairs (a < b) of nodes (node, fp, known and the sketch, written) at most ``limit`` bits apart whose sketches
+    agree and whose known classes differ: all of them, or with a ``turn`` the one of highest rank of each node (see likely_in_groups)."""
+
+    def of(deal, fp, node, known, *parts):
+        sketches = np.stack(parts, axis=1).astype("<i8").view(np.uint8)
+        a, b, agree = likely_in_groups(deal, fp.view(np.uint64), sketches, known, node, limit, turn)
+        return node[a], node[b], agree
+
+    found = _dealt(nodes.select("fp", "node", "known", *SKETCH), limit, of, "a bigint, b bigint, agree double")
+    if turn is not None:
+        found = found.groupBy("b").agg(F.max_by("a", F.struct("agree", "a")).alias("a"))
+    return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
 def near_duplicate_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -221,32 +289,40 @@ def _named(nodes: DataFrame, roots: DataFrame, node: str) -> DataFrame:
     return written(rooted.join(least, "root").select(node, "component_id"), "named")
 
 
+def _prints_and_sketches(docs: DataFrame, shingle: int) -> DataFrame:
+    """``id``, ``node``, the vocabulary fingerprint ``fp`` and the sketch of every row of ``docs`` (id, node, text)."""
+    kind = docs.schema["id"].dataType.simpleString()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for rows in pieces(b):
+                texts = rows.column(1).to_pylist()
+                fp = np.array([vocabulary_fingerprint(t) for t in texts], np.uint64).view(np.int64)
+                parts = np.array([sketch(shingle_set(t, shingle)) for t in texts], np.uint8).reshape(len(texts), BINS).view("<i8")
+                of = rows.column(0)
+                yield pa.RecordBatch.from_arrays([of.field("id"), of.field("node"), pa.array(fp), *(pa.array(parts[:, k].copy()) for k in range(len(SKETCH)))], ["id", "node", "fp", *SKETCH])
+
+    return docs.select(F.struct("id", "node").alias("k"), "text").mapInArrow(run, f"id {kind}, node bigint, fp bigint, " + ", ".join(f"{c} bigint" for c in SKETCH))
+
+
 def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", limit: int = 6, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """``key`` and ``component_id`` under links that SimHash proposes and the shingles confirm.
 
-    Candidates are texts whose vocabulary fingerprints are at most ``limit`` bits apart; a link needs a Jaccard
-    similarity of ``similarity`` of their sets of ``shingle``-word shingles. Equal texts are one node.
+    Candidates are texts whose vocabulary fingerprints are at most ``limit`` bits apart and whose shingle sketches
+    agree; a link needs a Jaccard similarity of ``similarity`` of their sets of ``shingle``-word shingles. Equal texts
+    are one node. Rounds verify one candidate of each node outside its class so far, which joins up large families by
+    few pairs; once they find few links, the last round verifies every candidate pair that still lies between two classes.
     """
-    node = F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))
-    prints = written(fingerprints(docs.select(F.struct(F.col(key).alias("id"), node.alias("node")).alias("k"), F.col(text).alias("t")), key="k", text="t", of=vocabulary_fingerprint).select(F.col("k.id").alias("id"), "k.node", "fp"), "fingerprints")
-    nodes = written(prints.groupBy("node").agg(F.min("id").alias("first"), F.min("fp").alias("fp")), "nodes")
-    pairs = written(near_links(nodes.select("node", "fp"), limit, nearest=True).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "candidates")
-    wanted = written(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "first"), "node"), "candidate-nodes")
+    rows = docs.select(F.col(key).alias("id"), F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit(""))).alias("node"), F.col(text).cast("string").alias("text"))
+    prints = written(_prints_and_sketches(rows, shingle), "fingerprints")
+    nodes = written(prints.groupBy("node").agg(F.min("id").alias("first"), *(F.min(c).alias(c) for c in ("fp", *SKETCH))), "nodes")
 
     def grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for rows in pieces(b):
-                out = []
-                for t in rows.column(1).to_pylist():
-                    words = (t or "").encode().lower().split()
-                    whole = {xxhash.xxh64_intdigest(b" ".join(words[k : k + shingle])) for k in range(max(1, len(words) - shingle + 1))} if words else set()
-                    out.append(np.sort(np.fromiter(whole, np.uint64, len(whole))).tobytes())
+                out = [shingle_set(t, shingle).tobytes() for t in rows.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(out, pa.binary())], ["node", "grams"])
 
-    texts = docs.select(node.alias("node"), F.col(key).alias("id"), F.col(text).cast("string").alias("t")).join(wanted.withColumnRenamed("node", "w"), (F.col("node") == F.col("w")) & F.col("id").eqNullSafe(F.col("first")), "left_semi")
-    sets = written(texts.select("node", "t").mapInArrow(grams, "node bigint, grams binary").dropDuplicates(["node"]), "shingle-sets")
-    one = written(pairs.join(sets.select(F.col("node").alias("a"), F.col("grams").alias("x")), "a"), "half-pairs")
-
     def alike(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             keep = []
@@ -256,8 +332,24 @@ def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text"
                 keep.append(both >= similarity * (len(x) + len(y) - both))
             yield b.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    edges = one.join(sets.select(F.col("node").alias("b"), F.col("grams").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(alike, "a bigint, b bigint")
-    return prints.join(_named(nodes.select("node", "first"), connected_components(edges), "node"), "node").select(F.col("id").alias(key), "component_id")
+    known, edges, sets, turn = nodes.withColumn("known", F.col("node")), None, None, 0
+    while True:
+        pairs = written(likely_pairs(known, limit, turn), "candidates")
+        if sets is None:  # every node that has a candidate at all is in the first round
+            wanted = written(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "first"), "node").withColumnRenamed("node", "w"), "candidate-nodes")
+            texts = rows.join(wanted, (F.col("node") == F.col("w")) & F.col("id").eqNullSafe(F.col("first")), "left_semi")
+            sets = written(texts.select("node", "text").mapInArrow(grams, "node bigint, grams binary").dropDuplicates(["node"]), "shingle-sets")
+        elif pairs.isEmpty():
+            break
+        one = written(pairs.join(sets.select(F.col("node").alias("a"), F.col("grams").alias("x")), "a"), "half-pairs")
+        found = written(one.join(sets.select(F.col("node").alias("b"), F.col("grams").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(alike, "a bigint, b bigint"), "links")
+        edges = found if edges is None else edges.unionByName(found)
+        roots = connected_components(edges)
+        if turn is None:
+            break
+        known = written(nodes.join(roots, "node", "left").withColumn("known", F.coalesce("root", "node")).drop("root"), "known")
+        turn = turn + 1 if found.count() * FEW >= pairs.count() > 0 else None
+    return prints.join(_named(nodes.select("node", "first"), roots, "node"), "node").select(F.col("id").alias(key), "component_id")
 
 
 def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
