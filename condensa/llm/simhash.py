@@ -29,7 +29,7 @@ from .components import connected_components
 SEED, SHINGLE, BITS_APART = 42, 3, 3
 #: Block sizes by the most bits apart: at least two blocks of each agree.
 BLOCKS = {3: (13, 13, 13, 13, 12), 6: (8, 8, 8, 8, 8, 8, 8, 8)}
-#: Bins of a shingle sketch, and the part of those in use that must agree before a pair is verified: 3.5 standard
+#: Bins of a shingle sketch, and the part of those in use that must agree before a pair is verified: 3.6 standard
 #: deviations below a similarity of 0.8.
 BINS, LIKELY = 64, 0.62
 #: One link in so many verified pairs, and the rounds of one candidate a node go on.
