@@ -29,9 +29,14 @@ from .components import connected_components
 SEED, SHINGLE, BITS_APART = 42, 3, 3
 #: Block sizes by the most bits apart: at least two blocks of each agree.
 BLOCKS = {3: (13, 13, 13, 13, 12), 6: (8, 8, 8, 8, 8, 8, 8, 8)}
-#: Bins of a shingle sketch, and the part of those in use that must agree before a pair is verified: 3.6 standard
-#: deviations below a similarity of 0.8.
-BINS, LIKELY = 64, 0.62
+#: Bins of a shingle sketch, and the standard deviations below the wanted similarity down to which the part of the bins in
+#: use that agree lets a pair be verified: 0.62 of 64 bins, less of a short text's fewer ones, for a similarity of 0.8.
+BINS, SIMILAR, DEVIATIONS = 64, 0.8, 3.6
+#: Bins of a band: texts that agree on all bins of any band are candidates whatever their fingerprints. Of pairs of similarity
+#: 0.8, all but 0.02 % share one of 16 bands.
+BAND = 4
+#: The bins that lend an empty bin their hash, in the order in which each of them is asked.
+LENDERS = np.argsort(np.random.default_rng(SEED).random((BINS, BINS)), axis=1)
 #: One link in so many verified pairs, and the rounds of one candidate a node go on.
 FEW = 24
 SKETCH = [f"s{k}" for k in range(BINS // 8)]
@@ -82,6 +87,19 @@ def sketch(hashes: np.ndarray) -> np.ndarray:
     return out
 
 
+def bands(hashes: np.ndarray) -> list[int]:
+    """A signed 64-bit key for each band of sorted hashes: of the least hashes of its bins, an empty bin with the hash of the first
+    of its lenders that has one (no hashes: no keys)."""
+    if not len(hashes):
+        return []
+    least, full = np.zeros(BINS, np.uint64), np.zeros(BINS, bool)
+    at, first = np.unique(hashes >> np.uint64(64 - BINS.bit_length() + 1), return_index=True)
+    at = at.astype(np.int64)
+    least[at], full[at] = hashes[first], True
+    lent = np.where(full, np.arange(BINS), LENDERS[np.arange(BINS), full[LENDERS].argmax(1)])
+    return [xxhash.xxh64_intdigest(x.tobytes(), k) - (1 << 63) for k, x in enumerate(least[lent].reshape(-1, BAND))]
+
+
 def fingerprints(docs: DataFrame, *, key: str = "doc_id", text: str = "text", of=fingerprint) -> DataFrame:
     """``key`` and ``fp``, the fingerprint's 64 bits as a signed long."""
 
@@ -190,7 +208,7 @@ def likely_in_groups(group: np.ndarray, words: np.ndarray, sketches: np.ndarray,
         x, y = sketches[a], sketches[b]
         used = ((x | y) > 0).sum(1)
         agree = np.where(used > 0, ((x == y) & (x > 0)).sum(1) / np.maximum(used, 1), 1.0)
-        keep = agree >= LIKELY
+        keep = agree >= SIMILAR - DEVIATIONS * np.sqrt(SIMILAR * (1 - SIMILAR) / np.maximum(used, 1))
         a, b, agree = a[keep], b[keep], agree[keep]
         if turn:
             mixed = (node[a] ^ node[b]).view(np.uint64) * np.uint64(2 * turn + 1) * np.uint64(0x9E3779B97F4A7C15)
@@ -222,8 +240,9 @@ def _keys(fp, blocks):
 
 
 def _dealt(nodes: DataFrame, limit: int, of, out: str) -> DataFrame:
-    """``of`` the columns (deal, fp, node, ...) of whole groups of nodes that share a key, sorted by deal and node."""
-    more = [c for c in nodes.columns if c not in ("fp", "node")]
+    """``of`` the columns (deal, fp, node, ...) of whole groups of nodes that share a key, sorted by deal and node. Nodes with
+    ``bands`` are dealt by those too, with the fingerprint 0, so that all that share a band are near each other."""
+    more = [c for c in nodes.columns if c not in ("fp", "node", "bands")]
     names = [c.split()[0] for c in out.split(", ")]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -238,7 +257,10 @@ def _dealt(nodes: DataFrame, limit: int, of, out: str) -> DataFrame:
         if held is not None and len(held[0]):
             yield pa.RecordBatch.from_arrays(list(map(pa.array, of(*held))), names)
 
-    dealt = nodes.select("fp", "node", *more, F.explode(_keys(F.col("fp"), BLOCKS[limit])).alias("k")).select("fp", "node", *more, F.xxhash64("k.pair", "k.bits").alias("deal"))
+    keys = F.transform(_keys(F.col("fp"), BLOCKS[limit]), lambda k: F.struct(F.col("fp"), F.xxhash64(k["pair"], k["bits"]).alias("deal")))
+    if "bands" in nodes.columns:
+        keys = F.concat(keys, F.transform("bands", lambda k: F.struct(F.lit(0).cast("long").alias("fp"), k.alias("deal"))))
+    dealt = nodes.select("node", *more, F.explode(keys).alias("k")).select("k.fp", "node", *more, "k.deal")
     # A key above CHUNK rows is dealt by pairs of chunks: each of its rows goes to every pair that has its chunk.
     hot = written(dealt.groupBy("deal").count().where(F.col("count") > CHUNK).select("deal", F.ceil(F.col("count") / CHUNK).alias("chunks")), "hot-keys")
     marked = dealt.join(hot, "deal", "left")
@@ -260,15 +282,15 @@ def near_links(nodes: DataFrame, limit: int = BITS_APART) -> DataFrame:
 
 
 def likely_pairs(nodes: DataFrame, limit: int, turn: int | None) -> DataFrame:
-    """Pairs (a < b) of nodes (node, fp, known and the sketch, written) at most ``limit`` bits apart whose sketches
-    agree and whose known classes differ: all of them, or with a ``turn`` the one of highest rank of each node (see likely_in_groups)."""
+    """Pairs (a < b) of nodes (node, fp, known, the sketch and its bands, written) at most ``limit`` bits apart or in one band,
+    whose sketches agree and whose known classes differ: all of them, or with a ``turn`` the one of highest rank of each node (see likely_in_groups)."""
 
     def of(deal, fp, node, known, *parts):
         sketches = np.stack(parts, axis=1).astype("<i8").view(np.uint8)
         a, b, agree = likely_in_groups(deal, fp.view(np.uint64), sketches, known, node, limit, turn)
         return node[a], node[b], agree
 
-    found = _dealt(nodes.select("fp", "node", "known", *SKETCH), limit, of, "a bigint, b bigint, agree double")
+    found = _dealt(nodes.select("fp", "node", "known", *SKETCH, "bands"), limit, of, "a bigint, b bigint, agree double")
     if turn is not None:
         found = found.groupBy("b").agg(F.max_by("a", F.struct("agree", "a")).alias("a"))
     return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
@@ -290,7 +312,7 @@ def _named(nodes: DataFrame, roots: DataFrame, node: str) -> DataFrame:
 
 
 def _prints_and_sketches(docs: DataFrame, shingle: int) -> DataFrame:
-    """``id``, ``node``, the vocabulary fingerprint ``fp`` and the sketch of every row of ``docs`` (id, node, text)."""
+    """``id``, ``node``, the vocabulary fingerprint ``fp``, the sketch and its bands of every row of ``docs`` (id, node, text)."""
     kind = docs.schema["id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -298,24 +320,25 @@ def _prints_and_sketches(docs: DataFrame, shingle: int) -> DataFrame:
             for rows in pieces(b):
                 texts = rows.column(1).to_pylist()
                 fp = np.array([vocabulary_fingerprint(t) for t in texts], np.uint64).view(np.int64)
-                parts = np.array([sketch(shingle_set(t, shingle)) for t in texts], np.uint8).reshape(len(texts), BINS).view("<i8")
+                sets = [shingle_set(t, shingle) for t in texts]
+                parts = np.array([sketch(x) for x in sets], np.uint8).reshape(len(texts), BINS).view("<i8")
                 of = rows.column(0)
-                yield pa.RecordBatch.from_arrays([of.field("id"), of.field("node"), pa.array(fp), *(pa.array(parts[:, k].copy()) for k in range(len(SKETCH)))], ["id", "node", "fp", *SKETCH])
+                yield pa.RecordBatch.from_arrays([of.field("id"), of.field("node"), pa.array(fp), *(pa.array(parts[:, k].copy()) for k in range(len(SKETCH))), pa.array([bands(x) for x in sets], pa.list_(pa.int64()))], ["id", "node", "fp", *SKETCH, "bands"])
 
-    return docs.select(F.struct("id", "node").alias("k"), "text").mapInArrow(run, f"id {kind}, node bigint, fp bigint, " + ", ".join(f"{c} bigint" for c in SKETCH))
+    return docs.select(F.struct("id", "node").alias("k"), "text").mapInArrow(run, f"id {kind}, node bigint, fp bigint, " + ", ".join(f"{c} bigint" for c in SKETCH) + ", bands array<bigint>")
 
 
-def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", limit: int = 6, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", limit: int = 6, shingle: int = 5, similarity: float = SIMILAR) -> DataFrame:
     """``key`` and ``component_id`` under links that SimHash proposes and the shingles confirm.
 
-    Candidates are texts whose vocabulary fingerprints are at most ``limit`` bits apart and whose shingle sketches
-    agree; a link needs a Jaccard similarity of ``similarity`` of their sets of ``shingle``-word shingles. Equal texts
+    Candidates are texts whose vocabulary fingerprints are at most ``limit`` bits apart, or that share a band of their shingle
+    sketches, and whose sketches agree; a link needs a Jaccard similarity of ``similarity`` of their sets of ``shingle``-word shingles. Equal texts
     are one node. Rounds verify one candidate of each node outside its class so far, which joins up large families by
     few pairs; once they find few links, the last round verifies every candidate pair that still lies between two classes.
     """
     rows = docs.select(F.col(key).alias("id"), F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit(""))).alias("node"), F.col(text).cast("string").alias("text"))
     prints = written(_prints_and_sketches(rows, shingle), "fingerprints")
-    nodes = written(prints.groupBy("node").agg(F.min("id").alias("first"), *(F.min(c).alias(c) for c in ("fp", *SKETCH))), "nodes")
+    nodes = written(prints.groupBy("node").agg(F.min("id").alias("first"), *(F.min(c).alias(c) for c in ("fp", *SKETCH, "bands"))), "nodes")
 
     def grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:

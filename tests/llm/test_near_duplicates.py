@@ -96,6 +96,19 @@ def test_verified_classes_find_near_copies_only(spark):
     assert all(got[k] == k for k in range(40)) and all(got[60 + k] == 60 + k for k in range(20))
 
 
+def test_verified_classes_recall_between_different_texts(spark):
+    """Of the pairs of different texts of similarity 0.8, short ones too, 0.9 at the least share a class; no exact copies take part."""
+    r = random.Random(15)
+    words = vocabulary(r)
+    rows = [prose(r, words, n) for n in (12, 25, 40, 40, 60, 60, 90, 90, 150, 300) for _ in range(6)]
+    rows += [" ".join(w[: len(w) - len(w) // 14] + [r.choice(words) for _ in range(len(w) // 14)]) for w in map(str.split, rows)] + [t + " " + r.choice(words) for t in rows[:12]]
+    rows = list(enumerate(dict.fromkeys(rows)))
+    sets = [set(simhash.shingle_set(t, 5).tolist()) for _, t in rows]
+    near = [(a, b) for a, b in itertools.combinations(range(len(rows)), 2) if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
+    got = {x["doc_id"]: x["component_id"] for x in simhash.verified_classes(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert len(near) > 50 and sum(got[a] == got[b] for a, b in near) >= 0.9 * len(near)
+
+
 def test_passages(spark):
     r = random.Random(4)
     words = vocabulary(r)
