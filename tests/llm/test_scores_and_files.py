@@ -1,11 +1,15 @@
 import gzip
 import hashlib
 import itertools
+import math
 import random
 import re
 import zlib
+from collections import Counter
 
+import numpy as np
 import pytest
+import xxhash
 
 from condensa.llm import decontamination, lm_scoring, toxicity, warc
 from condensa.llm.common import new_path
@@ -128,6 +132,42 @@ def test_lm_prefers_the_target(spark):
     assert got[200]["n_tokens"] == 0 and got[201]["score"] == 0.0 and got[1]["n_tokens"] == 80
 
 
+def test_lm_counts_words_and_pairs_themselves(spark):
+    """Equal to plain counts, for words that share their hash's 17 lowest bits too."""
+    by_slot = {}
+    for k in range(3000):
+        by_slot.setdefault(xxhash.xxh64_intdigest(f"w{k}") % (1 << 17), []).append(f"w{k}")
+    words = [w for ws in by_slot.values() if len(ws) > 1 for w in ws]
+    assert len(words) > 20
+    r = random.Random(12)
+    docs = [(k, " ".join(r.choice(words) for _ in range(r.randint(1, 40)))) for k in range(60)] + [(70, None), (71, "..."), (None, "w1 w2"), (3, "w1")]
+    target = {*range(0, 30, 2), 3, 71}
+    models = []
+    for texts in ([t for _, t in docs], [t for d, t in docs if d in target]):
+        runs = [lm_scoring.TOKEN.findall((t or "").lower()) for t in texts]
+        models.append((Counter(w for x in runs for w in x), Counter(w for x in runs if x for w in [None, *x[:-1]]), Counter(p for x in runs if x for p in zip([None, *x], x))))
+    vocabulary = len(models[0][0])
+
+    def loss(x, model, seen):
+        pairs = list(zip([None, *x], x))
+        own = [Counter(x), Counter(b for b, _ in pairs), Counter(pairs)] if seen else [Counter()] * 3
+        bits = 0.0
+        for b, w in pairs:
+            word, base, joint = (m[y] - o[y] for m, o, y in zip(model, own, (w, b, (b, w))))
+            word = (word + lm_scoring.ADD) / (model[0].total() - seen * len(x) + lm_scoring.ADD * vocabulary)
+            bits -= math.log2((1 - lm_scoring.BACKOFF) * joint / base + lm_scoring.BACKOFF * word if base else word)
+        return bits / len(x) if x else 0.0
+
+    want = []
+    for d, t in docs:
+        x = lm_scoring.TOKEN.findall((t or "").lower())
+        want.append((d if d is not None else -1, len(x), loss(x, models[1], d in target), loss(x, models[0], True)))
+    ids = spark.createDataFrame([(d,) for d in target], "doc_id bigint")
+    frame = spark.createDataFrame(docs, "doc_id bigint, text string").repartition(3)
+    got = [(x["doc_id"] if x["doc_id"] is not None else -1, x["n_tokens"], x["target_loss"], x["background_loss"]) for x in lm_scoring.score_documents(frame, ids).collect()]
+    assert np.allclose(sorted(got), sorted(want))
+
+
 def test_fit_rules_takes_both_kinds_of_thresholds(spark):
     rows = [(k, int(k % 10 < 3), float(k % 10), 1.0) for k in range(600)]
     rules = fit_rules(spark.createDataFrame(rows, "doc_id bigint, bad int, x double, y double"), ("x", "y"))
