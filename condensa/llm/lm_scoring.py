@@ -163,20 +163,22 @@ def score_documents(docs: DataFrame, target_ids: DataFrame) -> DataFrame:
     bits = max(BUCKET_BITS, (cut.count() // SLICES_A_BUCKET).bit_length())
     each = cut.select("slice", F.posexplode("ids").alias("place", "doc_id"))
     places = each.join(target_ids.select("doc_id").distinct().hint("merge"), "doc_id", "left_semi").groupBy("slice").agg(F.collect_list("place").alias("places"))
-    marked = written(cut.join(places, "slice", "left"), "marked-slices")
-    sums = written(_dealt(marked, bits).repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_summed, SUMS), "sums")
+    places = written(places, "places")
+    sums = written(_dealt(cut.join(places, "slice", "left"), bits).repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_summed, SUMS), "sums")
     vocabulary, *totals = (int(x or 0) for x in sums.agg(F.sum("vocabulary"), F.sum("n_background"), F.sum("n_target")).first())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for (_, ids, _, sizes, words, tokens, places, *_), *rows in _grouped(batches):
-            s = Slice(sizes, words, tokens)
+        for (_, ids, _, sizes, words, tokens, *_), *rows in _grouped(batches):
+            s, places = Slice(sizes, words, tokens), rows.pop(0)[6] if rows[0][2] < 0 else None
             every, seen = np.ones(len(s.sizes), bool), _seen(len(s.sizes), places)
             b, t = (s.losses(np.concatenate([unpacked(r[k]) for r in rows]).astype(np.int64), own, total, max(vocabulary, 1)) for k, own, total in ((7, every, totals[0]), (8, seen, totals[1])))
             yield pa.RecordBatch.from_arrays([ids.values, *map(pa.array, (s.sizes, t, b, t - b))], ["doc_id", "n_tokens", "target_loss", "background_loss", "score"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
-    both = marked.select("slice", "ids", F.lit(-1).alias("bucket"), "sizes", "words", "tokens", "places").unionByName(sums.select("slice", "bucket", "background", "target"), allowMissingColumns=True)
-    return both.repartition("slice").sortWithinPartitions("slice", "bucket").mapInArrow(run, f"doc_id {kind}, n_tokens bigint, target_loss double, background_loss double, score double")
+    every = cut.select("slice", "ids", F.lit(-2).alias("bucket"), "sizes", "words", "tokens")
+    for part in (places.select("slice", F.lit(-1).alias("bucket"), "places"), sums.select("slice", "bucket", "background", "target")):
+        every = every.unionByName(part, allowMissingColumns=True)
+    return every.repartition("slice").sortWithinPartitions("slice", "bucket").mapInArrow(run, f"doc_id {kind}, n_tokens bigint, target_loss double, background_loss double, score double")
 
 
 def op9_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
