@@ -6,8 +6,8 @@ either class; the human mark is one more voter of high but not perfect accuracy.
 what the class explains share their weight. The classifier is a logistic regression on voters and hit counts, fitted to
 the posteriors, and scores every whole text.
 
-Bounds: ``fit_rows`` labelled rows are used to fit (by a hash of their id), ``candidates`` word beginnings are
-considered, ``voters`` kept. Scoring has no bounds.
+Bounds: ``fit_rows`` labelled rows are used to fit (by a hash of their id), and ``voters`` kept of all word beginnings that are
+precise on those rows. Scoring has no bounds.
 
 Defined results: a null text is an empty one; a null mark or one other than 0 and 1 isn't used; without both classes
 among the rows to fit, the starting lexicon and patterns vote with their starting rates; every row of the documents
@@ -43,6 +43,8 @@ PATTERNS = {
 }
 WORD = re.compile(r"[^\W\d_]+")
 SHORTEST, LONGEST = 3, 9
+#: A voter is in so many marked rows, is so precise were both classes of one size, and so great a part of its rows is marked.
+LEAST, PRECISION, PART = 3, 0.75, 0.3
 
 
 def beginnings(words, known) -> dict[str, int]:
@@ -143,7 +145,7 @@ def logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1.0, rounds: int = 3
     return w[:-1], float(w[-1])
 
 
-def choose(marks: np.ndarray, row: np.ndarray, hit: np.ndarray, names: list[str], voters: int, least: int = 3, precision: float = 0.75) -> list[int]:
+def choose(marks: np.ndarray, row: np.ndarray, hit: np.ndarray, names: list[str], voters: int, least: int = LEAST, precision: float = PRECISION) -> list[int]:
     """Greedy cover: the precise beginning that adds most marked rows, the longest of equals, until none adds ``least``.
 
     ``marks``: of each row; (``row``, ``hit``): the beginnings that a row has."""
@@ -151,7 +153,7 @@ def choose(marks: np.ndarray, row: np.ndarray, hit: np.ndarray, names: list[str]
     marked = np.bincount(hit[marks[row] == 1], minlength=len(names)).astype(float)
     base = min(max(float(marks.mean()), 1e-9), 1 - 1e-9)
     odds = marked / base / np.maximum(marked / base + (n - marked) / (1 - base), 1e-9)
-    good = (marked >= least) & (odds >= precision) & (marked >= 0.3 * n)
+    good = (marked >= least) & (odds >= precision) & (marked >= PART * n)
     keep = good[hit] & (marks[row] == 1)
     row, hit = row[keep], hit[keep]
     lengths = np.array([len(x) for x in names])
@@ -169,27 +171,30 @@ def choose(marks: np.ndarray, row: np.ndarray, hit: np.ndarray, names: list[str]
     return chosen
 
 
-def fit(docs: DataFrame, labels: DataFrame, *, fit_rows: int = 16_000, candidates: int = 4000, voters: int = 150) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, *, fit_rows: int = 16_000, voters: int = 150) -> Model:
     """Fit on labelled rows whose crc32(doc_id as text) mod 5 isn't 0. ``labels``: doc_id, toxic."""
     learn = labels.where(F.col("toxic").isin(0, 1) & (F.crc32(F.col("doc_id").cast("string")) % 5 != 0)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     picked = learn.orderBy(F.xxhash64("doc_id"), "doc_id").limit(fit_rows)
     sample = written(docs.select("doc_id", "text").where(F.col("text").isNotNull()).join(F.broadcast(picked), "doc_id"), "toxicity-sample")
-    word = F.explode(F.array_distinct(F.expr(r"regexp_extract_all(lower(text), '\\p{L}+', 0)"))).alias("w")
-    begun = sample.where("toxic = 1").select("doc_id", word).where(F.length("w") >= SHORTEST).select("doc_id", F.explode(F.concat(
-        F.transform(F.sequence(F.lit(SHORTEST), F.least(F.length("w"), F.lit(LONGEST))), lambda k: F.substring(F.col("w"), F.lit(1), k)), F.array(F.concat("w", F.lit("$"))))).alias("b"))
-    common = begun.distinct().groupBy("b").count().where("count >= 3").orderBy(F.desc("count"), F.desc(F.length("b")), "b").limit(candidates).collect()
-    names = list(dict.fromkeys([*LEXICON, *(r["b"] for r in common)]))
+    words = F.filter(F.array_distinct(F.expr(r"regexp_extract_all(lower(text), '\\p{L}+', 0)")), lambda w: F.length(w) >= SHORTEST)
+    begun = F.array_distinct(F.flatten(F.transform(words, lambda w: F.concat(
+        F.transform(F.sequence(F.lit(SHORTEST), F.least(F.length(w), F.lit(LONGEST))), lambda k: F.substring(w, F.lit(1), k)), F.array(F.concat(w, F.lit("$")))))))
+    base = min(max(float(sample.agg(F.avg("toxic")).first()[0] or 0), 1e-9), 1 - 1e-9)
+    counts = sample.select("toxic", F.explode(begun).alias("b")).groupBy("b").agg(F.sum("toxic").alias("marked"), F.count("*").alias("n"))
+    precise = (F.col("marked") / base >= PRECISION * (F.col("marked") / base + (F.col("n") - F.col("marked")) / (1 - base))) & (F.col("marked") >= PART * F.col("n"))
+    found = counts.where((F.col("marked") >= LEAST) & precise).select("b").toArrow()
+    names = list(dict.fromkeys([*LEXICON, *sorted(found.column("b").to_pylist())]))
     known = Known(names)
 
     def hits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            got = [np.array(sorted(known.names[x] for x in beginnings(set(WORD.findall(t.lower())), known)), np.int16).tobytes() for t in b.column(0).to_pylist()]
+            got = [np.array(sorted(known.names[x] for x in beginnings(set(WORD.findall(t.lower())), known)), np.int32).tobytes() for t in b.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(1), pa.array(got, pa.binary())], ["toxic", "hits"])
 
     ordered = sample.select("doc_id", "text", F.col("toxic").cast("int").alias("toxic")).repartition(8, "doc_id").sortWithinPartitions("doc_id", "text").select("text", "toxic")
-    got = ordered.mapInArrow(hits, "toxic int, hits binary").toArrow()  # at most fit_rows rows of two bytes a hit
+    got = ordered.mapInArrow(hits, "toxic int, hits binary").toArrow()  # at most fit_rows rows of four bytes a hit
     marks = got.column("toxic").to_numpy().astype(np.int64)
-    packed = [np.frombuffer(x.as_py(), np.int16) for x in got.column("hits")]
+    packed = [np.frombuffer(x.as_py(), np.int32) for x in got.column("hits")]
     row = np.repeat(np.arange(len(packed)), [len(x) for x in packed])
     both = set(marks.tolist()) == {0, 1}
     kept = [names[h] for h in choose(marks, row, np.concatenate(packed).astype(np.int64), names, voters)] if both else []

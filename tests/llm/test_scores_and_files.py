@@ -122,6 +122,14 @@ def test_toxicity_learns_unknown_words_and_never_reads_held_out_labels(spark):
     assert toxicity.fit(frame, marks.limit(0)).score("you are an idiot and a moron") >= 0.5
 
 
+def test_toxicity_tries_rare_words_behind_many_common_ones(spark):
+    r = random.Random(16)
+    words = ["".join(r.choice("abcdefghij") for _ in range(6)) for _ in range(1500)]
+    docs = [(k, " ".join([r.choice(words) for _ in range(400)] + ["qzarg"] * (k < 10))) for k in range(200)]
+    model = toxicity.fit(spark.createDataFrame(docs, "doc_id bigint, text string"), spark.createDataFrame([(k, int(k < 60)) for k in range(200)], "doc_id bigint, toxic int"))
+    assert any(n.startswith("qzarg") for n in model.names)
+
+
 def test_lm_prefers_the_target(spark):
     r = random.Random(7)
     good, bad = [f"good{k}" for k in range(30)], [f"bad{k}" for k in range(30)]
