@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import Chunks, pieces
-from .common import table
+from .common import table, written
 
 WINDOW, AGREE = 13, 0.8
 #: The masks. 1: the token counts, 0: it is ignored.
@@ -140,5 +140,23 @@ def overlaps(docs: DataFrame, tests: DataFrame, *, key: str = "doc_id", text: st
     return (spark.createDataFrame([], RESULT) if found is None else found).withColumnRenamed("key", key)
 
 
+def without_overlaps(docs: DataFrame, tests: DataFrame, *, text: str = "text") -> DataFrame:
+    """The rows, with all their columns, whose text overlaps no item; each row is judged by itself, whatever its id."""
+    at = docs.columns.index(text)
+    for k, block in enumerate(_blocks(tests)):
+        held = docs.sparkSession.sparkContext.broadcast(TestSet(block))
+
+        def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
+            against, of = held.value, Chunks(xxhash.xxh64_intdigest, 500_000)
+            for b in batches:
+                for rows in pieces(b):
+                    found = [tokens(t) for t in rows.column(at).to_pylist()]
+                    yield rows.filter(pa.array([not against.overlaps(np.fromiter(map(of.__getitem__, w), np.uint64, len(w))) for w in found], pa.bool_()))
+
+        # A block a pass: the test sets of two blocks are never in one task.
+        docs = (written(docs, "held-out") if k else docs).mapInArrow(run, docs.schema)
+    return docs
+
+
 def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return overlaps(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))

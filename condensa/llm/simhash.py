@@ -305,10 +305,10 @@ def near_duplicate_classes(docs: DataFrame, *, key: str = "doc_id", text: str =
 
 
 def _named(nodes: DataFrame, roots: DataFrame, node: str) -> DataFrame:
-    """``node`` and ``component_id``, the smallest ``first`` of its component."""
+    """``node``, its ``root`` and ``component_id``, the smallest ``first`` of its component."""
     rooted = written(nodes.join(roots.withColumnRenamed("node", node), node, "left").withColumn("root", F.coalesce("root", node)), "rooted")
     least = written(rooted.groupBy("root").agg(F.min("first").alias("component_id")), "least")
-    return written(rooted.join(least, "root").select(node, "component_id"), "named")
+    return written(rooted.join(least, "root").select(node, "root", "component_id"), "named")
 
 
 def _prints_and_sketches(docs: DataFrame, shingle: int) -> DataFrame:
@@ -328,15 +328,21 @@ def _prints_and_sketches(docs: DataFrame, shingle: int) -> DataFrame:
     return docs.select(F.struct("id", "node").alias("k"), "text").mapInArrow(run, f"id {kind}, node bigint, fp bigint, " + ", ".join(f"{c} bigint" for c in SKETCH) + ", bands array<bigint>")
 
 
+def text_node(text: str) -> F.Column:
+    """The 64-bit hash by which equal texts are one node; null is an empty text."""
+    return F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit("")))
+
+
 def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text", limit: int = 6, shingle: int = 5, similarity: float = SIMILAR) -> DataFrame:
-    """``key`` and ``component_id`` under links that SimHash proposes and the shingles confirm.
+    """``key``, ``component_id``, the text's hash ``node`` and the class itself (``root``) under links that SimHash proposes and the
+    shingles confirm.
 
     Candidates are texts whose vocabulary fingerprints are at most ``limit`` bits apart, or that share a band of their shingle
     sketches, and whose sketches agree; a link needs a Jaccard similarity of ``similarity`` of their sets of ``shingle``-word shingles. Equal texts
     are one node. Rounds verify one candidate of each node outside its class so far, which joins up large families by
     few pairs; once they find few links, the last round verifies every candidate pair that still lies between two classes.
     """
-    rows = docs.select(F.col(key).alias("id"), F.xxhash64(F.coalesce(F.col(text).cast("string"), F.lit(""))).alias("node"), F.col(text).cast("string").alias("text"))
+    rows = docs.select(F.col(key).alias("id"), text_node(text).alias("node"), F.col(text).cast("string").alias("text"))
     prints = written(_prints_and_sketches(rows, shingle), "fingerprints")
     nodes = written(prints.groupBy("node").agg(F.min("id").alias("first"), *(F.min(c).alias(c) for c in ("fp", *SKETCH, "bands"))), "nodes")
 
@@ -372,7 +378,7 @@ def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text"
             break
         known = written(nodes.join(roots, "node", "left").withColumn("known", F.coalesce("root", "node")).drop("root"), "known")
         turn = turn + 1 if found.count() * FEW >= pairs.count() > 0 else None
-    return prints.join(_named(nodes.select("node", "first"), roots, "node"), "node").select(F.col("id").alias(key), "component_id")
+    return prints.join(_named(nodes.select("node", "first"), roots, "node"), "node").select(F.col("id").alias(key), "component_id", "node", "root")
 
 
 def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

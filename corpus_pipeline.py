@@ -19,10 +19,13 @@ def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def near_duplicates_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts of 80 % equal five-word shingles form groups; repeated rows of the id that stays are dropped too."""
-    classes = simhash.verified_classes(docs)
-    stays = classes.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("stays")).distinct()
-    return docs.join(stays, docs["doc_id"].eqNullSafe(stays["stays"]), "left_semi").dropDuplicates(["doc_id"])
+    """Texts of 80 % equal five-word shingles form groups. Of each, the text of the smallest id stays (of a null one only where all
+    are null; of the smallest hash, where texts share that id), and of rows equal in id and text one."""
+    least = F.min(F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", "node")).alias("least")
+    stays = written(simhash.verified_classes(docs).groupBy("root").agg(least).select(F.col("least.doc_id").alias("stays"), F.col("least.node").alias("as_node")), "stays")
+    marked = docs.withColumn("node", simhash.text_node("text"))
+    kept = marked.join(stays, marked["doc_id"].eqNullSafe(stays["stays"]) & (marked["node"] == stays["as_node"]), "left_semi")
+    return kept.dropDuplicates(["doc_id", "node"]).drop("node")
 
 
 def passages_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -32,8 +35,7 @@ def passages_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    leaks = decontamination.overlaps(docs, table(spark, sf_dir, "benchmark")).select("doc_id").distinct()
-    return docs.join(written(leaks, "leaks"), "doc_id", "left_anti").select(*docs.columns)
+    return decontamination.without_overlaps(docs, table(spark, sf_dir, "benchmark"))
 
 
 def encoding_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

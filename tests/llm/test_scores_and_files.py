@@ -182,6 +182,22 @@ def test_fit_rules_takes_both_kinds_of_thresholds(spark):
     assert rules.rules and str(rules.rules[0]).startswith("x <= 2")
 
 
+def test_pipeline_stages_keep_unlike_texts_of_equal_ids(spark, tmp_path):
+    import corpus_pipeline
+
+    r = random.Random(19)
+    prose = lambda: " ".join("".join(r.choice("abcdefghij") for _ in range(6)) for _ in range(60))
+    a, b, c, d, e, item = (prose() for _ in range(6))
+    rows = [(None, a), (None, b), (1, c), (1, d), (None, c), (2, d), (2, e), (2, e), (3, a)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = [(x["doc_id"], x["text"]) for x in corpus_pipeline.near_duplicates_stage(spark, docs, "").collect()]
+    assert len(got) == 5 and set(got) == {(None, b), (1, c), (1, d), (2, e), (3, a)}
+    spark.createDataFrame([(1, item)], "item_id bigint, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    docs = spark.createDataFrame([(None, a + " " + item), (None, b), (1, c), (1, item)], "doc_id bigint, text string")
+    got = [(x["doc_id"], x["text"]) for x in corpus_pipeline.decontamination_stage(spark, docs, str(tmp_path)).collect()]
+    assert len(got) == 2 and set(got) == {(None, b), (1, c)}
+
+
 def test_pipeline_stages_on_a_small_corpus(spark, tmp_path):
     import corpus_pipeline
 
