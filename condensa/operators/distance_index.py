@@ -76,12 +76,24 @@ def transfer_ratio(i: Column, j: Column) -> Column:
     return F.when(own > 0, benefit(i, j) / own).otherwise(1.0)
 
 
-def index_distance(i: Column, j: Column, *, reqd: str = "binary", p_max: int = 8, strict: bool = False, tol: float = 0.1) -> Column:
+def index_distance(i: Column, j: Column, *, reqd: str = "binary", p_max: int = 8, strict: bool = False, tol: float = 0.1, span: Column | None = None) -> Column:
     """Struct of the four terms and ``d``; d is null where it is infinite (a changing query whose query part and
-    change part would need different weights)."""
+    change part would need different weights).
+
+    ``span``: the least and greatest rows touched and own benefit (t_lo, t_hi, b_lo, b_hi) of a profile that ``j`` stands for; d is then
+    finite only where it is for all of them, so that it errs upwards."""
     terms = {"d_sel": d_sel(i, j, p_max, strict), "d_reqd": d_reqd(i, j, reqd), "d_gb": d_gb(i, j), "d_ob": d_ob(i, j)}
     most = F.greatest(*terms.values())
-    query, change = transfer_ratio(i, j), i["touched"] / F.greatest(j["touched"], F.lit(1e-9))
     mixed = (i["kind"] != "SELECT") & i["has_query"]
-    d = F.when(~i["has_query"] & ~j["has_query"], 0.0).when(mixed & (F.abs(query - change) > tol * change), F.lit(None)).otherwise(most)
+    rows = lambda t: i["touched"] / F.greatest(t, F.lit(1e-9))
+    if span is None:
+        query, change = transfer_ratio(i, j), rows(j["touched"])
+        unlike = F.abs(query - change) > tol * change
+    else:
+        least, most_change = rows(span["t_hi"]), rows(span["t_lo"])
+        # Benefits of 0 (a ratio of 1) make a profile of their own. An array holds i's benefit, so that it is computed once.
+        held = F.array(F.when(span["b_lo"] > 0, benefit(i, j)).otherwise(1.0))
+        unit = lambda b: F.when(b > 0, b).otherwise(1.0)
+        unlike = F.exists(held, lambda q: (q / unit(span["b_lo"]) > (1 + tol) * least) | (q / unit(span["b_hi"]) < (1 - tol) * most_change))
+    d = F.when(~i["has_query"] & ~j["has_query"], 0.0).when(mixed & unlike, F.lit(None)).otherwise(most)
     return F.struct(*[F.round(v, 6).alias(k) for k, v in terms.items()], F.round(d, 6).alias("d"))

@@ -1,93 +1,145 @@
 """Bisected medoid search: clusters around k medoids, the least k that meets the limit.
 
-Rounds of several k run side by side (column ``probe``): the sizes that the next three bisection levels could ask for
-share every scan, and the levels are then walked with the answers.
+Rounds of several k run side by side: the sizes that the next three bisection levels could ask for share every scan, and
+the levels are then walked with the answers. A round is one job: the seeds of all sizes are laid out as arrays over the
+profiles of each signature, every statement finds its nearest seed in its NEAR row, and one aggregate by cluster and
+profile gives the sums for the new centres, the loss and a fingerprint of the clustering. The driver holds seeds, at
+most as many as profiles for each size.
 """
 
 from __future__ import annotations
 
+import hashlib
+from dataclasses import dataclass
+from functools import partial
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .constraint import kept_frame
-
-
-def pick_seeds(w: DataFrame, ks: list[int], seed: int = 1, mode: str = "per_signature") -> DataFrame:
-    """``probe`` (= k), ``stmt_id``: k statements by a hash of seed and id; per signature, each one's first comes before all others."""
-    rank = F.md5(F.concat(F.lit(f"{seed}:"), F.col("stmt_id").cast("string")))
-    own = F.row_number().over(Window.partitionBy("sig_id").orderBy(rank, "stmt_id"))
-    first = (own == 1).cast("int") if mode == "per_signature" else F.lit(0)
-    ranked = w.select("stmt_id", "sig_id", rank.alias("r"), first.alias("f"))
-    top = ranked.orderBy(F.desc("f"), "r", "stmt_id").limit(max(ks))  # k is the size of the answer
-    place = F.row_number().over(Window.orderBy(F.desc("f"), "r", "stmt_id"))
-    return top.withColumn("place", place).select(F.explode(F.array(*[F.lit(k).cast("long") for k in sorted(set(ks))])).alias("probe"), "stmt_id", "place").where("place <= probe").select("probe", "stmt_id")
-
-
-def assign_to_seeds(w: DataFrame, p: DataFrame, seeds: DataFrame) -> DataFrame:
-    """``probe``, ``stmt_id``, ``seed``, ``d``: the nearest seed of every statement (a seed's own is itself; null: none in reach)."""
-    to = p.select(F.col("src").alias("stmt_id"), F.col("dst").alias("seed"), "d").join(seeds.select("probe", F.col("stmt_id").alias("seed")), "seed")
-    self_rows = seeds.select("probe", "stmt_id", F.col("stmt_id").alias("seed"), F.lit(-1.0).alias("d"))
-    best = to.select("probe", "stmt_id", "seed", "d").unionByName(self_rows).groupBy("probe", "stmt_id").agg(F.min(F.struct("d", "seed")).alias("m"))
-    return best.select("probe", "stmt_id", F.col("m.seed").alias("seed"), F.greatest(F.lit(0.0), F.col("m.d")).alias("d"))
-
-
-def recentre(w: DataFrame, p: DataFrame, clusters: DataFrame, weighted: bool = False) -> DataFrame:
-    """``probe``, ``stmt_id``: of each cluster the member with the least sum of its members' distances to it."""
-    a = clusters.select("probe", F.col("seed"), F.col("stmt_id").alias("src"))
-    b = clusters.select("probe", F.col("seed"), F.col("stmt_id").alias("dst"))
-    d = p.join(w.select(F.col("stmt_id").alias("src"), "weight"), "src") if weighted else p.withColumn("weight", F.lit(1.0))
-    inside = d.join(a, "src").join(b, ["probe", "seed", "dst"]).groupBy("probe", "seed", "dst").agg(F.round(F.sum(F.col("weight") * F.col("d")), 6).alias("s"), F.count("*").alias("n"))
-    sizes = clusters.groupBy("probe", "seed").agg((F.count("*") - 1).alias("others"))
-    whole = clusters.select("probe", "seed", F.col("stmt_id").alias("dst")).join(inside, ["probe", "seed", "dst"], "left").join(sizes, ["probe", "seed"])
-    # A member that some other can't reach is no centre unless no member is better.
-    far = (F.coalesce("n", F.lit(0)) < F.col("others")).cast("int")
-    return whole.groupBy("probe", "seed").agg(F.min(F.struct(far.alias("far"), F.coalesce("s", F.lit(0.0)).alias("s"), F.col("dst"))).alias("m")).select("probe", F.col("m.dst").alias("stmt_id"))
-
-
-def _fingerprints(clusters: DataFrame) -> dict[int, tuple]:
-    return {r["probe"]: (r["x"], r["n"]) for r in clusters.groupBy("probe").agg(F.bit_xor(F.xxhash64("stmt_id", "seed")).alias("x"), F.count("*").alias("n")).collect()}
-
-
-def medoid_rounds(w: DataFrame, p: DataFrame, ks: list[int], *, seed: int = 1, seed_mode: str = "per_signature", weighted_recentre: bool = False, max_rounds: int = 50, start: DataFrame | None = None) -> tuple[DataFrame, DataFrame, int]:
-    """Medoids (probe, stmt_id), clusters (probe, stmt_id, seed, d) and the number of rounds: assign and re-centre until a clustering recurs."""
-    seeds = pick_seeds(w, ks, seed, seed_mode) if start is None else start
-    seen: dict[int, set] = {}
-    rounds, done = 0, set()
-    while True:
-        clusters = _cut(assign_to_seeds(w, p, seeds))
-        rounds += 1
-        for probe, mark in _fingerprints(clusters).items():
-            if mark in seen.setdefault(probe, set()):
-                done.add(probe)
-            seen[probe].add(mark)
-        if len(done) == len(seen) or rounds >= max_rounds:
-            return seeds, clusters, rounds
-        moved = recentre(w, p, clusters, weighted_recentre)
-        stay = list(done)
-        if stay:
-            moved = moved.where(~F.col("probe").isin(stay)).unionByName(seeds.where(F.col("probe").isin(stay)))
-        seeds = _cut(moved)
-
-
-def _cut(df: DataFrame) -> DataFrame:
-    """Ends the lineage of a round on reliable storage where the session has a checkpoint folder."""
-    return df.checkpoint() if df.sparkSession.sparkContext.getCheckpointDir() else df.persist()
-
-
-def probe_losses(w: DataFrame, clusters: DataFrame) -> dict[int, float]:
-    """Loss of each probe's medoids; statements that no medoid reaches make it infinite."""
-    n = w.count()
-    rows = clusters.join(w.select("stmt_id", "weight"), "stmt_id").groupBy("probe").agg(F.round(F.sum(F.when(F.col("stmt_id") == F.col("seed"), 0.0).otherwise(F.col("weight") * F.col("d"))), 6).alias("loss"), F.count("*").alias("n")).collect()
-    return {r["probe"]: r["loss"] if r["n"] == n else float("inf") for r in rows}
-
-
-def compress_medoid(w: DataFrame, p: DataFrame, delta: float, *, seed: int = 1, seed_mode: str = "per_signature", weighted_recentre: bool = False, levels: int = 3, restarts: int = 1, start: DataFrame | None = None, k_hi: int | None = None) -> DataFrame:
-    """``stmt_id`` of the smallest feasible set of medoids that bisection on the size meets; the whole workload if none is."""
-    lo = max(1, w.select("sig_id").distinct().count())
-    hi = k_hi or w.count()
-    if not hi:
-        return w.select("stmt_id")
-    best = None
+from .pairs import as_near, beside
+
+#: A seed: signature, profile, statement.
+Seed = tuple[int, int, int]
+
+
+def pick_seeds(tops: list[Seed], ks: list[int], seed: int = 1, mode: str = "per_signature") -> dict[int, list[Seed]]:
+    """k seeds for each k, by a hash of seed and id; per signature, each one's first comes before all others."""
+    ranked = sorted((hashlib.md5(f"{seed}:{x[2]}".encode()).hexdigest(), x[2], x) for x in tops)
+    if mode == "per_signature":
+        met: set[int] = set()
+        ranked = sorted((x[2][0] in met or met.add(x[2][0]) is not None, *x) for x in ranked)
+    return {k: [x[-1] for x in ranked[:k]] for k in ks}
+
+
+def _at(name: str, x):
+    return F.get(name, x["k"])
+
+
+def assigned(near: DataFrame, places: set[int], seeds: dict[int, list[Seed]], n_profiles: int) -> DataFrame:
+    """NEAR rows with ``probe``, ``seed`` and ``ds`` (its distance), one a statement and size: the nearest seed of every statement, ties to
+    the smallest id (a seed's own is itself; null: none in reach)."""
+    probes, size = sorted(seeds), dict.fromkeys(places, 0)
+    for sig, k in ((s, k) for x in seeds.values() for s, k, _ in x):
+        size[sig] = max(size[sig], k + 1)
+    rows = {sig: [[None] * n for _ in probes] for sig, n in size.items()}
+    for n, probe in enumerate(probes):
+        for sig, k, i in seeds[probe]:
+            held = rows[sig][n][k]
+            rows[sig][n][k] = (min(held[0], i), [*held[1], i]) if held else (i, [i])
+    state = near.sparkSession.createDataFrame([(sig, *x) for sig, x in rows.items()], "sig_id bigint, " + ", ".join(f"s{n} array<struct<first:bigint,all:array<bigint>>>" for n in range(len(probes))))
+    each = []
+    for n, probe in enumerate(probes):
+        there = partial(_at, f"s{n}")
+        own = F.array_contains(F.coalesce(F.get(f"s{n}", F.col("k"))["all"], F.array().cast("array<bigint>")), F.col("stmt_id"))
+        best = F.array_min(F.transform(F.filter("near", lambda x: there(x).isNotNull()), lambda x: F.struct(x["d"].alias("ds"), there(x)["first"].alias("seed"))))
+        each.append(F.struct(F.lit(probe).cast("long").alias("probe"), F.when(own, F.struct(F.lit(0.0).alias("ds"), F.col("stmt_id").alias("seed"))).otherwise(best).alias("b")))
+    out = beside(near, state, n_profiles * len(probes)).select("sig_id", "stmt_id", "weight", "k", "near", F.explode(F.array(*each)).alias("e"))
+    return out.select("sig_id", "stmt_id", "weight", "k", "near", "e.probe", "e.b.seed", "e.b.ds")
+
+
+@dataclass
+class Clustering:
+    seeds: list[Seed]
+    loss: float
+    mark: tuple
+    centres: list[Seed]
+
+
+def one_round(near: DataFrame, places: set[int], seeds: dict[int, list[Seed]], n_profiles: int, weighted: bool = False) -> dict[int, Clustering]:
+    """For each size: the loss of its seeds, a fingerprint of the clusters, and the centres: of each cluster the member with
+    the least sum of its members' distances to it. One job; a row for each cluster and profile in it comes to the driver."""
+    a = assigned(near, places, seeds, n_profiles)
+    rows = a.withColumn("x", F.explode("near"))
+    own = F.col("x.k") == F.col("k")
+    mine = lambda x: F.when(own, x)
+    sums = rows.groupBy("probe", "sig_id", "seed", F.col("x.k").alias("k")).agg(
+        F.round(F.sum((F.col("weight") if weighted else F.lit(1.0)) * F.col("x.d")), 6).alias("s"), F.count("*").alias("n"), F.min(mine(F.col("stmt_id"))).alias("member"), F.count(mine(F.lit(1))).alias("members"),
+        F.bit_xor(mine(F.xxhash64("stmt_id", "seed"))).alias("mark"), F.sum(mine(F.col("weight") * F.col("ds"))).alias("loss"), F.count(mine(F.when(F.col("ds").isNull(), 1))).alias("lost")).where("member is not null")
+    clusters: dict[int, dict[tuple, list]] = {probe: {} for probe in seeds}
+    for r in sums.collect():
+        clusters[r["probe"]].setdefault((r["sig_id"], r["seed"]), []).append(r)
+    out = {}
+    for probe, found in clusters.items():
+        loss, mark, centres = 0.0, 0, []
+        for (sig, seed), x in found.items():
+            size = sum(r["members"] for r in x)
+            loss += sum(r["loss"] or 0.0 for r in x)
+            for r in x:
+                mark ^= r["mark"]
+            if seed is None:
+                loss = float("inf")
+                continue
+            # A member that some other can't reach is no centre unless no member is better.
+            _, _, member, k = min((r["n"] < size, r["s"], r["member"], r["k"]) for r in x)
+            centres.append((sig, k, member))
+        out[probe] = Clustering(seeds[probe], round(loss, 6), (mark, len(found)), sorted(centres))
+    return out
+
+
+def medoid_rounds(near: DataFrame, places: set[int], seeds: dict[int, list[Seed]], n_profiles: int, *, weighted_recentre: bool = False, max_rounds: int = 50) -> tuple[dict[int, Clustering], int]:
+    """The last clustering of each size, and the number of rounds: assign and re-centre until a clustering recurs."""
+    seen: dict[int, set] = {k: set() for k in seeds}
+    done: dict[int, Clustering] = {}
+    for rounds in range(1, max_rounds + 1):
+        for probe, c in one_round(near, places, seeds, n_profiles, weighted_recentre).items():
+            if c.mark in seen[probe] or rounds == max_rounds:
+                done[probe] = c
+            seen[probe].add(c.mark)
+            seeds[probe] = c.centres
+        seeds = {k: x for k, x in seeds.items() if k not in done}
+        if not seeds:
+            break
+    return done, rounds
+
+
+@dataclass
+class Search:
+    """What a medoid search looks at: NEAR rows, their signatures, and the first statement of each profile as possible seed."""
+
+    near: DataFrame
+    places: set[int]
+    tops: list[Seed]
+
+    @classmethod
+    def of(cls, w: DataFrame, p: DataFrame) -> Search:
+        near = as_near(w, p).persist()
+        tops = [tuple(r) for r in near.groupBy("sig_id", "k").agg(F.min("stmt_id")).collect()]
+        return cls(near, {s for s, _, _ in tops}, tops)
+
+
+def compress_medoid(w: DataFrame, p: DataFrame, delta: float, *, seed: int = 1, seed_mode: str = "per_signature", weighted_recentre: bool = False, levels: int = 3, restarts: int = 1, start: list[Seed] | None = None, info: dict | None = None) -> DataFrame:
+    """``stmt_id`` of the smallest feasible set of medoids that bisection on the size meets; the whole workload if none is.
+
+    Sizes go from the number of signatures up to that of profiles (or of ``start``, ranked seeds): one statement a profile loses nothing.
+    ``info`` takes the rounds and the sizes probed."""
+    spark, x = w.sparkSession, Search.of(w, p)
+    if delta <= 0 or not x.tops:
+        return x.near.select("stmt_id")
+    lo, hi = len({s for s, _, _ in x.tops}), len(start if start is not None else x.tops)
+    best: list[Seed] | None = None
+    info = {} if info is None else info
+    info |= {"rounds": 0, "sizes": []}
     while lo <= hi:
         sizes, spans = [], [(lo, hi)]
         for _ in range(levels):  # every size that the next levels could ask for
@@ -98,44 +150,51 @@ def compress_medoid(w: DataFrame, p: DataFrame, delta: float, *, seed: int = 1,
                     sizes.append(m)
                     nxt += [(a, m - 1), (m + 1, b)]
             spans = nxt
-        found: dict[int, tuple[float, DataFrame]] = {}
+        found: dict[int, Clustering] = {}
         for r in range(restarts):
-            medoids, clusters, _ = medoid_rounds(w, p, sizes, seed=seed + r, seed_mode=seed_mode, weighted_recentre=weighted_recentre, start=_prefix(start, sizes) if start is not None else None)
-            for k, loss in probe_losses(w, clusters).items():
-                if k not in found or loss < found[k][0]:
-                    found[k] = (loss, medoids.where(F.col("probe") == k).select("stmt_id"))
+            seeds = pick_seeds(x.tops, sizes, seed + r, seed_mode) if start is None else {k: start[:k] for k in sizes}
+            clusterings, rounds = medoid_rounds(x.near, x.places, seeds, len(x.tops), weighted_recentre=weighted_recentre)
+            info["rounds"] += rounds
+            for k, c in clusterings.items():
+                if k not in found or c.loss < found[k].loss:
+                    found[k] = c
+        info["sizes"] += sizes
         for _ in range(levels):
             if lo > hi:
                 break
             m = (lo + hi) // 2
             if m not in found:
                 break
-            if found[m][0] < delta:
-                best, hi = found[m][1], m - 1
+            if found[m].loss < delta:
+                best, hi = found[m].seeds, m - 1
             else:
                 lo = m + 1
-    return best if best is not None else w.select("stmt_id")
-
-
-def _prefix(ranked: DataFrame, ks: list[int]) -> DataFrame:
-    """Seeds for each k: the first k of ranked statements (stmt_id, place)."""
-    return ranked.select(F.explode(F.array(*[F.lit(k).cast("long") for k in sorted(set(ks))])).alias("probe"), "stmt_id", "place").where("place <= probe").select("probe", "stmt_id")
+    return spark.createDataFrame([(i,) for _, _, i in best], "stmt_id bigint") if best is not None else x.near.select("stmt_id")
 
 
 def compress_hybrid(w: DataFrame, p: DataFrame, delta: float, greedy_kept: DataFrame, **options) -> DataFrame:
     """Medoid search seeded with the greedy result, over sizes up to its number; the greedy result where no smaller set is feasible."""
-    n = greedy_kept.count()
-    one = greedy_kept.join(w.select("stmt_id", "sig_id"), "stmt_id")
+    near = as_near(w, p).persist()
+    ids = greedy_kept.select("stmt_id")
     own = F.row_number().over(Window.partitionBy("sig_id").orderBy("stmt_id"))
-    ranked = one.withColumn("own", own).withColumn("place", F.row_number().over(Window.orderBy("own", "stmt_id"))).select("stmt_id", "place")
-    found = compress_medoid(w, p, delta, start=ranked, k_hi=n, **options)
-    return found if found.count() <= n else greedy_kept
+    rows = near.select("sig_id", "k", "stmt_id").join(ids, "stmt_id", "left_semi").withColumn("own", own).collect()  # one a profile at the most
+    start = [(r["sig_id"], r["k"], r["stmt_id"]) for r in sorted(rows, key=lambda r: (r["own"], r["stmt_id"]))]
+    found = compress_medoid(w, near, delta, start=start, **options)
+    return found if found.count() <= len(start) else ids
 
 
 def medoid_one_round(w: DataFrame, p: DataFrame, k: int, seed: int = 1) -> DataFrame:
     """``stmt_id`` and ``seed`` after seeding, one assignment, one re-centring and the assignment to the new centres."""
-    clusters = assign_to_seeds(w, p, pick_seeds(w, [k], seed))
-    return assign_to_seeds(w, p, recentre(w, p, clusters)).select("stmt_id", "seed")
+    x = Search.of(w, p)
+    c = one_round(x.near, x.places, pick_seeds(x.tops, [k], seed), len(x.tops))[k]
+    return assigned(x.near, x.places, {k: c.centres}, len(x.tops)).where("seed is not null").select("stmt_id", "seed")
+
+
+def medoid_clusters(w: DataFrame, p: DataFrame, k: int, *, seed: int = 1, seed_mode: str = "per_signature", weighted: bool = False) -> DataFrame:
+    """``stmt_id``, ``seed`` and ``d`` of the last round at size k."""
+    x = Search.of(w, p)
+    c, _ = medoid_rounds(x.near, x.places, pick_seeds(x.tops, [k], seed, seed_mode), len(x.tops), weighted_recentre=weighted)
+    return assigned(x.near, x.places, {k: c[k].seeds}, len(x.tops)).where("seed is not null").select("stmt_id", "seed", F.col("ds").alias("d"))
 
 
-__all__ = ["assign_to_seeds", "compress_hybrid", "compress_medoid", "kept_frame", "medoid_one_round", "medoid_rounds", "pick_seeds", "probe_losses", "recentre"]
+__all__ = ["assigned", "compress_hybrid", "compress_medoid", "kept_frame", "medoid_clusters", "medoid_one_round", "medoid_rounds", "one_round", "pick_seeds"]

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .constraint import total_loss
+from .pairs import as_near
 
 
 def ranked(w: DataFrame, seed: int = 1, stratified: bool = True) -> DataFrame:
@@ -28,7 +29,7 @@ def sample_at(ranks: DataFrame, f: float, least: int = 1) -> DataFrame:
 
 def _grow(w, p, delta, ranks, f0, m, least) -> tuple[DataFrame, int]:
     f, rounds = f0, 0
-    ranks = ranks.persist()
+    ranks, p = ranks.persist(), as_near(w, p).persist()
     while True:
         rounds += 1
         kept = sample_at(ranks, min(1.0, f), least)

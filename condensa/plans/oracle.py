@@ -106,6 +106,55 @@ walk(step, undecided, kept, dropped, total, stmt_id, action) AS (
 """
 
 
+def advisor_ctes() -> str:
+    """After the prelude: ``cand`` (candidate indexes), ``opt`` (scan and index costs of each query and table), ``paid`` and ``alone``."""
+    bare = lambda x: f"list_transform(list_filter({x}, lambda c: split_part(c, '.', 1) = t.tbl), lambda c: split_part(c, '.', 2))"
+    return f""", cols AS MATERIALIZED (SELECT t.stmt_id, t.tbl, t.pages, t.row_bytes, coalesce((SELECT list(r.col ORDER BY r.rn) FROM ranked r WHERE r.stmt_id = t.stmt_id AND r.tbl = t.tbl), []::VARCHAR[]) AS f,
+  {bare('s.reqd')} AS rq, {bare('s.gb')} AS g, {bare('s.ob')} AS o, len(s.gb) AS n_g, len(s.ob) AS n_o, s.gb[1] AS g1, s.ob[1] AS o1, s.kind, s.weight, c.sorting FROM tab t JOIN stmt s USING (stmt_id) JOIN cost c USING (stmt_id)),
+keyed AS (SELECT tbl, pages, row_bytes, unnest([f[1:2], o, g]) AS ks, list_sort(list_distinct(list_concat(list_concat(rq, g), list_concat(o, f)))) AS needs FROM cols WHERE kind = 'SELECT'),
+covers AS (SELECT tbl, ks, list_filter(needs, lambda c: NOT list_contains(ks, c)) AS incl, pages, row_bytes FROM keyed WHERE len(ks) > 0),
+made AS (SELECT tbl, ks, incl, max(ceil(greatest(1.0, pages * least(1.0, 8.0 * (len(ks) + len(incl)) / row_bytes)))) AS pages FROM covers GROUP BY ALL),
+cand AS MATERIALIZED (SELECT row_number() OVER (ORDER BY tbl, array_to_string(ks, ','), array_to_string(incl, ',')) AS index_id, tbl, ks, incl, CAST(pages AS DOUBLE) AS pages FROM made),
+lead_share AS MATERIALIZED (SELECT c.stmt_id, x.index_id, coalesce(product(r.sel), 1) AS s FROM cols c JOIN cand x USING (tbl)
+  LEFT JOIN ranked r ON r.stmt_id = c.stmt_id AND r.tbl = c.tbl AND list_position(x.ks, r.col) > 0 AND len(list_filter(x.ks[1:list_position(x.ks, r.col)], lambda k: NOT list_contains(c.f, k))) = 0 GROUP BY ALL),
+priced AS (SELECT c.stmt_id, c.weight, c.tbl, x.index_id, c.pages, CASE WHEN len(list_filter(list_concat(list_concat(c.rq, c.g), list_concat(c.o, c.f)), lambda n: NOT list_contains(list_concat(x.ks, x.incl), n))) = 0 THEN l.s * x.pages
+    ELSE l.s * x.pages + least(1.0, 4.0 * l.s) * c.pages END AS read,
+  CASE WHEN len(c.o) = c.n_o AND x.ks[1:greatest(len(c.o), 1)] = c.o THEN 0.0 WHEN c.n_o > 0 AND split_part(c.o1, '.', 1) = c.tbl THEN c.sorting ELSE 0.0 END
+  + CASE WHEN len(c.g) = c.n_g AND list_sort(x.ks[1:greatest(len(c.g), 1)]) = list_sort(c.g) THEN 0.0 WHEN c.n_g > 0 AND split_part(c.g1, '.', 1) = c.tbl THEN c.sorting ELSE 0.0 END AS sorts
+  FROM cols c JOIN cand x USING (tbl) JOIN lead_share l ON l.stmt_id = c.stmt_id AND l.index_id = x.index_id WHERE c.kind = 'SELECT'),
+scans AS MATERIALIZED (SELECT stmt_id, weight, tbl, round(pages + CASE WHEN kind = 'SELECT' AND n_o > 0 AND split_part(o1, '.', 1) = tbl THEN sorting ELSE 0.0 END + CASE WHEN kind = 'SELECT' AND n_g > 0 AND split_part(g1, '.', 1) = tbl THEN sorting ELSE 0.0 END, 6) AS scan FROM cols),
+opt AS MATERIALIZED (SELECT stmt_id, weight, tbl, index_id, round(greatest(1.0, read) + sorts, 6) AS cost FROM priced),
+paid AS MATERIALIZED (SELECT f.stmt_id, f.weight, x.index_id, least(f.touched, x.pages) AS paid FROM feat f JOIN cand x ON x.tbl = f.target WHERE f.target <> ''),
+alone AS MATERIALIZED (SELECT x.index_id, x.tbl, x.pages, round(coalesce((SELECT sum(o.weight * greatest(0, s.scan - o.cost)) FROM opt o JOIN scans s ON s.stmt_id = o.stmt_id AND s.tbl = o.tbl WHERE o.index_id = x.index_id), 0)
+  - coalesce((SELECT sum(p.weight * p.paid) FROM paid p WHERE p.index_id = x.index_id), 0), 6) AS benefit FROM cand x)
+"""
+
+
+def cost_sql(chosen: str = "SELECT index_id FROM cand") -> str:
+    """Cost of every statement without indexes and with those chosen."""
+    return prelude() + advisor_ctes() + f""", used AS (SELECT index_id FROM ({chosen})),
+best AS (SELECT s.stmt_id, s.scan, least(s.scan, coalesce((SELECT min(o.cost) FROM opt o WHERE o.stmt_id = s.stmt_id AND o.tbl = s.tbl AND o.index_id IN (SELECT index_id FROM used)), s.scan)) AS best FROM scans s)
+SELECT f.stmt_id, round(greatest(1, coalesce(sum(b.scan), 1)), 6) AS cost_none, round(greatest(1, coalesce(sum(b.best), 1)) + coalesce((SELECT sum(p.paid) FROM paid p WHERE p.stmt_id = f.stmt_id AND p.index_id IN (SELECT index_id FROM used)), 0), 6) AS cost_with
+FROM feat f LEFT JOIN best b USING (stmt_id) GROUP BY f.stmt_id"""
+
+
+def density_sql(budget: float) -> str:
+    return prelude() + advisor_ctes() + f"""SELECT x.index_id, x.tbl, array_to_string(x.ks, ',') AS cols, array_to_string(x.incl, ',') AS incl, x.pages FROM cand x
+JOIN (SELECT index_id, sum(pages) OVER (ORDER BY round(benefit / pages, 6) DESC, index_id ROWS UNBOUNDED PRECEDING) AS used FROM alone WHERE benefit > 0) USING (index_id) WHERE used <= {budget}"""
+
+
+def advise_sql(budget: float) -> str:
+    """The first advisor as recursion: at each step the fitting index with the greatest further net benefit."""
+    return prelude() + advisor_ctes() + f""", rows AS MATERIALIZED (SELECT list(struct_pack(w := s.weight, scan := s.scan, xs := coalesce(z.xs, []))) AS rows FROM scans s
+  LEFT JOIN (SELECT stmt_id, tbl, list(struct_pack(i := index_id, c := cost)) AS xs FROM opt GROUP BY ALL) z ON z.stmt_id = s.stmt_id AND z.tbl = s.tbl),
+every AS MATERIALIZED (SELECT list(struct_pack(i := x.index_id, pages := x.pages, paid := coalesce((SELECT sum(p.weight * p.paid) FROM paid p WHERE p.index_id = x.index_id), 0)) ORDER BY x.index_id) AS every FROM cand x),
+pick(chosen, pages, n) AS (SELECT []::BIGINT[], CAST(0 AS DOUBLE), 0 UNION ALL
+  SELECT list_append(chosen, best.i), pages + best.pages, n + 1 FROM (SELECT *, list_sort(list_filter(list_transform(list_filter(every, lambda e: NOT list_contains(chosen, e.i) AND pages + e.pages <= {budget}),
+      lambda e: struct_pack(minus := -round(list_sum(list_transform(now, lambda r: r.w * greatest(0, r.now - coalesce(list_min(list_transform(list_filter(r.xs, lambda x: x.i = e.i), lambda x: x.c)), r.now)))) - e.paid, 6), i := e.i, pages := e.pages)), lambda e: e.minus < 0))[1] AS best
+    FROM (SELECT *, list_transform(rows, lambda r: struct_pack(w := r.w, xs := r.xs, now := least(r.scan, coalesce(list_min(list_transform(list_filter(r.xs, lambda x: list_contains(chosen, x.i)), lambda x: x.c)), r.scan)))) AS now FROM pick, rows, every)) WHERE best IS NOT NULL)
+SELECT x.index_id, x.tbl, array_to_string(x.ks, ',') AS cols, array_to_string(x.incl, ',') AS incl, x.pages FROM cand x WHERE list_contains((SELECT chosen FROM pick ORDER BY n DESC LIMIT 1), x.index_id)"""
+
+
 def kept_ids(ids) -> str:
     return ", ".join(f"({i})" for i in ids)
 

@@ -14,6 +14,7 @@ from ..operators.distance_index import prefix_share
 from ..operators.search_exact import compress_exact
 from ..operators.signature import partition_counts, signature
 from ..operators.stats import column_stats, table_stats
+from ..sources.stage import staged
 from ..sources.tables import load_table, register_views
 from ..functions.udtf import register_all
 from ..sources.parse import extract_features
@@ -39,11 +40,11 @@ def query(name: str, sql: str | None = None):
 
 
 def _w(spark, sf_dir, specs=FIXED, split=True) -> DataFrame:
-    return signature(fixed_workload(spark, sf_dir, specs), split=split).persist()
+    return staged(signature(fixed_workload(spark, sf_dir, specs), split=split), "statements")
 
 
 def _p(w: DataFrame, **options) -> DataFrame:
-    return pair_ops.pairs(w, **options).persist()
+    return staged(pair_ops.pairs(w, **options), "pairs")
 
 
 def _keep(spark) -> DataFrame:
@@ -215,7 +216,7 @@ query("greedy_inline_weights", oracle.inline_greedy_sql())(lambda s, d: search_g
 query("greedy_deduplicated")(lambda s, d: search_greedy.compress_greedy(w := _w(s, d), _p(w), constraint.delta_index(w), dedupe_exact=True))
 query("greedy_events")(lambda s, d: compress(events_workload(s, d, limit=400), index_task(), "greedy").weights)
 query("medoid_one_round", oracle.medoid_round_sql(16))(lambda s, d: search_medoid.medoid_one_round(w := _w(s, d), _p(w), 16))
-query("medoid_rounds_fixed")(lambda s, d: search_medoid.medoid_rounds(w := _w(s, d), _p(w), [16])[1].select("stmt_id", "seed", "d"))
+query("medoid_rounds_fixed")(lambda s, d: search_medoid.medoid_clusters(w := _w(s, d), _p(w), 16))
 query("medoid_bisect")(lambda s, d: search_medoid.compress_medoid(w := _w(s, d), _p(w), constraint.delta_index(w)))
 query("medoid_weighted")(lambda s, d: search_medoid.compress_medoid(w := _w(s, d), _p(w), constraint.delta_index(w), weighted_recentre=True))
 query("medoid_uniform_seeds")(lambda s, d: search_medoid.compress_medoid(w := _w(s, d), _p(w), constraint.delta_index(w), seed_mode="uniform"))
@@ -245,12 +246,15 @@ query("benefit_matrix", oracle.prelude() + oracle.assignment_ctes() + " SELECT b
 # --- consumers ---
 
 _strip = lambda x: x.select("index_id", "tbl", F.concat_ws(",", "cols").alias("cols"), F.concat_ws(",", "incl").alias("incl"), "pages")
-query("index_candidates")(lambda s, d: _strip(advisor.candidates(_w(s, d))))
-query("what_if_cost")(lambda s, d: advisor.what_if_cost(w := _w(s, d), advisor.candidates(w)))
-query("what_if_none", oracle.prelude() + " SELECT stmt_id, cost0 AS cost_none, cost0 AS cost_with FROM feat")(lambda s, d: advisor.what_if_cost(w := _w(s, d), advisor.candidates(w).limit(0)))
-query("advise_greedy")(lambda s, d: _strip(advisor.advise_greedy(_w(s, d), 600.0)))
-query("advise_density")(lambda s, d: _strip(advisor.advise_density(_w(s, d), 600.0)))
-query("index_benefits")(lambda s, d: advisor.single_benefits(w := _w(s, d), advisor.candidates(w)))
+_WITH = oracle.prelude() + oracle.advisor_ctes()
+query("index_candidates", _WITH + " SELECT index_id, tbl, array_to_string(ks, ',') AS cols, array_to_string(incl, ',') AS incl, pages FROM cand")(lambda s, d: _strip(advisor.candidates(_w(s, d))))
+query("index_costs", _WITH + " SELECT stmt_id, tbl, index_id, cost FROM opt")(lambda s, d: advisor.index_costs(w := _w(s, d), advisor.candidates(w)))
+query("what_if_cost", oracle.cost_sql())(lambda s, d: advisor.what_if_cost(w := _w(s, d), advisor.candidates(w)))
+query("what_if_none", oracle.cost_sql("SELECT 0 AS index_id"))(lambda s, d: advisor.what_if_cost(w := _w(s, d), advisor.candidates(w).limit(0)))
+query("advise_greedy", oracle.advise_sql(600.0))(lambda s, d: _strip(advisor.advise_greedy(_w(s, d), 600.0)))
+query("advise_density", oracle.density_sql(600.0))(lambda s, d: _strip(advisor.advise_density(_w(s, d), 600.0)))
+query("advise_density_swap")(lambda s, d: _strip(advisor.advise_density(_w(s, d), 600.0, swap=True)))
+query("index_benefits", _WITH + " SELECT * FROM alone")(lambda s, d: advisor.single_benefits(w := _w(s, d), advisor.candidates(w)))
 
 
 @query("quality_loss_index")

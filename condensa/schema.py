@@ -6,6 +6,10 @@ STATEMENT = (
     "reqd array<string>, gb array<string>, ob array<string>, aggs array<string>, target string, set_cols array<string>, has_query boolean"
 )
 PAIR = "sig_id bigint, src bigint, dst bigint, d double"
+#: Distances by profile: ``k`` is a statement's own profile in its signature, ``near`` the profiles at a finite distance, least first.
+NEAR = "sig_id bigint, stmt_id bigint, weight double, k int, near array<struct<d:double,k:int>>"
+#: Rows of per-signature state (arrays over its profiles) up to which it is broadcast; beyond it is joined on the signature.
+BROADCAST_PROFILES = 200_000
 ASSIGNMENT = "src bigint, dst bigint, d double, wd double"
 COMPRESSED = "stmt_id bigint, weight double, weight_adj double, n_absorbed bigint"
 TRACE = "sig_id bigint, step int, stmt_id bigint, d_min double, total_after double"

@@ -107,3 +107,43 @@ def test_samples_are_nested_and_leave_no_stratum_empty(spark):
         small, large = ({r[0] for r in search_sample.sample_at(ranks, f).collect()} for f in (0.1, 0.4))
         assert small < large
     assert {i % 7 for i in {r[0] for r in search_sample.sample_at(search_sample.ranked(W, 3, True), 0.01).collect()}} == set(range(7))
+
+
+@pytest.mark.parametrize("most", [4_000_000, 0])
+def test_greedy_over_profiles_follows_the_literal_loop(spark, monkeypatch, most):
+    """Statements of one profile share their distances; the search over heads and classes drops what the loop over statements drops."""
+    monkeypatch.setattr(search_greedy, "MOST_NUMBERS", most)  # 0: the way of profiles too many for the driver
+    for seed in range(4 if most else 1):
+        r = random.Random(seed + 50)
+        ids, size = list(range(1, 25)), {0: 4, 1: 3}
+        sig = {i: i % 2 for i in ids}
+        k = {i: r.randrange(size[sig[i]]) for i in ids}
+        k |= {2 * n + g: n for g, m in size.items() for n in range(m) if 2 * n + g in k}
+        to = {(i, x): 0.0 if x == k[i] else float(r.randint(1, 9)) for i in ids for x in range(size[sig[i]])}
+        used = {(sig[i], k[i]) for i in ids}
+        w = {i: float(r.randint(1, 3)) for i in ids}
+        d = {(i, j): to[i, k[j]] for i in ids for j in ids if i != j and sig[i] == sig[j]}
+        delta = float(r.randint(5, 60))
+        rows = [(sig[i], i, w[i], k[i], sorted((to[i, x], x) for x in range(size[sig[i]]) if (sig[i], x) in used)) for i in ids]
+        near = spark.createDataFrame(rows, "sig_id bigint, stmt_id bigint, weight double, k int, near array<struct<d:double,k:int>>").coalesce(1)
+        W = near.select("stmt_id", "sig_id", "weight")
+        assert {x[0] for x in search_greedy.compress_greedy(W, near, delta).collect()} == literal_greedy(ids, w, d, delta), seed
+        kept = [i for i in ids if r.random() < 0.4]
+        for linkage, f in (("min", min), ("max", max), ("avg", lambda x: sum(x) / len(x))):
+            each = [[d[i, j] for j in kept if j != i and sig[j] == sig[i]] for i in ids if i not in kept]
+            want = sum(w[i] * f(x) if x else float("inf") for i, x in zip([i for i in ids if i not in kept], each))
+            assert constraint.total_loss(W, near, constraint.kept_frame(spark, kept), linkage) == pytest.approx(want)
+
+
+def test_rows_of_distances_grow_with_the_statements_not_their_square(spark):
+    """Three sizes of the same templates: one NEAR row a statement, about as many profiles."""
+    from condensa.operators.pairs import near
+    from condensa.operators.signature import signature
+    from condensa.plans.compress import synthetic_workload
+
+    found = []
+    for n in (200, 800, 3200):
+        w = signature(synthetic_workload(spark, "/root/testdata/sf0.001", n, joins=1, gb=2, ob=1, sel=2, pct_change=10), mixed_step=0.04)
+        x = near(w).agg(F.count("*").alias("rows"), F.max(F.size("near")).alias("most"), F.countDistinct("sig_id", "k").alias("profiles")).first()
+        found.append((x["rows"], x["most"], x["profiles"]))
+    assert [x[0] for x in found] == [200, 800, 3200] and found[2][1] <= 40 and found[2][2] <= 600
