@@ -57,10 +57,10 @@ class TokenCounter:
                 back = {s: b for b, s in byte_symbols().items()}
                 keys = [bytes(back[c] for c in w) for w in words if all(c in back for c in w)]
                 index = PerfectHash(keys)
-                checks, lengths = np.zeros(len(keys), np.uint64), np.zeros(len(keys), np.uint8)
+                checks, lengths = np.zeros(len(keys), np.uint64), np.zeros(len(keys), np.uint16)
                 for key, h in zip(keys, index.hashes):
                     s = index.slot_of_hash(h)
-                    checks[s], lengths[s] = h, min(255, len(self.lib.model.tokenize(key.decode("latin-1").translate(self.symbols))))
+                    checks[s], lengths[s] = h, len(self.lib.model.tokenize(key.decode("latin-1").translate(self.symbols)))
                 index.hashes = None
                 self.table = (index, checks, lengths)
         self._prepare()
