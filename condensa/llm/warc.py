@@ -13,6 +13,7 @@ responses; of rows that share both the smallest id and the payload, all are resp
 from __future__ import annotations
 
 import gzip
+import hashlib
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -26,7 +27,8 @@ from .common import new_path, table, written
 
 INDEX = "page_id bigint, url string, digest string, record_type string, file string, offset bigint, length bigint"
 RECORD = "page_id bigint, url string, record_type string, refers_to bigint, declared_digest string, declared_bytes bigint, payload binary"
-REGION = 64 << 20
+#: Bytes of archives that a reading task takes, and at the least.
+REGION, LEAST_REGION = 64 << 20, 1 << 20
 
 
 def record(page_id, url: str, payload: bytes, digest: str, refers_to=None, date: str = "2024-01-01T00:00:00Z") -> bytes:
@@ -54,7 +56,10 @@ def parse(raw: bytes) -> tuple:
     size = int(next(x for x in http.decode().split("\r\n") if x.lower().startswith("content-length:")).split(":")[1])
     number = lambda name: int(x) if (x := fields.get(name, "<urn:page:>")[10:-1]) else None
     kind = fields["WARC-Type"]
-    return number("WARC-Record-ID"), fields["WARC-Target-URI"], kind, number("WARC-Refers-To"), fields["WARC-Payload-Digest"].split(":")[1], size, payload if kind == "response" else None
+    digest = fields["WARC-Payload-Digest"].split(":")[1]
+    if kind == "response" and (len(payload) != size or hashlib.sha256(payload).hexdigest() != digest):
+        raise ValueError(f"a payload that is not its digest's: {head[:80]!r}")
+    return number("WARC-Record-ID"), fields["WARC-Target-URI"], kind, number("WARC-Refers-To"), digest, size, payload if kind == "response" else None
 
 
 def _filesystem(root: str):
@@ -95,7 +100,8 @@ def write_archives(rows: DataFrame, root: str, *, archive_bytes: int = 1 << 30,
 
 
 def read_archives(index: DataFrame, root: str, *, gap: int = 64 << 10, span: int = 8 << 20) -> DataFrame:
-    """The records that ``index`` (all of it, or a selection) names."""
+    """The records that ``index`` (all of it, or a selection) names. Tasks take regions of archives, as many as their bytes ask for: what
+    an index row weighs says nothing of its record."""
 
     def ranges(batches: Iterator[pa.RecordBatch]) -> Iterator[list[tuple[str, int, int]]]:
         run: list[tuple[str, int, int]] = []
@@ -126,7 +132,10 @@ def read_archives(index: DataFrame, root: str, *, gap: int = 64 << 10, span: int
         if source:
             source.close()
 
-    rows = index.select("file", "offset", "length").repartition("file", F.expr(f"offset div {REGION}")).sortWithinPartitions("file", "offset")
+    total = int(index.agg(F.sum("length")).first()[0] or 0)
+    tasks = max(-(-total // REGION), min(4 * index.sparkSession.sparkContext.defaultParallelism, total // LEAST_REGION), 1)
+    region = F.lit(max(LEAST_REGION, total // (4 * tasks)))
+    rows = index.select("file", "offset", "length").repartition(tasks, "file", F.floor(F.col("offset") / region)).sortWithinPartitions("file", "offset")
     return rows.mapInArrow(run, RECORD)
 
 
