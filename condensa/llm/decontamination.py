@@ -4,19 +4,22 @@ A seed is a fixed mask over neighbouring tokens; positions with 0 are ignored, s
 Test windows are hashed under every mask; each training text is hashed the same way, hits are joined with the test
 windows, and around each hit the aligned tokens are compared: an overlap counts if some window of ``WINDOW`` aligned
 tokens (the whole item, if shorter) agrees in at least ``AGREE`` of them. The masks are such that every window
-with up to two substitutions has a hit.
+with up to two substitutions has a hit; items shorter than a window have masks of their own length, which hit whatever
+substitutions their length allows.
 
 The test set is taken in blocks of bounded size: each block is broadcast and held against all texts, so a test set
 of any size is covered, at one pass a block. No text is shuffled.
 
-Defined results: null and empty texts, and items with fewer tokens than the longest mask, have no overlaps; equal items
-are found under each of their ids; repeated rows each give their own rows.
+Defined results: null and empty texts, and items without tokens, have no overlaps; an item of one token is found in
+every text that has it; equal items are found under each of their ids; repeated rows each give their own rows, a null id too.
 """
 
 from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from itertools import combinations
+from math import ceil
 
 import numpy as np
 import pyarrow as pa
@@ -35,6 +38,16 @@ BLOCK_TOKENS = 2_000_000
 RESULT = "key bigint, item_id bigint, n_tokens int, n_agree int, first_token int"
 
 
+def masks_for(n: int) -> tuple[str, ...]:
+    """The masks for an item of n tokens: the fixed ones for a whole window. A shorter item has as many classes of positions (by remainder)
+    that its allowed substitutions, wherever they are, lie in the classes that some mask ignores."""
+    if n >= WINDOW:
+        return MASKS
+    changed = n - ceil(AGREE * n)
+    classes = {0: 1, 1: 3, 2: 4}[changed]
+    return tuple("".join("0" if k % classes in ignored else "1" for k in range(n)) for ignored in combinations(range(classes), changed))
+
+
 def tokens(text: str | None) -> list[str]:
     return TOKEN.findall(text.lower()) if text else []
 
@@ -60,23 +73,28 @@ class TestSet:
     def __init__(self, items: list[tuple[int, str]]):
         by_tokens: dict[tuple[str, ...], list[int]] = {}
         for item_id, text in items:
-            if len(t := tuple(tokens(text))) >= max(map(len, MASKS)):
+            if t := tuple(tokens(text)):
                 by_tokens.setdefault(t, []).append(item_id)
         self.ids = list(by_tokens.values())
         self.items = [np.array([xxhash.xxh64_intdigest(w) for w in t], np.uint64) for t in by_tokens]
         self.seeds = []
-        for mask in MASKS:
-            at = [(h, k, p) for k, item in enumerate(self.items) for p, h in enumerate(seed_hashes(item, mask).tolist())]
+        by_mask: dict[str, list[int]] = {}
+        for k, item in enumerate(self.items):
+            for mask in masks_for(len(item)):
+                by_mask.setdefault(mask, []).append(k)
+        self.shortest = min(map(len, by_mask), default=1)
+        for mask, own in by_mask.items():
+            at = [(h, k, p) for k in own for p, h in enumerate(seed_hashes(self.items[k], mask).tolist())]
             at.sort()
             seeds = np.array([x[0] for x in at], np.uint64)
             sieve = np.zeros(1 << 20, bool)
             sieve[(seeds >> np.uint64(44)).astype(np.int64)] = True
-            self.seeds.append((seeds, np.array([x[1] for x in at], np.int64), np.array([x[2] for x in at], np.int64), sieve))
+            self.seeds.append((mask, seeds, np.array([x[1] for x in at], np.int64), np.array([x[2] for x in at], np.int64), sieve))
 
     def overlaps(self, hashes: np.ndarray) -> dict[int, tuple[int, int, int]]:
         """For each item with an overlap, by its number: (tokens compared, tokens that agree, first text token) of the best one."""
         diagonals: set[tuple[int, int]] = set()
-        for mask, (seeds, item, place, sieve) in zip(MASKS, self.seeds):
+        for mask, seeds, item, place, sieve in self.seeds:
             own = seed_hashes(hashes, mask)
             at = np.flatnonzero(sieve[(own >> np.uint64(44)).astype(np.int64)]) if len(own) and len(seeds) else ()
             if not len(at):
@@ -128,7 +146,7 @@ def overlaps(docs: DataFrame, tests: DataFrame, *, key: str = "doc_id", text: st
                     out = []
                     for doc, t in zip(rows.column(0).to_pylist(), rows.column(1).to_pylist()):
                         words = tokens(t)
-                        if len(words) < min(map(len, MASKS)):
+                        if len(words) < against.shortest:
                             continue
                         for item, (n, agree, first) in against.overlaps(np.fromiter(map(of.__getitem__, words), np.uint64, len(words))).items():
                             out += [(doc, item_id, n, agree, first) for item_id in against.ids[item]]
