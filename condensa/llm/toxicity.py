@@ -1,13 +1,15 @@
 """Toxicity by weak supervision: many voters, a generative label model, a linear classifier on its posteriors.
 
 Voters are words and word beginnings (a fixed starting lexicon, and those that a bounded sample of labelled rows
-supports) and a few patterns. The label model estimates, by expectation maximisation, how often each voter fires on
-either class; the human mark is one more voter of high but not perfect accuracy. Voters that fire together beyond
-what the class explains share their weight. The classifier is a logistic regression on voters and hit counts, fitted to
-the posteriors, and scores every whole text.
+supports) and a few patterns. The label model estimates, by expectation maximisation over labelled and unlabelled
+texts, how often each voter fires on either class; the human mark is one more voter, of high but not perfect accuracy,
+that abstains on unlabelled texts. How far voters fire together beyond what the class explains is estimated in the same rounds, and
+such voters share their weight. The classifier is a logistic regression on voters and hit counts, fitted to the posteriors of all these
+texts, and scores every whole text.
 
-Bounds: ``fit_rows`` labelled rows are used to fit (by a hash of their id), and ``voters`` kept of all word beginnings that are
-precise on those rows. Scoring has no bounds.
+Bounds: ``fit_rows`` labelled and ``unlabelled_rows`` other rows are used to fit (by a hash of their id), and ``voters`` kept of
+all word beginnings that are precise on the labelled ones. What lies beyond ``voters`` adds fewer marked rows than any that is kept.
+Scoring has no bounds.
 
 Defined results: a null text is an empty one; a null mark or one other than 0 and 1 isn't used; without both classes
 among the rows to fit, the starting lexicon and patterns vote with their starting rates; every row of the documents
@@ -108,28 +110,37 @@ def features(text: str, known: Known, patterns) -> np.ndarray:
 
 
 def label_model(fires: np.ndarray, marks: np.ndarray, prior: float, rounds: int = 25) -> np.ndarray:
-    """Posterior of the positive class for each row, from voters that fire (rows x voters) and the human marks."""
-    post = np.where(marks == 1, 0.95, 0.05)
+    """Posterior of the positive class for each row, from voters that fire (rows x voters) and the human marks (-1: none)."""
+    human = marks >= 0
+    post = np.where(human, np.where(marks == 1, 0.95, 0.05), prior)
+    weigh = human.astype(float)  # the first rates are the labelled rows'; then all rows count
     share = np.ones(fires.shape[1])
     for k in range(rounds):
-        p1 = (post @ fires + 0.5) / (post.sum() + 1)
-        p0 = ((1 - post) @ fires + 0.5) / ((1 - post).sum() + 1)
-        hit, miss = np.clip((post * marks).sum() / max(post.sum(), 1e-9), 0.6, 0.99), np.clip(((1 - post) * (1 - marks)).sum() / max((1 - post).sum(), 1e-9), 0.6, 0.995)
-        if k == 1:  # voters that go together within a class are partly one voter
-            left = fires - np.outer(post, p1) - np.outer(1 - post, p0)
-            spread = np.sqrt((left**2).sum(0)) + 1e-9
-            together = np.clip((left.T @ left) / np.outer(spread, spread), 0, 1)
-            np.fill_diagonal(together, 1)
-            share = 1 / np.where(together > 0.3, together, 0).sum(1)
+        one, none = post * weigh, (1 - post) * weigh
+        p1, p0 = (one @ fires + 0.5) / (one.sum() + 1), (none @ fires + 0.5) / (none.sum() + 1)
+        hit = np.clip((post * (marks == 1)).sum() / max(post[human].sum(), 1e-9), 0.6, 0.99)
+        miss = np.clip(((1 - post) * (marks == 0)).sum() / max((1 - post)[human].sum(), 1e-9), 0.6, 0.995)
+        if k in (1, 3, 6):
+            share = 1 / together(fires, post, p1, p0).sum(1)
         on, off = np.log(p1 / p0) * share, np.log((1 - p1) / (1 - p0)) * share
-        z = np.log(prior / (1 - prior)) + fires @ (on - off) + off.sum() + np.where(marks == 1, np.log(hit / (1 - miss)), np.log((1 - hit) / miss))
+        mark = np.where(marks == 1, np.log(hit / (1 - miss)), np.where(marks == 0, np.log((1 - hit) / miss), 0.0))
+        z = np.log(prior / (1 - prior)) + fires @ (on - off) + off.sum() + mark
         new = 1 / (1 + np.exp(-np.clip(z, -30, 30)))
-        if np.abs(new - post).max() < 1e-4:
+        if k > 6 and np.abs(new - post).max() < 1e-4:
             return new
-        post = new
+        post, weigh = new, np.ones(len(post))
     return post
 
 
+def together(fires: np.ndarray, post: np.ndarray, p1: np.ndarray, p0: np.ndarray, least: float = 0.3) -> np.ndarray:
+    """Correlations of voters within the classes: of what is left of their votes once the class is taken out. Those under ``least`` are none."""
+    left = fires - np.outer(post, p1) - np.outer(1 - post, p0)
+    spread = np.sqrt((left**2).sum(0)) + 1e-9
+    found = np.clip((left.T @ left) / np.outer(spread, spread), 0, 1)
+    np.fill_diagonal(found, 1)
+    return np.where(found > least, found, 0)
+
+
 def logistic(x: np.ndarray, y: np.ndarray, penalty: float = 1.0, rounds: int = 30) -> tuple[np.ndarray, float]:
     """Ridge logistic regression on soft labels by Newton steps."""
     a = np.hstack([x, np.ones((len(x), 1))])
@@ -171,9 +182,10 @@ def choose(marks: np.ndarray, row: np.ndarray, hit: np.ndarray, names: list[str]
     return chosen
 
 
-def fit(docs: DataFrame, labels: DataFrame, *, fit_rows: int = 16_000, voters: int = 150) -> Model:
-    """Fit on labelled rows whose crc32(doc_id as text) mod 5 isn't 0. ``labels``: doc_id, toxic."""
-    learn = labels.where(F.col("toxic").isin(0, 1) & (F.crc32(F.col("doc_id").cast("string")) % 5 != 0)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
+def fit(docs: DataFrame, labels: DataFrame, *, fit_rows: int = 16_000, unlabelled_rows: int = 8_000, voters: int = 150) -> Model:
+    """Fit on rows whose crc32(doc_id as text) mod 5 isn't 0. ``labels``: doc_id, toxic."""
+    learned = F.crc32(F.col("doc_id").cast("string")) % 5 != 0
+    learn = labels.where(F.col("toxic").isin(0, 1) & learned).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     picked = learn.orderBy(F.xxhash64("doc_id"), "doc_id").limit(fit_rows)
     sample = written(docs.select("doc_id", "text").where(F.col("text").isNotNull()).join(F.broadcast(picked), "doc_id"), "toxicity-sample")
     words = F.filter(F.array_distinct(F.expr(r"regexp_extract_all(lower(text), '\\p{L}+', 0)")), lambda w: F.length(w) >= SHORTEST)
@@ -205,14 +217,23 @@ def fit(docs: DataFrame, labels: DataFrame, *, fit_rows: int = 16_000, voters: i
         model.weights, model.bias = np.concatenate([np.full(n, 0.5), [2.0, 0.0]]), -3.0
         return model
 
+    spare = docs.select("doc_id").where(learned).join(labels.select("doc_id"), "doc_id", "left_anti").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(unlabelled_rows)
+    plain = docs.select("doc_id", "text").where(F.col("text").isNotNull()).join(F.broadcast(spare), "doc_id").withColumn("toxic", F.lit(-1))
+    rest = written(plain, "toxicity-unlabelled").repartition(8, "doc_id").sortWithinPartitions("doc_id", "text").select("text", "toxic")
+
     def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(1), pa.array([model.features(t).astype(np.float32).tobytes() for t in b.column(0).to_pylist()], pa.binary())], ["toxic", "x"])
 
-    got = ordered.mapInArrow(vectors, "toxic int, x binary").toArrow()
-    marks = got.column("toxic").to_numpy().astype(np.int64)
-    x = np.frombuffer(b"".join(v.as_py() for v in got.column("x")), np.float32).reshape(len(marks), n + 2).astype(np.float64)
-    post = label_model(x[:, :n], marks, float(np.clip(marks.mean(), 0.01, 0.5)))
+    prior = float(np.clip(marks.mean(), 0.01, 0.5))
+    marks, x = [], []
+    for rows in (ordered, rest):
+        got = rows.mapInArrow(vectors, "toxic int, x binary").toArrow()
+        marks.append(got.column("toxic").to_numpy().astype(np.int64))
+        x.append(np.frombuffer(b"".join(v.as_py() for v in got.column("x")), np.float32).reshape(len(marks[-1]), n + 2))
+        del got
+    marks, x = np.concatenate(marks), np.concatenate(x).astype(np.float64)
+    post = label_model(x[:, :n], marks, prior)
     model.weights, model.bias = logistic(x, post)
     return model
 
