@@ -68,14 +68,83 @@ def test_overlaps_equal_brute_force(spark, monkeypatch):
 
     def match(a, b):
         size = min(decontamination.WINDOW, len(b))
-        if len(b) < max(map(len, decontamination.MASKS)):
-            return False
-        return any(sum(x == y for x, y in zip(a[i : i + size], b[j : j + size])) >= decontamination.AGREE * size for i in range(len(a) - size + 1) for j in range(len(b) - size + 1))
-
-    want = {(d, i) for d, t in docs for i, u in items if match(decontamination.tokens(t), decontamination.tokens(u)) and len(decontamination.tokens(u)) >= decontamination.WINDOW}
-    got = {(x["doc_id"], x["item_id"]) for x in decontamination.overlaps(spark.createDataFrame(docs, "doc_id bigint, text string"), spark.createDataFrame(items, "item_id bigint, text string")).collect()}
-    whole = {(d, i) for d, i in got if len(decontamination.tokens(dict(items)[i])) >= decontamination.WINDOW}
-    assert whole == want and len(want) > 10
+        return size > 0 and any(sum(x == y for x, y in zip(a[i : i + size], b[j : j + size])) >= decontamination.AGREE * size for i in range(len(a) - size + 1) for j in range(len(b) - size + 1))
+
+    items += [(30 + n, " ".join(r.choice(words) for _ in range(n))) for n in range(1, 15)]
+    docs += [(100 + n, f"{docs[0][1]} {items[-15 + n][1]} {docs[2][1]}") for n in range(1, 15)]
+    want = {(d, i) for d, t in docs for i, u in items if match(decontamination.tokens(t), decontamination.tokens(u))}
+    frames = spark.createDataFrame(docs, "doc_id bigint, text string"), spark.createDataFrame(items, "item_id bigint, text string")
+    got = {(x["doc_id"], x["item_id"]) for x in decontamination.overlaps(*frames).collect()}
+    assert got == want and len(want) > 30
+    kept = {x["doc_id"] for x in decontamination.without_overlaps(*frames).collect()}
+    assert kept == {d for d, _ in docs} - {d for d, _ in want}
+
+
+@pytest.mark.parametrize("n", range(1, 14))
+def test_every_allowed_placement_of_substitutions_is_found(n):
+    item = [f"t{k}" for k in range(n)]
+    held = decontamination.TestSet([(1, " ".join(item))])
+    of = lambda words: np.array([xxhash.xxh64_intdigest(w) for w in words], np.uint64)
+    allowed = n - math.ceil(decontamination.AGREE * n)
+    for places in itertools.combinations(range(n), allowed):
+        text = ["before", *("changed" if k in places else w for k, w in enumerate(item)), "behind"]
+        assert held.overlaps(of(text)), (n, places)
+    if n > allowed + 1:
+        assert not held.overlaps(of(["before", *("changed" if k <= allowed else w for k, w in enumerate(item)), "behind"]))
+
+
+def test_decontamination_of_odd_tables(spark):
+    item = " ".join(f"w{k}" for k in range(20))
+    docs = spark.createDataFrame([(None, item, 1), (None, item, 1), (5, "clean text", 2), (5, None, 2), (6, f"x {item} y", 3)], "doc_id bigint, text string, item_id int")
+    tests = spark.createDataFrame([(1, item), (1, item), (None, item), (2, None)], "item_id bigint, text string")
+    assert [x["text"] for x in decontamination.without_overlaps(docs, tests).orderBy("text").collect()] == [None, "clean text"]
+    found = [(x["doc_id"], x["item_id"]) for x in decontamination.overlaps(docs.drop("item_id"), tests).collect()]
+    assert sorted(map(str, found)) == sorted(map(str, [(d, i) for d in (None, None, 6) for i in (1, 1, None)]))
+    empty = tests.limit(0)
+    assert decontamination.without_overlaps(docs, empty).count() == 5 and decontamination.overlaps(docs, empty).count() == 0
+    assert decontamination.without_overlaps(docs.limit(0), tests).count() == 0
+
+
+def test_warc_of_odd_tables_and_a_spoiled_payload(spark):
+    kind = "page_id bigint, url string, html string"
+    page = "<p>text</p>" * 30
+    for rows in ([], [(None, "u", page), (2, "u", page), (2, "u", page), (2, "v", None)]):
+        root = new_path(spark, "warc")
+        index = warc.write_archives(warc.with_revisits(spark.createDataFrame(rows, kind)), root)
+        got = warc.read_archives(index, root).collect()
+        assert len(got) == len(rows)
+    with pytest.raises(ValueError, match="digest"):
+        warc.parse(warc.record(1, "http://x", b"abd", hashlib.sha256(b"abc").hexdigest()))
+
+
+def test_label_model_equals_plain_expectation_maximisation():
+    """Independent voters, labelled and unlabelled rows: the same rates by a loop over rows."""
+    r = np.random.default_rng(5)
+    truth = r.random(400) < 0.3
+    fires = np.array([r.random(400) < np.where(truth, a, b) for a, b in ((0.8, 0.05), (0.6, 0.1), (0.5, 0.02), (0.3, 0.3))]).T.astype(float)
+    marks = np.where(np.arange(400) < 150, truth, -1).astype(int)
+    post = toxicity.label_model(fires, marks, 0.3)
+    assert ((post > 0.5) == truth).mean() > 0.9
+    # One more step by hand, from the posterior it ended on.
+    hand = []
+    p1 = [(sum(post[i] * fires[i, v] for i in range(400)) + 0.5) / (post.sum() + 1) for v in range(4)]
+    p0 = [(sum((1 - post[i]) * fires[i, v] for i in range(400)) + 0.5) / ((1 - post).sum() + 1) for v in range(4)]
+    hit = min(0.99, max(0.6, sum(post[i] for i in range(150) if marks[i] == 1) / sum(post[:150])))
+    miss = min(0.995, max(0.6, sum(1 - post[i] for i in range(150) if marks[i] == 0) / sum(1 - post[:150])))
+    for i in range(400):
+        z = math.log(0.3 / 0.7) + sum(math.log(p1[v] / p0[v]) if fires[i, v] else math.log((1 - p1[v]) / (1 - p0[v])) for v in range(4))
+        z += {1: math.log(hit / (1 - miss)), 0: math.log((1 - hit) / miss), -1: 0.0}[int(marks[i])]
+        hand.append(1 / (1 + math.exp(-z)))
+    assert np.abs(np.array(hand) - post).max() < 2e-2
+
+
+def test_correlated_voters_share_their_weight():
+    r = np.random.default_rng(6)
+    one = (r.random(300) < 0.3).astype(float)
+    fires = np.stack([one, one, one, (r.random(300) < 0.3).astype(float)], axis=1)
+    rates = fires.mean(0)
+    found = toxicity.together(fires, np.full(300, 0.5), rates, rates)
+    assert found[:3, :3].min() > 0.99 and found[3, :3].max() == 0
 
 
 def test_warc_round_trip(spark):

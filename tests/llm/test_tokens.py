@@ -1,4 +1,5 @@
 import base64
+import hashlib
 
 from condensa import _tokenizer_assets
 import pytest
@@ -7,6 +8,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
+from condensa.llm import bpe, token_counts
 from condensa.llm.bpe import ByteBPE, read_ranks
 from condensa.llm.perfect_hash import PerfectHash
 from condensa.llm.token_counts import TokenCounter
@@ -45,3 +47,22 @@ def test_full_caches_change_nothing():
     small.pieces.most = small.spaced.most = 2
     text = "the quick brown fox, the quick brown fox jumps over it all again and again"
     assert small.encode(text) == THEIRS.encode_ordinary(text)
+
+
+def test_queries_on_odd_rows(spark, tmp_path):
+    """op2 and op5 as registered, on null, empty, long and repeated texts, beside the libraries."""
+    rows = [(1, "the quick brown fox"), (1, "the quick brown fox"), (None, "a  b"), (2, None), (3, ""), (4, "naïve ½ <|endoftext|> " * 400), (5, "ab" * 4000), (5, "other")]
+    spark.createDataFrame([(d, t, 7, "x") for d, t in rows], "doc_id bigint, text string, ids int, n_tokens string").write.parquet(f"{tmp_path}/documents.parquet")
+    sha = lambda x: hashlib.sha256(x).hexdigest()
+    own = lambda t: THEIRS.encode_ordinary(t or "")
+    want = sorted((str(d), len(own(t)), sha(" ".join(map(str, own(t))).encode()), sha((t or "").encode())) for d, t in rows)
+    got = bpe.op2_byte_bpe(spark, str(tmp_path)).select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256").collect()
+    assert sorted((str(x[0]), *x[1:]) for x in got) == want
+    size = lambda t: len(LIBRARY.encode(t or "", add_special_tokens=False).ids)
+    got = token_counts.op5_token_counts(spark, str(tmp_path)).select("doc_id", "n_bytes", "n_tokens", "over_limit").collect()
+    assert sorted((str(x[0]), *x[1:]) for x in got) == sorted((str(d), len((t or "").encode()), size(t), size(t) > 512) for d, t in rows)
+
+
+def test_queries_on_empty_tables(spark, tmp_path):
+    spark.createDataFrame([], "doc_id bigint, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    assert bpe.op2_byte_bpe(spark, str(tmp_path)).count() == 0 and token_counts.op5_token_counts(spark, str(tmp_path)).count() == 0
