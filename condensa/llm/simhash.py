@@ -1,9 +1,10 @@
 """SimHash near-duplicates with a Gray-order hierarchical index.
 
 Fingerprints within ``BITS_APART`` bits agree on at least two of five bit blocks, so the distinct fingerprints are
-dealt by each pair of blocks (an exact key, ten rows a fingerprint). Inside a key, :class:`GrayIndex` sorts them by
-Gray rank, factors the bits that neighbours share into upper nodes, and drops whole groups once the differences
-counted so far exceed the limit. A key that holds very many fingerprints is dealt to several tasks by pairs of chunks.
+dealt by each pair of blocks (an exact key, ten rows a fingerprint; keys of one fingerprint go no further). Inside the keys,
+:class:`GrayIndex` sorts them by Gray rank, factors the bits that neighbours share into upper nodes, and drops whole
+groups once the differences counted so far exceed the limit. A key that holds very many fingerprints is dealt to several
+tasks by pairs of chunks.
 
 Copies collapse to one fingerprint before the search; links inside a key leave as a spanning forest.
 
@@ -122,39 +123,53 @@ def gray_rank(x: np.ndarray) -> np.ndarray:
 
 
 class GrayIndex:
-    """Words sorted by Gray rank under nodes of ``fan`` children. A node has the mask of bits on which all words
-    below agree, without those its parent already has, and their values."""
+    """Words sorted by group and, inside, by Gray rank, under nodes of ``fan`` children. A node has the mask of bits on which all
+    words below agree (``whole``; ``masks`` are without those its parent already has) and their values."""
 
-    def __init__(self, words: np.ndarray, fan: int = 16):
-        self.order = np.argsort(gray_rank(words), kind="stable")
+    def __init__(self, words: np.ndarray, group: np.ndarray | None = None, fan: int = 16):
+        group = np.zeros(len(words), np.int64) if group is None else group
+        self.order = np.lexsort((gray_rank(words), group))
         self.words, self.fan = words[self.order], fan
+        group = group[self.order]
+        cuts = np.concatenate([[0], np.flatnonzero(np.diff(group)) + 1, [len(group)]]).astype(np.int64)
+        self.ends = np.repeat(cuts[1:], np.diff(cuts))
         every = np.uint64(0xFFFFFFFFFFFFFFFF)
-        masks, values = [np.full(len(words), every)], [self.words]
-        while len(masks[-1]) > 1:
-            cuts = np.arange(0, len(masks[-1]), fan)
-            ones = np.bitwise_and.reduceat(masks[-1] & values[-1], cuts)
-            zeros = np.bitwise_and.reduceat(masks[-1] & ~values[-1], cuts)
-            masks.append(ones | zeros)
-            values.append(ones)
-        for k in range(len(masks) - 1):
-            masks[k] = masks[k] & ~masks[k + 1][np.arange(len(masks[k])) // fan]
-        self.masks, self.values = masks, values
-
-    def within(self, queries: np.ndarray, limit: int, block: int = 512) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        """Arrays of (query, word) positions at most ``limit`` bits apart, a block of queries at a time."""
-        for at in range(0, len(queries), block):
-            q = np.arange(at, min(at + block, len(queries)))
-            node, apart = np.zeros(len(q), np.int64), np.zeros(len(q), np.int64)
-            for level in range(len(self.masks) - 1, -1, -1):
-                if level < len(self.masks) - 1:
-                    child = node[:, None] * self.fan + np.arange(self.fan)
-                    real = child < len(self.masks[level])
-                    q, apart, node = (np.broadcast_to(x[:, None], child.shape)[real] for x in (q, apart, node))
-                    node = child[real]
-                apart = apart + np.bitwise_count((queries[q] ^ self.values[level][node]) & self.masks[level][node])
-                near = apart <= limit
-                q, node, apart = q[near], node[near], apart[near]
-            yield q, self.order[node]
+        self.whole, self.values = [np.full(len(words), every)], [self.words]
+        while len(self.whole[-1]) > 1:
+            at = np.arange(0, len(self.whole[-1]), fan)
+            ones = np.bitwise_and.reduceat(self.whole[-1] & self.values[-1], at)
+            zeros = np.bitwise_and.reduceat(self.whole[-1] & ~self.values[-1], at)
+            self.whole.append(ones | zeros)
+            self.values.append(ones)
+        self.masks = list(self.whole)
+        for k in range(len(self.whole) - 1):
+            self.masks[k] = self.whole[k] & ~self.whole[k + 1][np.arange(len(self.whole[k])) // fan]
+
+    def pairs(self, limit: int, block: int = 4096) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Arrays of positions (a, b), a before b in the index, of one group and at most ``limit`` bits apart, each pair once. Every word asks
+        the words behind it in its group, from the level on which these have at most ``fan`` nodes, the lowest upper one at least."""
+        n, top = len(self.words), len(self.whole) - 1
+        left = self.ends - np.arange(n) - 1
+        start = np.minimum(top, np.maximum(1, np.floor(np.log(np.maximum(left, 1)) / np.log(self.fan)).astype(np.int64)))
+        asks = np.flatnonzero(left > 0)
+        for level in np.unique(start[asks]).tolist():
+            mine, span = asks[start[asks] == level], self.fan**level
+            for at in range(0, len(mine), block):
+                q = mine[at : at + block]
+                first, last = (q + 1) // span, (self.ends[q] - 1) // span
+                many = last - first + 1
+                node = np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + np.repeat(first, many)
+                q = np.repeat(q, many)
+                apart = np.bitwise_count((self.words[q] ^ self.values[level][node]) & self.whole[level][node]).astype(np.int64)
+                for down in range(level, -1, -1):
+                    near = apart <= limit
+                    q, node, apart = q[near], node[near], apart[near]
+                    if down:
+                        child, width = node[:, None] * self.fan + np.arange(self.fan), self.fan ** (down - 1)
+                        real = (child * width < self.ends[q][:, None]) & ((child + 1) * width > q[:, None] + 1)
+                        q, apart, node = np.broadcast_to(q[:, None], child.shape)[real], np.broadcast_to(apart[:, None], child.shape)[real], child[real]
+                        apart = apart + np.bitwise_count((self.words[q] ^ self.values[down - 1][node]) & self.masks[down - 1][node])
+                yield self.order[q], self.order[node]
 
 
 def forest(n: int, a: np.ndarray, b: np.ndarray, root: np.ndarray | None = None) -> np.ndarray:
@@ -170,39 +185,21 @@ def forest(n: int, a: np.ndarray, b: np.ndarray, root: np.ndarray | None = None)
             root = jumped
 
 
-def _near_in_groups(group: np.ndarray, words: np.ndarray, limit: int) -> tuple[list, np.ndarray, np.ndarray]:
-    """Of sorted groups: pairs (a, b) of positions near each other in sort order, then starts and ends of the groups too
-    large for these to be all pairs."""
-    cuts = np.concatenate([[0], np.flatnonzero(np.diff(group)) + 1, [len(group)]])
-    sizes, pairs = np.diff(cuts), []
-    for shift in range(1, min(32, sizes.max(initial=1))):
-        i = np.flatnonzero((group[:-shift] == group[shift:]) & (np.bitwise_count(words[:-shift] ^ words[shift:]) <= limit))
-        pairs.append((i, i + shift))
-    big = np.flatnonzero(sizes > 32)
-    return pairs, cuts[big], cuts[big + 1]
-
-
 def linked_in_groups(group: np.ndarray, words: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
-    """Links, as positions, among words of the same group, that span the components; ``group`` is sorted."""
-    pairs, los, his = _near_in_groups(group, words, limit)
-    none = np.empty(0, np.int64)
-    root = forest(len(words), np.concatenate([none, *(a for a, _ in pairs)]), np.concatenate([none, *(b for _, b in pairs)]))
-    for lo, hi in zip(los, his):
-        own, known = words[lo:hi], root[lo:hi] - lo
-        for q, j in GrayIndex(own).within(own, limit):
-            known = forest(hi - lo, q, j, known)
-        root[lo:hi] = known + lo
+    """Links, as positions, among words of the same group, that span the components."""
+    root = np.arange(len(words))
+    for a, b in GrayIndex(words, group).pairs(limit):
+        root = forest(len(words), a, b, root)
     moved = np.flatnonzero(root != np.arange(len(words)))
     return moved, root[moved]
 
 
-def likely_in_groups(group: np.ndarray, words: np.ndarray, sketches: np.ndarray, known: np.ndarray, node: np.ndarray, limit: int, turn: int | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Pairs (a, b) of a group whose words are near and whose sketches agree, with their rank, between different classes
-    (``known``). With a ``turn``, the partner of highest rank of each position only, as (partner, position): ranks are the
-    agreement at turn 0, and another random order of the pairs at each later turn."""
+def likely_in_groups(group: np.ndarray, words: np.ndarray, sketches: np.ndarray, known: np.ndarray, node: np.ndarray, limit: int, turn: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of the pairs of a group whose words are near, whose sketches agree and whose classes (``known``) differ, the partner of highest
+    rank of each position, as (partner, position, rank): ranks are the agreement at turn 0, and another random order of the pairs
+    at each later turn."""
     found = [(np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0))]
-
-    def add(a, b):
+    for a, b in GrayIndex(words, group).pairs(limit):
         new = known[a] != known[b]
         a, b = a[new], b[new]
         x, y = sketches[a], sketches[b]
@@ -213,20 +210,61 @@ def likely_in_groups(group: np.ndarray, words: np.ndarray, sketches: np.ndarray,
         if turn:
             mixed = (node[a] ^ node[b]).view(np.uint64) * np.uint64(2 * turn + 1) * np.uint64(0x9E3779B97F4A7C15)
             agree = ((mixed ^ (mixed >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9) >> np.uint64(11)).astype(float)
-        if turn is not None:
-            a, b, agree = np.concatenate([a, b]), np.concatenate([b, a]), np.concatenate([agree, agree])
-            order = np.lexsort((a, -agree, b))
-            order = order[np.unique(b[order], return_index=True)[1]]
-            a, b, agree = a[order], b[order], agree[order]
-        found.append((a, b, agree))
-
-    pairs, los, his = _near_in_groups(group, words, limit)
-    for a, b in pairs:
-        add(a, b)
-    for lo, hi in zip(los, his):
-        for q, j in GrayIndex(words[lo:hi]).within(words[lo:hi], limit):
-            add(j[j < q] + lo, q[j < q] + lo)
-    return tuple(map(np.concatenate, zip(*found)))
+        found.append(_best(np.concatenate([a, b]), np.concatenate([b, a]), np.concatenate([agree, agree])))
+    return _best(*map(np.concatenate, zip(*found)))
+
+
+def _best(a: np.ndarray, b: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    order = np.lexsort((a, -rank, b))
+    order = order[np.unique(b[order], return_index=True)[1]]
+    return a[order], b[order], rank[order]
+
+
+#: Shingles of a text up to which its set goes into a group whole; of larger ones half, a quarter, ... go, by the hashes' lowest bits.
+WHOLE_SET = 2048
+
+
+def shared_counts(sets: list[np.ndarray], columns: int = 4096) -> np.ndarray:
+    """How many hashes each two sets share. Hashes of one set alone are left out, the others are columns of a matrix
+    whose product with itself has the counts; a block of columns at a time."""
+    at = np.repeat(np.arange(len(sets)), [len(x) for x in sets])
+    _, column, n = np.unique(np.concatenate([np.empty(0, np.uint64), *sets]), return_inverse=True, return_counts=True)
+    common = n > 1
+    place = np.cumsum(common) - 1
+    at, column = at[common[column]], place[column[common[column]]]
+    order = np.argsort(column, kind="stable")
+    at, column = at[order], column[order]
+    out = np.zeros((len(sets), len(sets)), np.float32)
+    for lo in range(0, int(common.sum()), columns):
+        i, j = np.searchsorted(column, [lo, lo + columns])
+        m = np.zeros((len(sets), min(columns, int(common.sum()) - lo)), np.float32)
+        m[at[i:j], column[i:j] - lo] = 1
+        out += m @ m.T
+    return out
+
+
+def links_of_group(known: np.ndarray, sizes: np.ndarray, sets: list[np.ndarray], similarity: float) -> tuple[list[tuple[int, int]], list[tuple[int, int]]]:
+    """Of texts of one group: the classes that links between them join, as a spanning forest (class, class), and the pairs of
+    texts, by position, whose samples are similar enough to look at whole. Texts of at most WHOLE_SET shingles have their sets
+    here, so their links are exact and whatever number of pairs is compared, no more than a forest leaves the task."""
+    level = np.maximum(0, np.ceil(np.log2(np.maximum(sizes, 1) / WHOLE_SET))).astype(np.int64)
+    names, root = np.unique(known, return_inverse=True)
+    first, unsure = np.arange(len(names)), []
+    for lv in np.unique(level).tolist():
+        here = np.flatnonzero((level == lv) | (level == lv - 1))  # sizes further apart are no links
+        own = [sets[k][(sets[k] & np.uint64((1 << lv) - 1)) == 0] for k in here]
+        n = np.array([len(x) for x in own], np.float32)
+        shared = shared_counts(own)
+        union = np.maximum(n[:, None] + n[None, :] - shared, 1)
+        least = similarity if lv == 0 else similarity - DEVIATIONS * np.sqrt(similarity * (1 - similarity) / union)
+        near = np.triu(((shared >= least * union) | ((n[:, None] + n[None, :]) == 0)) & (known[here][:, None] != known[here][None, :]) & (np.maximum(level[here][:, None], level[here][None, :]) == lv), 1)
+        a, b = (here[x] for x in np.nonzero(near))
+        if lv == 0:
+            first = forest(len(names), root[a], root[b], first)
+        else:
+            unsure += zip(a.tolist(), b.tolist())
+    moved = np.flatnonzero(first != np.arange(len(names)))
+    return list(zip(names[moved].tolist(), names[first[moved]].tolist())), unsure
 
 
 def _keys(fp, blocks):
@@ -239,9 +277,10 @@ def _keys(fp, blocks):
     return F.array(*[F.struct(F.lit(k).alias("pair"), fp.bitwiseAND(F.lit(signed(masks[i] | masks[j]))).alias("bits")) for k, (i, j) in enumerate(combinations(range(len(blocks)), 2))])
 
 
-def _dealt(nodes: DataFrame, limit: int, of, out: str) -> DataFrame:
+def _dealt(nodes: DataFrame, limit: int, of, out: str, attach: DataFrame | None = None) -> DataFrame:
     """``of`` the columns (deal, fp, node, ...) of whole groups of nodes that share a key, sorted by deal and node. Nodes with
-    ``bands`` are dealt by those too, with the fingerprint 0, so that all that share a band are near each other."""
+    ``bands`` are dealt by those too, with the fingerprint 0, so that all that share a band are near each other. Keys of one node, and with
+    ``known`` of one class, go no further. ``attach``: more columns by node, joined to what is left."""
     more = [c for c in nodes.columns if c not in ("fp", "node", "bands")]
     names = [c.split()[0] for c in out.split(", ")]
 
@@ -261,13 +300,18 @@ def _dealt(nodes: DataFrame, limit: int, of, out: str) -> DataFrame:
     if "bands" in nodes.columns:
         keys = F.concat(keys, F.transform("bands", lambda k: F.struct(F.lit(0).cast("long").alias("fp"), k.alias("deal"))))
     dealt = nodes.select("node", *more, F.explode(keys).alias("k")).select("k.fp", "node", *more, "k.deal")
+    apart = "known" if "known" in more else "node"
     # A key above CHUNK rows is dealt by pairs of chunks: each of its rows goes to every pair that has its chunk.
-    hot = written(dealt.groupBy("deal").count().where(F.col("count") > CHUNK).select("deal", F.ceil(F.col("count") / CHUNK).alias("chunks")), "hot-keys")
-    marked = dealt.join(hot, "deal", "left")
+    groups = dealt.groupBy("deal").agg(F.min(apart).alias("lo"), F.max(apart).alias("hi"), F.count("*").alias("n")).where("lo <> hi")
+    wanted = written(groups.select(F.col("deal").alias("key"), F.when(F.col("n") > CHUNK, F.ceil(F.col("n") / CHUNK)).alias("chunks")), "keys")
+    marked = dealt.join(wanted, dealt["deal"] == wanted["key"])
     own = F.pmod(F.xxhash64("node"), F.col("chunks"))
     spread = F.when(F.col("chunks").isNull(), F.array(F.col("deal"))).otherwise(
         F.transform(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1), lambda other: F.xxhash64("deal", F.least(own, other), F.greatest(own, other))))
-    return marked.select(F.explode(spread).alias("deal"), "fp", "node", *more).repartition("deal").sortWithinPartitions("deal", "node").mapInArrow(run, out)
+    rows = marked.select(F.explode(spread).alias("deal"), "fp", "node", *more)
+    if attach is not None:
+        rows = written(rows, "open-rows").join(attach, "node").select("deal", "fp", "node", *more, *[c for c in attach.columns if c != "node"])
+    return rows.repartition("deal").sortWithinPartitions("deal", "node").mapInArrow(run, out)
 
 
 def near_links(nodes: DataFrame, limit: int = BITS_APART) -> DataFrame:
@@ -281,9 +325,9 @@ def near_links(nodes: DataFrame, limit: int = BITS_APART) -> DataFrame:
     return _dealt(nodes, limit, of, "a bigint, b bigint").distinct()
 
 
-def likely_pairs(nodes: DataFrame, limit: int, turn: int | None) -> DataFrame:
+def likely_pairs(nodes: DataFrame, limit: int, turn: int) -> DataFrame:
     """Pairs (a < b) of nodes (node, fp, known, the sketch and its bands, written) at most ``limit`` bits apart or in one band,
-    whose sketches agree and whose known classes differ: all of them, or with a ``turn`` the one of highest rank of each node (see likely_in_groups)."""
+    whose sketches agree and whose known classes differ: the one of highest rank of each node (see likely_in_groups)."""
 
     def of(deal, fp, node, known, *parts):
         sketches = np.stack(parts, axis=1).astype("<i8").view(np.uint8)
@@ -291,11 +335,29 @@ def likely_pairs(nodes: DataFrame, limit: int, turn: int | None) -> DataFrame:
         return node[a], node[b], agree
 
     found = _dealt(nodes.select("fp", "node", "known", *SKETCH, "bands"), limit, of, "a bigint, b bigint, agree double")
-    if turn is not None:
-        found = found.groupBy("b").agg(F.max_by("a", F.struct("agree", "a")).alias("a"))
+    found = found.groupBy("b").agg(F.max_by("a", F.struct("agree", "a")).alias("a"))
     return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
+def links_by_sets(nodes: DataFrame, sets: DataFrame, limit: int, similarity: float) -> tuple[DataFrame, DataFrame]:
+    """All links between the classes of nodes (node, fp, known, bands) that share a key or a band, as (a, b) that span them, from the nodes' sets
+    (node, n, grams); and the pairs of texts too large for it that are still to be looked at."""
+
+    def of(deal, fp, node, known, n, grams):
+        cuts = np.concatenate([[0], np.flatnonzero(np.diff(deal)) + 1, [len(deal)]]).tolist()
+        a, b, sure = [], [], []
+        for i, j in zip(cuts, cuts[1:]):
+            links, unsure = links_of_group(known[i:j], n[i:j], [np.frombuffer(x, np.uint64) for x in grams[i:j]], similarity)
+            for x, y in links:
+                a.append(x), b.append(y), sure.append(True)
+            for x, y in unsure:
+                a.append(node[i + x]), b.append(node[i + y]), sure.append(False)
+        return np.array(a, np.int64), np.array(b, np.int64), np.array(sure, bool)
+
+    found = written(_dealt(nodes.select("fp", "node", "known", "bands"), limit, of, "a bigint, b bigint, sure boolean", sets).distinct(), "class-links")
+    return found.where("sure").select("a", "b"), found.where("not sure").select("a", "b")
+
+
 def near_duplicate_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text") -> DataFrame:
     """``key``, ``fp`` and ``component_id`` (smallest key that can be reached over links)."""
     prints = written(fingerprints(docs, key=key, text=text), "fingerprints")
@@ -338,9 +400,11 @@ def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text"
     shingles confirm.
 
     Candidates are texts whose vocabulary fingerprints are at most ``limit`` bits apart, or that share a band of their shingle
-    sketches, and whose sketches agree; a link needs a Jaccard similarity of ``similarity`` of their sets of ``shingle``-word shingles. Equal texts
+    sketches; a link needs a Jaccard similarity of ``similarity`` of their sets of ``shingle``-word shingles. Equal texts
     are one node. Rounds verify one candidate of each node outside its class so far, which joins up large families by
-    few pairs; once they find few links, the last round verifies every candidate pair that still lies between two classes.
+    few pairs; only nodes that have such a candidate go on. Once rounds find few links, the shingle sets of what is left are brought
+    together by key, all are compared there, and links that join classes come back, not pairs. The comparisons inside a key
+    still grow with the square of the texts that stay open in it, in blocks of at most two chunks a task.
     """
     rows = docs.select(F.col(key).alias("id"), text_node(text).alias("node"), F.col(text).cast("string").alias("text"))
     prints = written(_prints_and_sketches(rows, shingle), "fingerprints")
@@ -361,23 +425,42 @@ def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text"
                 keep.append(both >= similarity * (len(x) + len(y) - both))
             yield b.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
+    def verified(pairs: DataFrame) -> DataFrame:
+        one = written(pairs.join(sets.select(F.col("node").alias("a"), F.col("grams").alias("x")), "a"), "half-pairs")
+        return written(one.join(sets.select(F.col("node").alias("b"), F.col("grams").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(alike, "a bigint, b bigint"), "links")
+
+    def sampled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out = []
+            for x in b.column(1).to_pylist():
+                x = np.frombuffer(x, np.uint64)
+                # One level more than the text's own is asked for by texts a little larger.
+                level = max(0, int(np.ceil(np.log2(max(len(x), 1) / WHOLE_SET))))
+                out.append((len(x), x[(x & np.uint64((1 << level) - 1)) == 0].tobytes()))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([n for n, _ in out], pa.int64()), pa.array([x for _, x in out], pa.binary())], ["node", "n", "grams"])
+
     known, edges, sets, turn = nodes.withColumn("known", F.col("node")), None, None, 0
     while True:
         pairs = written(likely_pairs(known, limit, turn), "candidates")
+        open_now = written(pairs.select(F.explode(F.array("a", "b")).alias("open")).distinct(), "open-nodes")
         if sets is None:  # every node that has a candidate at all is in the first round
-            wanted = written(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(nodes.select("node", "first"), "node").withColumnRenamed("node", "w"), "candidate-nodes")
+            wanted = written(open_now.join(nodes.select("node", "first"), F.col("node") == F.col("open")).select(F.col("node").alias("w"), "first"), "candidate-nodes")
             texts = rows.join(wanted, (F.col("node") == F.col("w")) & F.col("id").eqNullSafe(F.col("first")), "left_semi")
             sets = written(texts.select("node", "text").mapInArrow(grams, "node bigint, grams binary").dropDuplicates(["node"]), "shingle-sets")
-        elif pairs.isEmpty():
-            break
-        one = written(pairs.join(sets.select(F.col("node").alias("a"), F.col("grams").alias("x")), "a"), "half-pairs")
-        found = written(one.join(sets.select(F.col("node").alias("b"), F.col("grams").alias("y")), "b").select("a", "b", "x", "y").mapInArrow(alike, "a bigint, b bigint"), "links")
+        found = verified(pairs)
         edges = found if edges is None else edges.unionByName(found)
         roots = connected_components(edges)
-        if turn is None:
+        # Nodes without a candidate outside their class have none later on.
+        left = known.drop("known").join(open_now, F.col("node") == F.col("open"), "left_semi")
+        known = written(left.join(roots, "node", "left").withColumn("known", F.coalesce("root", "node")).drop("root"), "known")
+        n_pairs = pairs.count()
+        if found.count() * FEW < n_pairs or not n_pairs:
             break
-        known = written(nodes.join(roots, "node", "left").withColumn("known", F.coalesce("root", "node")).drop("root"), "known")
-        turn = turn + 1 if found.count() * FEW >= pairs.count() > 0 else None
+        turn += 1
+    if n_pairs:
+        samples = written(sets.join(known.select("node"), "node", "left_semi").mapInArrow(sampled, "node bigint, n bigint, grams binary"), "sets")
+        sure, unsure = links_by_sets(known, samples, limit, similarity)
+        roots = connected_components(edges.unionByName(sure).unionByName(verified(unsure)))
     return prints.join(_named(nodes.select("node", "first"), roots, "node"), "node").select(F.col("id").alias(key), "component_id", "node", "root")
 
 

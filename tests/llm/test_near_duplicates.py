@@ -1,8 +1,10 @@
 import itertools
 import random
+import re
 
 import numpy as np
 import pytest
+import xxhash
 
 from condensa.llm import simhash
 from condensa.llm.components import connected_components
@@ -22,8 +24,12 @@ def test_gray_index_equals_brute_force():
     base = r.integers(0, 1 << 64, 40, np.uint64)
     words = np.unique(np.concatenate([base, *(base ^ (np.uint64(1) << r.integers(0, 64, 40, np.uint64)) for _ in range(6)), r.integers(0, 1 << 64, 100, np.uint64)]))
     for limit in (0, 1, 3, 8):
-        got = {(int(a), int(b)) for q, j in simhash.GrayIndex(words, 4).within(words, limit) for a, b in zip(q, j)}
-        assert got == {(a, b) for a in range(len(words)) for b in range(len(words)) if int(words[a] ^ words[b]).bit_count() <= limit}
+        for group in (np.zeros(len(words), np.int64), r.integers(0, 5, len(words)), r.integers(0, 200, len(words))):
+            for fan in (4, 16):
+                found = [(int(a), int(b)) for q, j in simhash.GrayIndex(words, group, fan).pairs(limit, 50) for a, b in zip(q, j)]
+                assert len(found) == len(set(found))
+                want = {(a, b) for a, b in itertools.combinations(range(len(words)), 2) if group[a] == group[b] and int(words[a] ^ words[b]).bit_count() <= limit}
+                assert {(min(x), max(x)) for x in found} == want
 
 
 def test_gray_rank_orders_neighbours_one_bit_apart():
@@ -59,11 +65,19 @@ def simhash_rows():
     return list(enumerate(rows, 10))
 
 
+def plain_fingerprint(text):
+    """Of the words' rule alone, bit by bit."""
+    words = re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), text or ""))
+    shingles = [" ".join(words[k : k + 3]) for k in range(len(words) - 2)] or ([" ".join(words)] if words else [])
+    hashes = [xxhash.xxh64(x.encode(), seed=42).intdigest() for x in shingles]
+    return sum(1 << b for b in range(64) if sum(h >> b & 1 for h in hashes) * 2 > len(hashes))
+
+
 @pytest.mark.parametrize("chunk", [1024, 2])
 def test_simhash_classes_equal_brute_force(spark, monkeypatch, chunk):
     monkeypatch.setattr(simhash, "CHUNK", chunk)  # the way of very full keys
     rows = [*simhash_rows(), (5, None), (300, None)]
-    fp = {d: simhash.fingerprint(t) for d, t in rows}
+    fp = {d: plain_fingerprint(t) for d, t in rows}
     assert fp[5] == 0
     root = {d: d for d in fp}
 
@@ -109,6 +123,70 @@ def test_verified_classes_recall_between_different_texts(spark):
     assert len(near) > 50 and sum(got[a] == got[b] for a, b in near) >= 0.9 * len(near)
 
 
+def test_links_of_a_group_equal_brute_force():
+    r = random.Random(31)
+    pool = [r.getrandbits(64) for _ in range(6000)]
+    for n, cut in ((60, 2048), (40, 32)):
+        sets = []
+        for _ in range(n):
+            base = sets[r.randrange(len(sets))] if sets and r.random() < 0.7 else set(r.sample(pool, r.randint(20, 120)))
+            sets.append(set(r.sample(sorted(base), max(1, len(base) - r.randint(0, 20)))) | set(r.sample(pool, r.randint(0, 6))))
+        known = np.array([r.randrange(n) for _ in range(n)])
+        old, simhash.WHOLE_SET = simhash.WHOLE_SET, cut
+        try:
+            links, unsure = simhash.links_of_group(known, np.array(list(map(len, sets))), [np.sort(np.array(list(x), np.uint64)) for x in sets], 0.8)
+        finally:
+            simhash.WHOLE_SET = old
+        near = {(a, b) for a, b in itertools.combinations(range(n), 2) if known[a] != known[b] and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+        top = {int(k): int(k) for k in known}
+
+        def at(x):
+            while top[x] != x:
+                x = top[x]
+            return x
+
+        for a, b in links:
+            top[at(a)] = at(b)
+        joined = {(a, b) for a, b in near if at(int(known[a])) == at(int(known[b]))}
+        assert near and joined | set(unsure) >= near  # each link is made here or looked at again
+        if cut == 2048:
+            assert not unsure and joined == near
+            sizes = [len({at(int(k)) for k in known})]
+            for a, b in near:
+                top[at(int(known[a]))] = at(int(known[b]))
+            assert sizes == [len({at(int(k)) for k in known})]  # and none that is not one
+
+
+def test_a_large_family_is_resolved_without_a_row_for_each_pair(spark, monkeypatch):
+    """700 copies of one text with a tenth of the words changed, so that most pairs are a little less alike than 0.8."""
+    r = random.Random(77)
+    words = vocabulary(r)
+    base = prose(r, words, 150).split()
+    rows = []
+    for k in range(700):
+        w = list(base)
+        for at in r.sample(range(150), r.choice((0, 1, 2, 3, 4, 5, 6))):
+            w[at] = r.choice(words)
+        rows.append((k, " ".join(w)))
+    made = []
+    plain = simhash.written
+    monkeypatch.setattr(simhash, "written", lambda df, label: made.append((label, plain(df, label))) or made[-1][1])
+    got = {x["doc_id"]: x["component_id"] for x in simhash.verified_classes(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    sets = [set(simhash.shingle_set(t, 5).tolist()) for _, t in rows]
+    near = [(a, b) for a, b in itertools.combinations(range(700), 2) if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])]
+    assert len(near) > 5000 and sum(got[a] == got[b] for a, b in near) >= 0.99 * len(near)
+    assert max(df.count() for label, df in made if label in ("candidates", "half-pairs", "links", "class-links")) <= 1400
+
+
+def test_empty_tables_and_odd_ids(spark):
+    kind = "doc_id bigint, text string, node string, fp int"
+    assert simhash.near_duplicate_classes(spark.createDataFrame([], kind)).count() == 0
+    assert simhash.verified_classes(spark.createDataFrame([], kind)).count() == 0
+    rows = [(None, "a b c d e f", "x", 1), (3, "a b c d e f", "x", 1), (3, "g h i j k l", "x", 1), (3, "g h i j k l", "x", 1), (None, None, None, None)]
+    got = simhash.near_duplicate_classes(spark.createDataFrame(rows, kind)).collect()
+    assert len(got) == 5 and {x["component_id"] for x in got if x["doc_id"] == 3} == {3}
+
+
 def test_passages(spark):
     r = random.Random(4)
     words = vocabulary(r)
