@@ -214,7 +214,7 @@ query("greedy_kept", oracle.greedy_sql() + " SELECT unnest(list_concat(undecided
 query("greedy_small", oracle.greedy_sql(FIXED12) + " SELECT unnest(list_concat(undecided, kept)) AS stmt_id FROM (SELECT * FROM walk ORDER BY step DESC LIMIT 1)")(lambda s, d: search_greedy.compress_greedy(w := _w(s, d, FIXED12), _p(w), constraint.delta_index(w)))
 query("greedy_inline_weights", oracle.inline_greedy_sql())(lambda s, d: search_greedy.compress_greedy(w := _w(s, d, FIXED12), _p(w), constraint.delta_index(w), inline_weights=True))
 query("greedy_deduplicated")(lambda s, d: search_greedy.compress_greedy(w := _w(s, d), _p(w), constraint.delta_index(w), dedupe_exact=True))
-query("greedy_events")(lambda s, d: compress(events_workload(s, d, limit=400), index_task(), "greedy").weights)
+query("greedy_events")(lambda s, d: compress(events_workload(s, d), index_task(), "greedy").weights)
 query("medoid_one_round", oracle.medoid_round_sql(16))(lambda s, d: search_medoid.medoid_one_round(w := _w(s, d), _p(w), 16))
 query("medoid_rounds_fixed")(lambda s, d: search_medoid.medoid_clusters(w := _w(s, d), _p(w), 16))
 query("medoid_bisect")(lambda s, d: search_medoid.compress_medoid(w := _w(s, d), _p(w), constraint.delta_index(w)))
