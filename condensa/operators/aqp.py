@@ -37,12 +37,13 @@ def sample_weighted(base: DataFrame, conditions, weights: dict[int, float], rows
 
 def allocation(base: DataFrame, conditions, weights: dict[int, float], rows: float) -> DataFrame:
     """``ids``, ``n``, ``take``: rows of each cell (same selecting statements), and how many the sample takes: shares by
-    weight times size, at least one."""
+    weight times size; at least one where the sample has room for two a cell (else a part of one: its rows' chance)."""
     c = cells(base, conditions)
     w = F.create_map(*[x for i, v in weights.items() for x in (F.lit(i).cast("long"), F.lit(float(v)))])
     c = c.withColumn("v", F.col("n") * (F.lit(0.1) + F.aggregate("ids", F.lit(0.0), lambda acc, i: acc + F.coalesce(F.try_element_at(w, i), F.lit(0.0)))))
     total = F.sum("v").over(Window.partitionBy())
-    return c.withColumn("take", F.least(F.col("n"), F.greatest(F.lit(1), F.ceil(rows * F.col("v") / total)))).select("ids", "n", "take")
+    share, room = rows * F.col("v") / total, F.count("*").over(Window.partitionBy()) * 2 <= rows
+    return c.withColumn("take", F.least(F.col("n").cast("double"), F.when(room, F.greatest(F.lit(1.0), F.ceil(share).cast("double"))).otherwise(share))).select("ids", "n", "take")
 
 
 def sample_stratified(base: DataFrame, conditions, weights: dict[int, float], rows: float, key: list[str], seed: int = 1) -> DataFrame:

@@ -135,7 +135,7 @@ def _mixed(w: DataFrame) -> DataFrame:
 
 query("asymmetric_pairs", oracle.prelude() + " SELECT a.src, a.dst, a.d, b.d AS d_back FROM pair a JOIN pair b ON a.src = b.dst AND a.dst = b.src WHERE a.src < a.dst AND a.d <> b.d")(lambda s, d: pair_ops.asymmetric(_p(_w(s, d))))
 query("triangle_violations", oracle.prelude() + " SELECT x.src AS a, x.dst AS b, y.dst AS c FROM pair x JOIN pair y ON x.dst = y.src JOIN pair z ON z.src = x.src AND z.dst = y.dst WHERE z.d > x.d + y.d + 1e-5")(lambda s, d: pair_ops.triangle_violations(_p(_w(s, d))))
-query("interchange_violations", "SELECT CAST(0 AS BIGINT) AS n")(lambda s, d: pair_ops.interchange_violations(_p(_w(s, d))).agg(F.count("*").alias("n")))
+query("interchange_violations", oracle.prelude() + ", same AS (SELECT x.src AS a, x.dst AS b FROM pair x JOIN pair y ON x.src = y.dst AND x.dst = y.src WHERE x.d = 0 AND y.d = 0 AND x.src < x.dst) SELECT count(*) AS n FROM same s JOIN pair p ON p.dst = s.a JOIN pair q ON q.src = p.src AND q.dst = s.b WHERE abs(p.d - q.d) > 1e-6")(lambda s, d: pair_ops.interchange_violations(_p(_w(s, d))).agg(F.count("*").alias("n")))
 
 
 @query("dist_column_gap")
@@ -293,7 +293,7 @@ query("aqp_exact_answers", f"SELECT stmt_id, grp, round(cnt, 2) AS cnt, round(to
 query("aqp_uniform_answers", f"SELECT stmt_id, grp, round(cnt, 2) AS cnt, round(total, 2) AS total FROM ({_answers_sql(_sample, '5.0')})")(lambda s, d: _round(_uniform(s, d)))
 query("aqp_group_error", _errors + " SELECT stmt_id, grp, round(err_cnt, 6) AS err_cnt, round(err_total, 6) AS err_total FROM b")(lambda s, d: measures.group_errors(aqp.exact_answer(_base(s, d), _specs), _uniform(s, d)).select("stmt_id", "grp", F.round("err_cnt", 6).alias("err_cnt"), F.round("err_total", 6).alias("err_total")))
 query("aqp_rel_error", _errors + " SELECT stmt_id, count(*) AS n_groups, round(avg((err_cnt + err_total) / 2), 6) AS err FROM b GROUP BY stmt_id")(lambda s, d: measures.statement_errors(aqp.exact_answer(_base(s, d), _specs), _uniform(s, d)))
-query("aqp_avg_error")(lambda s, d: measures.workload_error(measures.statement_errors(aqp.exact_answer(_base(s, d), _specs), _uniform(s, d))))
+query("aqp_avg_error", _errors + " SELECT round(avg(err), 6) AS err FROM (SELECT stmt_id, round(avg((err_cnt + err_total) / 2), 6) AS err FROM b GROUP BY stmt_id)")(lambda s, d: measures.workload_error(measures.statement_errors(aqp.exact_answer(_base(s, d), _specs), _uniform(s, d))))
 query("aqp_hit_weights", "SELECT CAST(round(w, 6) AS DOUBLE) AS w, count(*) AS n FROM (SELECT " + " + ".join(f"CASE WHEN {c} THEN 1.0 ELSE 0.0 END" for _, c in _conditions) + " AS w FROM lineitem) GROUP BY 1")(lambda s, d: _line(s, d).select(F.round(aqp.hit_weights(_conditions, _weights), 6).alias("w")).groupBy("w").agg(F.count("*").alias("n")))
 query("aqp_sample_cells")(lambda s, d: aqp.allocation(_line(s, d), _conditions, _weights, 1000).select(F.concat_ws(",", F.col("ids").cast("array<string>")).alias("ids"), "n", "take"))
 query("aqp_weighted_error")(lambda s, d: measures.workload_error(measures.statement_errors(aqp.exact_answer(_base(s, d), _specs), aqp.approx_answer(aqp.sample_weighted(_base(s, d), _conditions, _weights, 6000, _keys), _specs))))
@@ -303,8 +303,8 @@ query("aqp_stratified_error")(lambda s, d: measures.workload_error(measures.stat
 
 query("pct_pruned", f"SELECT CAST({len(FIXED)} AS BIGINT) AS n, CAST({len(oracle.fixed_kept())} AS BIGINT) AS k, round(100.0 * {len(FIXED) - len(oracle.fixed_kept())} / {len(FIXED)}, 6)::DOUBLE AS pct")(lambda s, d: measures.pct_pruned(_w(s, d), _keep(s)))
 query("distance_calls", oracle.prelude() + " SELECT 'greedy' AS search, CAST(sum(m * (m - 1)) AS DOUBLE) AS calls FROM (SELECT count(*) AS m FROM feat GROUP BY sig) UNION ALL SELECT 'medoid', CAST(3 * ((30 - 15) * 15 + 15 * (30 / 15.0) * (30 / 15.0)) AS DOUBLE) UNION ALL SELECT 'sample', CAST((30 - 16) * 16 AS DOUBLE)")(lambda s, d: measures.distance_calls(_w(s, d), k=15, rounds=3, kept=16))
-query("estimate_vs_exact")(lambda s, d: measures.estimate_vs_exact(QUERIES["aqp_diff_analytic"](s, d), QUERIES["aqp_diff_cells"](s, d)))
-query("constraint_used")(lambda s, d: constraint.loss_row(w := _w(s, d), p := _p(w), search_greedy.compress_greedy(w, p, delta := constraint.delta_index(w))).select((F.col("loss") / delta).alias("used")))
+query("estimate_vs_exact", f"SELECT count(*) AS n, CAST(sum(CASE WHEN e.d > x.d + 1e-6 THEN 1 ELSE 0 END) AS BIGINT) AS over, CAST(sum(CASE WHEN e.d < x.d - 1e-6 THEN 1 ELSE 0 END) AS BIGINT) AS under, round(avg(abs(e.d - x.d)), 6) AS mean_gap FROM ({SQL['aqp_diff_analytic']}) e JOIN ({oracle.diff_sql()}) x ON x.src = e.src AND x.dst = e.dst")(lambda s, d: measures.estimate_vs_exact(QUERIES["aqp_diff_analytic"](s, d), QUERIES["aqp_diff_cells"](s, d)))
+query("constraint_used", oracle.greedy_sql() + " SELECT round(total / (SELECT delta FROM delta), 6) AS used FROM (SELECT * FROM walk ORDER BY step DESC LIMIT 1)")(lambda s, d: constraint.loss_row(w := _w(s, d), p := _p(w), search_greedy.compress_greedy(w, p, delta := constraint.delta_index(w))).select(F.round(F.col("loss") / delta, 6).alias("used")))
 
 # --- workloads run as queries ---
 
