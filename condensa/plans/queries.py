@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import advisor, aqp, constraint, distance_aqp, measures, search_greedy, search_medoid, search_sample, weights
+from ..operators import advisor, aqp, constraint, distance_aqp, measures, search_greedy, search_medoid, search_sample, time_joins, weights
 from ..operators import pairs as pair_ops
 from ..operators.distance_index import prefix_share
 from ..operators.search_exact import compress_exact
@@ -51,6 +51,27 @@ def _keep(spark) -> DataFrame:
     return constraint.kept_frame(spark, oracle.fixed_kept())
 
 
+# --- joins by time ---
+
+
+def _moments(spark, sf_dir, kind: str | None = None) -> DataFrame:
+    e = load_table(spark, sf_dir, "events")
+    return (e if kind is None else e.where(F.col("event_type") == kind)).select(F.col("user_id").alias("key"), F.col("event_id").alias("id"), time_joins.micros("ts").alias("at"))
+
+
+def _spans(spark, sf_dir, kind: str, hours: int) -> DataFrame:
+    return _moments(spark, sf_dir, kind).select("key", "id", F.col("at").alias("lo"), (F.col("at") + hours * time_joins.HOUR).alias("hi"))
+
+
+_SPANS = "SELECT x.event_id AS {a}, y.event_id AS {b} FROM events x JOIN events y ON x.user_id = y.user_id AND x.event_type = '{of}'"
+query("join_as_of", "SELECT x.user_id AS key, x.event_id AS id, (SELECT y.event_id FROM events y WHERE y.event_type = 'click' AND y.user_id = x.user_id AND y.ts <= x.ts ORDER BY y.ts DESC, y.event_id DESC LIMIT 1) AS found FROM events x WHERE x.event_type = 'purchase'")(
+    lambda s, d: time_joins.as_of(_moments(s, d, "purchase"), _moments(s, d, "click"), 24 * time_joins.HOUR).drop("at")
+)
+query("join_range", _SPANS.format(a="span", b="point", of="signup") + " AND y.ts BETWEEN x.ts AND x.ts + INTERVAL 24 HOUR")(lambda s, d: time_joins.in_range(_moments(s, d), _spans(s, d, "signup", 24), 24 * time_joins.HOUR))
+query("join_interval", _SPANS.format(a="a", b="b", of="purchase") + " AND y.event_type = 'error' AND x.ts <= y.ts + INTERVAL 6 HOUR AND y.ts <= x.ts + INTERVAL 24 HOUR")(
+    lambda s, d: time_joins.overlapping(_spans(s, d, "purchase", 24), _spans(s, d, "error", 6), 24 * time_joins.HOUR)
+)
+
 # --- statistics, log and features ---
 
 query("table_stats", f"SELECT * FROM ({oracle.stats_sql()})")(lambda s, d: table_stats(s, d))
