@@ -155,7 +155,7 @@ def _mixed(w: DataFrame) -> DataFrame:
 
 
 query("asymmetric_pairs", oracle.prelude() + " SELECT a.src, a.dst, a.d, b.d AS d_back FROM pair a JOIN pair b ON a.src = b.dst AND a.dst = b.src WHERE a.src < a.dst AND a.d <> b.d")(lambda s, d: pair_ops.asymmetric(_p(_w(s, d))))
-query("triangle_violations", oracle.prelude() + " SELECT x.src AS a, x.dst AS b, y.dst AS c FROM pair x JOIN pair y ON x.dst = y.src JOIN pair z ON z.src = x.src AND z.dst = y.dst WHERE z.d > x.d + y.d + 1e-5")(lambda s, d: pair_ops.triangle_violations(_p(_w(s, d))))
+query("triangle_violations", oracle.prelude(split=False, width=True) + " SELECT x.src AS a, x.dst AS b, y.dst AS c FROM pair x JOIN pair y ON x.dst = y.src JOIN pair z ON z.src = x.src AND z.dst = y.dst WHERE z.d > x.d + y.d + 1e-5")(lambda s, d: pair_ops.triangle_violations(_p(_w(s, d, split=False), reqd="width")))
 query("interchange_violations", oracle.prelude() + ", same AS (SELECT x.src AS a, x.dst AS b FROM pair x JOIN pair y ON x.src = y.dst AND x.dst = y.src WHERE x.d = 0 AND y.d = 0 AND x.src < x.dst) SELECT count(*) AS n FROM same s JOIN pair p ON p.dst = s.a JOIN pair q ON q.src = p.src AND q.dst = s.b WHERE abs(p.d - q.d) > 1e-6")(lambda s, d: pair_ops.interchange_violations(_p(_w(s, d))).agg(F.count("*").alias("n")))
 
 
