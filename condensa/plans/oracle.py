@@ -90,11 +90,19 @@ delta AS MATERIALIZED (SELECT round({SHARE} * sum(weight * cost0), 6) AS delta F
 """
 
 
+LAST = "SELECT unnest(list_concat(undecided, kept)) AS stmt_id FROM (SELECT * FROM walk ORDER BY step DESC LIMIT 1)"
+
+
 def greedy_sql(specs=FIXED) -> str:
-    """The literal loop as recursion over lists: undecided, kept for good, dropped."""
-    return prelude(specs) + """, arcs AS MATERIALIZED (SELECT list(struct_pack(s := src, t := dst, wd := wd)) AS arcs FROM wpair),
+    return prelude(specs) + greedy_walk()
+
+
+def greedy_walk(gone: str = "SELECT -1") -> str:
+    """The literal loop as recursion over lists: undecided, kept for good, dropped. ``gone``: statements left out from the start."""
+    out = f"NOT IN ({gone})"
+    return f", arcs AS MATERIALIZED (SELECT list(struct_pack(s := src, t := dst, wd := wd)) AS arcs FROM wpair WHERE src {out} AND dst {out})" + f""",
 walk(step, undecided, kept, dropped, total, stmt_id, action) AS (
-  SELECT CAST(0 AS BIGINT), (SELECT list(stmt_id ORDER BY stmt_id) FROM stmt), []::BIGINT[], []::BIGINT[], CAST(0 AS DOUBLE), CAST(NULL AS BIGINT), 'start'
+  SELECT CAST(0 AS BIGINT), (SELECT list(stmt_id ORDER BY stmt_id) FROM stmt WHERE stmt_id {out}), []::BIGINT[], []::BIGINT[], CAST(0 AS DOUBLE), CAST(NULL AS BIGINT), 'start'
   UNION ALL
   SELECT step + 1, list_filter(undecided, lambda x: x <> best.id), CASE WHEN fits THEN kept ELSE list_append(kept, best.id) END, CASE WHEN fits THEN list_append(dropped, best.id) ELSE dropped END,
     CASE WHEN fits THEN after ELSE total END, best.id, CASE WHEN fits THEN 'drop' ELSE 'keep' END
@@ -106,6 +114,82 @@ walk(step, undecided, kept, dropped, total, stmt_id, action) AS (
 """
 
 
+def deduplicated_sql() -> str:
+    """Greedy after statements at distance zero both ways of a smaller id are gone."""
+    twins = ", twins AS MATERIALIZED (SELECT DISTINCT x.src AS stmt_id FROM pair x JOIN pair y ON y.src = x.dst AND y.dst = x.src WHERE x.d = 0 AND y.d = 0 AND x.dst < x.src)"
+    return prelude() + twins + greedy_walk("SELECT stmt_id FROM twins") + LAST
+
+
+def aqp_kept_sql(average: float = 0.1) -> str:
+    """Greedy over the distances of the sampling task; weights are added."""
+    rows = ", ".join(f"(CAST({x.stmt_id} AS BIGINT), CAST({float(x.weight)} AS DOUBLE))" for x in AQP)
+    return f"""WITH RECURSIVE stmt(stmt_id, weight) AS (VALUES {rows}), pair AS MATERIALIZED ({diff_sql()} UNION ALL {group_dist_sql()}),
+wpair AS MATERIALIZED (SELECT src, dst, d, round(weight * d, 6) AS wd FROM pair JOIN stmt ON stmt_id = src), delta AS MATERIALIZED (SELECT CAST(round({average} * sum(weight), 6) AS DOUBLE) AS delta FROM stmt)
+{greedy_walk()}, keep(k) AS MATERIALIZED ({LAST}), asg AS (SELECT p.src, arg_min(p.dst, (p.d, p.dst)) AS dst FROM pair p JOIN keep ON k = p.dst WHERE p.src NOT IN (SELECT k FROM keep) GROUP BY p.src)
+SELECT s.stmt_id, s.weight, round(s.weight + coalesce(sum(i.weight), 0), 6) AS weight_adj, count(i.weight) AS n_absorbed FROM stmt s JOIN keep ON k = s.stmt_id LEFT JOIN asg a ON a.dst = s.stmt_id LEFT JOIN stmt i ON i.stmt_id = a.src GROUP BY s.stmt_id, s.weight"""
+
+
+def progressive_sql(kind: str, specs=FIXED, f0: float = 0.05, m: float = 1.5, seed: int = 1) -> str:
+    """The first of the growing samples that meets the limit, else all."""
+    shares = [f0]
+    while shares[-1] < 1:
+        shares.append(shares[-1] * m)
+    by = "PARTITION BY sig " if kind == "stratified" else ""
+    grown = ", ".join(f"({n}, CAST('{min(1.0, f)!r}' AS DOUBLE))" for n, f in enumerate(shares, 1))
+    return prelude(specs) + f""", ranks AS MATERIALIZED (SELECT stmt_id, row_number() OVER ({by}ORDER BY md5('{seed}:' || stmt_id), stmt_id) AS place, count(*) OVER ({by}) AS n FROM feat), grown(step, f) AS (VALUES {grown}),
+held AS MATERIALIZED (SELECT g.step, r.stmt_id FROM grown g JOIN ranks r ON r.place <= greatest(1, ceil(r.n * g.f))),
+reach AS MATERIALIZED (SELECT h.step, p.src, min(p.d) AS d FROM held h JOIN pair p ON p.dst = h.stmt_id GROUP BY ALL),
+losses AS (SELECT g.step, count(*) FILTER (h.stmt_id IS NULL AND r.d IS NULL) AS lost, round(coalesce(sum(f.weight * r.d) FILTER (h.stmt_id IS NULL), 0), 6) AS loss
+  FROM grown g CROSS JOIN feat f LEFT JOIN held h ON h.step = g.step AND h.stmt_id = f.stmt_id LEFT JOIN reach r ON r.step = g.step AND r.src = f.stmt_id GROUP BY g.step)
+SELECT stmt_id FROM held WHERE step = (SELECT min(step) FROM losses WHERE step = {len(shares)} OR (lost = 0 AND loss < (SELECT delta FROM delta)))"""
+
+
+#: Rounds written out below; later ones repeat the last where clusters have settled by then.
+ROUNDS = 8
+
+
+def medoid_ctes(ranked: str, sizes: str, weighted: bool = False) -> str:
+    """After the prelude: for every size at once the rounds from ranked seeds (stmt_id, place): ``s`` are seeds and ``c`` clusters of a round."""
+    mass = "p.weight * p.d" if weighted else "p.d"
+    out = f", rk AS MATERIALIZED ({ranked}), sizes(k) AS MATERIALIZED ({sizes}), s1 AS MATERIALIZED (SELECT k, stmt_id FROM sizes JOIN rk ON place <= k)"
+    for r in range(1, ROUNDS + 1):
+        out += f""",
+c{r} AS MATERIALIZED (SELECT k, stmt_id, arg_min(seed, (d, seed)) AS seed, greatest(min(d), 0) AS d FROM (SELECT s.k, p.src AS stmt_id, p.dst AS seed, p.d FROM pair p JOIN s{r} s ON s.stmt_id = p.dst UNION ALL SELECT k, stmt_id, stmt_id, -1 FROM s{r}) GROUP BY k, stmt_id),
+s{r + 1} AS MATERIALIZED (SELECT b.k, arg_min(b.stmt_id, (CASE WHEN coalesce(u.n, 0) < h.others THEN 1 ELSE 0 END, coalesce(u.s, 0), b.stmt_id)) AS stmt_id
+  FROM c{r} b JOIN (SELECT k, seed, count(*) - 1 AS others FROM c{r} GROUP BY ALL) h ON h.k = b.k AND h.seed = b.seed
+  LEFT JOIN (SELECT a.k, a.seed, p.dst, count(*) AS n, round(sum({mass}), 6) AS s FROM pair p JOIN c{r} a ON a.stmt_id = p.src JOIN c{r} z ON z.k = a.k AND z.stmt_id = p.dst AND z.seed = a.seed GROUP BY ALL) u ON u.k = b.k AND u.seed = b.seed AND u.dst = b.stmt_id
+  GROUP BY b.k, b.seed)"""
+    return out
+
+
+def hashed_seeds(by_signature: bool = True, seed: int = 1) -> str:
+    first = f"CASE WHEN row_number() OVER (PARTITION BY sig ORDER BY md5('{seed}:' || stmt_id), stmt_id) = 1 THEN 0 ELSE 1 END" if by_signature else "0"
+    return f"SELECT stmt_id, row_number() OVER (ORDER BY late, md5('{seed}:' || stmt_id), stmt_id) AS place FROM (SELECT stmt_id, {first} AS late FROM feat)"
+
+
+def bisected(ranked: str, otherwise: str = "SELECT stmt_id FROM feat", weighted: bool = False) -> str:
+    """After the prelude: the medoids of the least size that bisection finds feasible."""
+    sizes = "SELECT unnest(range((SELECT count(DISTINCT sig) FROM feat), (SELECT count(*) FROM rk) + 1))"
+    return medoid_ctes(ranked, sizes, weighted) + f""",
+tried AS MATERIALIZED (SELECT c.k, count(*) = (SELECT count(*) FROM feat) AND round(sum(f.weight * c.d), 6) < (SELECT delta FROM delta) AS ok FROM c{ROUNDS} c JOIN feat f USING (stmt_id) GROUP BY c.k),
+halves(lo, hi, best) AS (SELECT min(k), max(k), CAST(NULL AS BIGINT) FROM sizes UNION ALL SELECT CASE WHEN t.ok THEN h.lo ELSE t.k + 1 END, CASE WHEN t.ok THEN t.k - 1 ELSE h.hi END, CASE WHEN t.ok THEN t.k ELSE h.best END
+  FROM halves h JOIN tried t ON t.k = (h.lo + h.hi) // 2 WHERE h.lo <= h.hi),
+least_size AS MATERIALIZED (SELECT best FROM halves ORDER BY hi - lo LIMIT 1)
+SELECT stmt_id FROM s{ROUNDS} WHERE k = (SELECT best FROM least_size) UNION ALL SELECT stmt_id FROM ({otherwise}) WHERE (SELECT best FROM least_size) IS NULL"""
+
+
+def hybrid_sql(specs=FIXED) -> str:
+    """Bisection from the greedy result; that result where no smaller set is feasible."""
+    ranked = "SELECT stmt_id, row_number() OVER (ORDER BY own, stmt_id) AS place FROM (SELECT f.stmt_id, row_number() OVER (PARTITION BY f.sig ORDER BY f.stmt_id) AS own FROM feat f JOIN keep ON k = f.stmt_id)"
+    return greedy_sql(specs) + f", keep(k) AS MATERIALIZED ({LAST})" + bisected(ranked, "SELECT k AS stmt_id FROM keep")
+
+
+def gap_sql() -> str:
+    found = {"greedy": greedy_sql(FIXED12) + LAST, "medoid": prelude(FIXED12) + bisected(hashed_seeds()), "hybrid": hybrid_sql(FIXED12), "stratified": progressive_sql("stratified", FIXED12), "uniform": progressive_sql("uniform", FIXED12)}
+    each = " UNION ALL ".join(f"SELECT '{name}' AS search, (SELECT count(*) FROM ({sql})) AS k" for name, sql in found.items())
+    return f"SELECT search, k, optimum, k - optimum AS gap FROM ({each}), (SELECT k AS optimum FROM ({exact_sql()}))"
+
+
 def advisor_ctes() -> str:
     """After the prelude: ``cand`` (candidate indexes), ``opt`` (scan and index costs of each query and table), ``paid`` and ``alone``."""
     bare = lambda x: f"list_transform(list_filter({x}, lambda c: split_part(c, '.', 1) = t.tbl), lambda c: split_part(c, '.', 2))"

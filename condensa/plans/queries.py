@@ -196,7 +196,7 @@ query("aqp_group_dist", oracle.group_dist_sql())(lambda s, d: reduce(DataFrame.u
 query("aqp_dist_all", f"{oracle.diff_sql()} UNION ALL {oracle.group_dist_sql()}")(lambda s, d: distance_aqp.aqp_pairs(s, _bases(s, d), AQP).select("src", "dst", "d"))
 
 
-@query("aqp_kept")
+@query("aqp_kept", oracle.aqp_kept_sql())
 def _(s, d):
     """The sampling task through the greedy search at an average error of 0.1."""
     w = signature(s.createDataFrame([(x.stmt_id, float(x.weight), list(x.tables)) for x in AQP], "stmt_id bigint, weight double, tables array<string>"), "aqp").persist()
@@ -234,18 +234,18 @@ query("greedy_trace", oracle.greedy_sql() + " SELECT step, stmt_id, action, tota
 query("greedy_kept", oracle.greedy_sql() + " SELECT unnest(list_concat(undecided, kept)) AS stmt_id FROM (SELECT * FROM walk ORDER BY step DESC LIMIT 1)")(lambda s, d: search_greedy.compress_greedy(w := _w(s, d), _p(w), constraint.delta_index(w)))
 query("greedy_small", oracle.greedy_sql(FIXED12) + " SELECT unnest(list_concat(undecided, kept)) AS stmt_id FROM (SELECT * FROM walk ORDER BY step DESC LIMIT 1)")(lambda s, d: search_greedy.compress_greedy(w := _w(s, d, FIXED12), _p(w), constraint.delta_index(w)))
 query("greedy_inline_weights", oracle.inline_greedy_sql())(lambda s, d: search_greedy.compress_greedy(w := _w(s, d, FIXED12), _p(w), constraint.delta_index(w), inline_weights=True))
-query("greedy_deduplicated")(lambda s, d: search_greedy.compress_greedy(w := _w(s, d), _p(w), constraint.delta_index(w), dedupe_exact=True))
+query("greedy_deduplicated", oracle.deduplicated_sql())(lambda s, d: search_greedy.compress_greedy(w := _w(s, d), _p(w), constraint.delta_index(w), dedupe_exact=True))
 query("greedy_events")(lambda s, d: compress(events_workload(s, d), index_task(), "greedy").weights)
 query("medoid_one_round", oracle.medoid_round_sql(16))(lambda s, d: search_medoid.medoid_one_round(w := _w(s, d), _p(w), 16))
-query("medoid_rounds_fixed")(lambda s, d: search_medoid.medoid_clusters(w := _w(s, d), _p(w), 16))
-query("medoid_bisect")(lambda s, d: search_medoid.compress_medoid(w := _w(s, d), _p(w), constraint.delta_index(w)))
-query("medoid_weighted")(lambda s, d: search_medoid.compress_medoid(w := _w(s, d), _p(w), constraint.delta_index(w), weighted_recentre=True))
-query("medoid_uniform_seeds")(lambda s, d: search_medoid.compress_medoid(w := _w(s, d), _p(w), constraint.delta_index(w), seed_mode="uniform"))
-query("hybrid_kept")(lambda s, d: search_medoid.compress_hybrid(w := _w(s, d), p := _p(w), delta := constraint.delta_index(w), search_greedy.compress_greedy(w, p, delta).persist()))
+query("medoid_rounds_fixed", oracle.prelude() + oracle.medoid_ctes(oracle.hashed_seeds(), "SELECT 16") + f" SELECT stmt_id, seed, d FROM c{oracle.ROUNDS}")(lambda s, d: search_medoid.medoid_clusters(w := _w(s, d), _p(w), 16))
+query("medoid_bisect", oracle.prelude() + oracle.bisected(oracle.hashed_seeds()))(lambda s, d: search_medoid.compress_medoid(w := _w(s, d), _p(w), constraint.delta_index(w)))
+query("medoid_weighted", oracle.prelude() + oracle.bisected(oracle.hashed_seeds(), weighted=True))(lambda s, d: search_medoid.compress_medoid(w := _w(s, d), _p(w), constraint.delta_index(w), weighted_recentre=True))
+query("medoid_uniform_seeds", oracle.prelude() + oracle.bisected(oracle.hashed_seeds(False)))(lambda s, d: search_medoid.compress_medoid(w := _w(s, d), _p(w), constraint.delta_index(w), seed_mode="uniform"))
+query("hybrid_kept", oracle.hybrid_sql())(lambda s, d: search_medoid.compress_hybrid(w := _w(s, d), p := _p(w), delta := constraint.delta_index(w), search_greedy.compress_greedy(w, p, delta).persist()))
 query("sample_uniform_kept", oracle.sample_sql("uniform"))(lambda s, d: search_sample.sample_at(search_sample.ranked(_w(s, d), 1, False), 0.3))
 query("sample_strat_kept", oracle.sample_sql("stratified"))(lambda s, d: search_sample.sample_at(search_sample.ranked(_w(s, d), 1, True), 0.3))
-query("sample_uniform_progressive")(lambda s, d: search_sample.compress_uniform(w := _w(s, d), _p(w), constraint.delta_index(w)))
-query("sample_strat_progressive")(lambda s, d: search_sample.compress_stratified(w := _w(s, d), _p(w), constraint.delta_index(w)))
+query("sample_uniform_progressive", oracle.progressive_sql("uniform"))(lambda s, d: search_sample.compress_uniform(w := _w(s, d), _p(w), constraint.delta_index(w)))
+query("sample_strat_progressive", oracle.progressive_sql("stratified"))(lambda s, d: search_sample.compress_stratified(w := _w(s, d), _p(w), constraint.delta_index(w)))
 query("clusters_missed", oracle.prelude() + ", kept AS (SELECT stmt_id FROM (SELECT stmt_id, row_number() OVER (ORDER BY md5('1:' || stmt_id), stmt_id) AS place, count(*) OVER () AS n FROM feat) WHERE place <= greatest(1, ceil(n * 0.3))) SELECT DISTINCT sig FROM feat WHERE sig NOT IN (SELECT sig FROM feat JOIN kept USING (stmt_id))")(
     lambda s, d: search_sample.clusters_missed(w := _w(s, d), search_sample.sample_at(search_sample.ranked(w, 1, False), 0.3)))
 
@@ -378,7 +378,7 @@ def _(s, d):
 # --- experiments ---
 
 for _name in experiments.ALL:
-    query(f"exp_{_name}")(experiments.ALL[_name])
+    query(f"exp_{_name}", oracle.gap_sql() if _name == "gap" else None)(experiments.ALL[_name])
 
 
 def flagship(s: SparkSession, d: str) -> DataFrame:
