@@ -9,7 +9,7 @@ import __spark_entry__ as entry
 from condensa.sources.tables import TABLES
 
 SF = "/root/testdata/sf0.001"
-SOME = ("dist_sel_ex5", "weights_ex3", "selectivity_ex4", "dist_index_collapsed", "greedy_kept", "exact_optimum", "loss_max", "weights_benefit", "aqp_dist_all", "aqp_rel_error", "kmedian_as_loss", "stream_tumbling", "wl_o3_cube", "parsed_fixed")
+SOME = ("dist_sel_ex5", "weights_ex3", "selectivity_ex4", "dist_index_collapsed", "greedy_kept", "greedy_deduplicated", "medoid_bisect", "hybrid_kept", "sample_strat_progressive", "aqp_kept", "exact_optimum", "loss_max", "weights_benefit", "aqp_dist_all", "aqp_rel_error", "kmedian_as_loss", "stream_tumbling", "wl_o3_cube", "parsed_fixed")
 
 
 @pytest.fixture(scope="module")
