@@ -8,6 +8,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.stage import shared_dir
+
 EVENTS = "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string"
 
 
@@ -46,11 +48,23 @@ def deduplicated(stream: DataFrame, watermark: str = "1 hour") -> DataFrame:
 
 
 def drained(stream: DataFrame, mode: str = "complete") -> DataFrame:
-    """Runs a stream over what is there and returns the result table (as many rows as windows and templates)."""
-    name = f"capture_{uuid.uuid4().hex}"
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return stream.sparkSession.table(name)
+    """Runs a stream over what is there and returns the result table, as many rows as windows and templates. Each batch writes it to
+    the shared folder as a whole, so no row passes the driver; state lies in RocksDB, on the executors' disks."""
+    spark, key = stream.sparkSession, "spark.sql.streaming.stateStore.providerClass"
+    path, last, before = f"{shared_dir(spark)}/capture-{uuid.uuid4().hex}", [], spark.conf.get(key, None)
+
+    def write(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{batch_id}")
+        last.append(batch_id)
+
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        q = stream.writeStream.foreachBatch(write).option("checkpointLocation", f"{path}/log").outputMode(mode).trigger(availableNow=True).start()
+        q.awaitTermination()
+    finally:
+        spark.conf.set(key, before) if before else spark.conf.unset(key)
+    paths = [f"{path}/{i}" for i in (last[-1:] if mode == "complete" else sorted(set(last)))]
+    return spark.read.schema(stream.schema).parquet(*paths) if paths else spark.createDataFrame([], stream.schema)
 
 
 def incremental_compress(path: str, compress: Callable[[DataFrame], DataFrame]) -> Callable[[DataFrame, int], None]:
