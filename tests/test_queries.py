@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from condensa.operators.distance_index import prefix_share
+from condensa.operators.weights import transfer_weights
 from condensa.sources.tables import TABLES
 
 SF = "/root/testdata/sf0.001"
@@ -38,11 +39,13 @@ def test_equals_sql(spark, db, name):
 
 
 def test_worked_numbers(spark):
-    q = entry.queries()
     a, b = (F.array(*[F.struct(F.lit(v).alias("sel"), F.lit(c).alias("col")) for v, c in x]) for x in (((0.1, "c1"), (0.2, "c3"), (0.3, "c2")), ((0.2, "c2"), (0.4, "c3"), (0.5, "c1"))))
     shares = spark.range(1).select(*[prefix_share(a, b, F.lit(p)).alias(str(p)) for p in (1, 2, 3)]).first()
     assert [round(x - y, 6) for x, y in zip(shares, (0.1, 0.02, 0.006))] == [0.2, 0.04, 0.0]
-    assert {r["stmt_id"]: r["weight_adj"] for r in q["weights_ex3"](spark, SF).collect()} == {2: 2.25, 3: 1.0}
+    w, a = spark.createDataFrame([(i, 1.0) for i in (1, 2, 3)], "stmt_id bigint, weight double"), spark.createDataFrame([(1, 2)], "src bigint, dst bigint")
+    table = spark.createDataFrame([(1, 1, 50.0), (1, 2, 50.0), (2, 2, 40.0), (2, 1, 40.0), (3, 3, 45.0)], "i bigint, j bigint, a double")
+    got = transfer_weights(w, w.where("stmt_id > 1"), a, "benefit", table)
+    assert {r["stmt_id"]: r["weight_adj"] for r in got.collect()} == {2: 2.25, 3: 1.0}
 
 
 def test_every_sql_has_a_query():
