@@ -280,9 +280,11 @@ def _keys(fp, blocks):
 def _dealt(nodes: DataFrame, limit: int, of, out: str, attach: DataFrame | None = None) -> DataFrame:
     """``of`` the columns (deal, fp, node, ...) of whole groups of nodes that share a key, sorted by deal and node. Nodes with
     ``bands`` are dealt by those too, with the fingerprint 0, so that all that share a band are near each other. Keys of one node, and with
-    ``known`` of one class, go no further. ``attach``: more columns by node, joined to what is left."""
+    ``known`` of one class, go no further. ``attach``: more columns by node, joined to what is left; of keys that have the same nodes
+    one is left."""
     more = [c for c in nodes.columns if c not in ("fp", "node", "bands")]
     names = [c.split()[0] for c in out.split(", ")]
+    apart = "known" if "known" in more else "node"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Rows come sorted by deal; a group is kept whole over batch ends."""
@@ -300,10 +302,14 @@ def _dealt(nodes: DataFrame, limit: int, of, out: str, attach: DataFrame | None
     if "bands" in nodes.columns:
         keys = F.concat(keys, F.transform("bands", lambda k: F.struct(F.lit(0).cast("long").alias("fp"), k.alias("deal"))))
     dealt = nodes.select("node", *more, F.explode(keys).alias("k")).select("k.fp", "node", *more, "k.deal")
-    apart = "known" if "known" in more else "node"
     # A key above CHUNK rows is dealt by pairs of chunks: each of its rows goes to every pair that has its chunk.
-    groups = dealt.groupBy("deal").agg(F.min(apart).alias("lo"), F.max(apart).alias("hi"), F.count("*").alias("n")).where("lo <> hi")
-    wanted = written(groups.select(F.col("deal").alias("key"), F.when(F.col("n") > CHUNK, F.ceil(F.col("n") / CHUNK)).alias("chunks")), "keys")
+    measures = [F.min(apart).alias("lo"), F.max(apart).alias("hi"), F.count("*").alias("n")]
+    if attach is not None:
+        measures += [F.bit_xor("node").alias("plain"), F.bit_xor(F.xxhash64("node")).alias("mixed")]
+    wanted = dealt.groupBy("deal").agg(*measures).where("lo <> hi")
+    if attach is not None:
+        wanted = wanted.groupBy("lo", "hi", "n", "plain", "mixed").agg(F.min("deal").alias("deal"))
+    wanted = written(wanted.select(F.col("deal").alias("key"), F.when(F.col("n") > CHUNK, F.ceil(F.col("n") / CHUNK)).alias("chunks")), "keys")
     marked = dealt.join(wanted, dealt["deal"] == wanted["key"])
     own = F.pmod(F.xxhash64("node"), F.col("chunks"))
     spread = F.when(F.col("chunks").isNull(), F.array(F.col("deal"))).otherwise(
