@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import pieces
-from .common import table, written
+from .common import sieve, table, written
 from .components import connected_components
 
 SEED, SHINGLE, BITS_APART = 42, 3, 3
@@ -194,6 +194,22 @@ def linked_in_groups(group: np.ndarray, words: np.ndarray, limit: int) -> tuple[
     return moved, root[moved]
 
 
+def near_in_groups(group: np.ndarray, words: np.ndarray, known: np.ndarray, limit: int) -> np.ndarray:
+    """Marks of the positions that have another of their group, of another class, whose word is at most ``limit`` bits apart."""
+    order = np.lexsort((words, group))
+    group, words, known = group[order], words[order], known[order]
+    new = np.concatenate([[True], (group[1:] != group[:-1]) | (words[1:] != words[:-1])])
+    at = np.flatnonzero(new)
+    lo, hi = np.minimum.reduceat(known, at), np.maximum.reduceat(known, at)
+    near = lo < hi
+    for a, b in GrayIndex(words[at], group[at]).pairs(limit):
+        other = (lo[a] != hi[b]) | (hi[a] != lo[b])
+        near[a[other]] = near[b[other]] = True
+    out = np.zeros(len(order), bool)
+    out[order] = near[np.cumsum(new) - 1]
+    return out
+
+
 def likely_in_groups(group: np.ndarray, words: np.ndarray, sketches: np.ndarray, known: np.ndarray, node: np.ndarray, limit: int, turn: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Of the pairs of a group whose words are near, whose sketches agree and whose classes (``known``) differ, the partner of highest
     rank of each position, as (partner, position, rank): ranks are the agreement at turn 0, and another random order of the pairs
@@ -277,14 +293,9 @@ def _keys(fp, blocks):
     return F.array(*[F.struct(F.lit(k).alias("pair"), fp.bitwiseAND(F.lit(signed(masks[i] | masks[j]))).alias("bits")) for k, (i, j) in enumerate(combinations(range(len(blocks)), 2))])
 
 
-def _dealt(nodes: DataFrame, limit: int, of, out: str, attach: DataFrame | None = None) -> DataFrame:
-    """``of`` the columns (deal, fp, node, ...) of whole groups of nodes that share a key, sorted by deal and node. Nodes with
-    ``bands`` are dealt by those too, with the fingerprint 0, so that all that share a band are near each other. Keys of one node, and with
-    ``known`` of one class, go no further. ``attach``: more columns by node, joined to what is left; of keys that have the same nodes
-    one is left."""
-    more = [c for c in nodes.columns if c not in ("fp", "node", "bands")]
+def _by_groups(rows: DataFrame, of, out: str) -> DataFrame:
+    """``of`` the columns (deal, ..., node, ...) of whole groups of rows, sorted by deal and node."""
     names = [c.split()[0] for c in out.split(", ")]
-    apart = "known" if "known" in more else "node"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Rows come sorted by deal; a group is kept whole over batch ends."""
@@ -298,6 +309,17 @@ def _dealt(nodes: DataFrame, limit: int, of, out: str, attach: DataFrame | None
         if held is not None and len(held[0]):
             yield pa.RecordBatch.from_arrays(list(map(pa.array, of(*held))), names)
 
+    return rows.repartition("deal").sortWithinPartitions("deal", "node").mapInArrow(run, out)
+
+
+def _dealt(nodes: DataFrame, limit: int, of, out: str, attach: DataFrame | None = None) -> DataFrame:
+    """``of`` the columns (deal, fp, node, ...) of whole groups of nodes that share a key, sorted by deal and node. Nodes with
+    ``bands`` are dealt by those too, with the fingerprint 0, so that all that share a band are near each other. Keys of one node, and with
+    ``known`` of one class, go no further. ``attach``: more columns by node, joined to what is left; of keys that have the same nodes
+    one is left."""
+    more = [c for c in nodes.columns if c not in ("fp", "node", "bands")]
+    apart = "known" if "known" in more else "node"
+
     keys = F.transform(_keys(F.col("fp"), BLOCKS[limit]), lambda k: F.struct(F.col("fp"), F.xxhash64(k["pair"], k["bits"]).alias("deal")))
     if "bands" in nodes.columns:
         keys = F.concat(keys, F.transform("bands", lambda k: F.struct(F.lit(0).cast("long").alias("fp"), k.alias("deal"))))
@@ -317,7 +339,7 @@ def _dealt(nodes: DataFrame, limit: int, of, out: str, attach: DataFrame | None
     rows = marked.select(F.explode(spread).alias("deal"), "fp", "node", *more)
     if attach is not None:
         rows = written(rows, "open-rows").join(attach, "node").select("deal", "fp", "node", *more, *[c for c in attach.columns if c != "node"])
-    return rows.repartition("deal").sortWithinPartitions("deal", "node").mapInArrow(run, out)
+    return _by_groups(rows, of, out)
 
 
 def near_links(nodes: DataFrame, limit: int = BITS_APART) -> DataFrame:
@@ -333,14 +355,21 @@ def near_links(nodes: DataFrame, limit: int = BITS_APART) -> DataFrame:
 
 def likely_pairs(nodes: DataFrame, limit: int, turn: int) -> DataFrame:
     """Pairs (a < b) of nodes (node, fp, known, the sketch and its bands, written) at most ``limit`` bits apart or in one band,
-    whose sketches agree and whose known classes differ: the one of highest rank of each node (see likely_in_groups)."""
+    whose sketches agree and whose known classes differ: the one of highest rank of each node (see likely_in_groups). Most nodes
+    share a key by chance only, so rows are dealt without sketches; those with a near node in their key get them and are dealt again."""
+
+    def near(deal, fp, node, known):
+        keep = near_in_groups(deal, fp.view(np.uint64), known, limit)
+        return deal[keep], fp[keep], node[keep], known[keep]
 
     def of(deal, fp, node, known, *parts):
         sketches = np.stack(parts, axis=1).astype("<i8").view(np.uint8)
         a, b, agree = likely_in_groups(deal, fp.view(np.uint64), sketches, known, node, limit, turn)
         return node[a], node[b], agree
 
-    found = _dealt(nodes.select("fp", "node", "known", *SKETCH, "bands"), limit, of, "a bigint, b bigint, agree double")
+    rows = _dealt(nodes.select("fp", "node", "known", "bands"), limit, near, "deal bigint, fp bigint, node bigint, known bigint")
+    rows = rows.join(nodes.select("node", *SKETCH), "node").select("deal", "fp", "node", "known", *SKETCH)
+    found = _by_groups(rows, of, "a bigint, b bigint, agree double")
     found = found.groupBy("b").agg(F.max_by("a", F.struct("agree", "a")).alias("a"))
     return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
@@ -451,7 +480,8 @@ def verified_classes(docs: DataFrame, *, key: str = "doc_id", text: str = "text"
         open_now = written(pairs.select(F.explode(F.array("a", "b")).alias("open")).distinct(), "open-nodes")
         if sets is None:  # every node that has a candidate at all is in the first round
             wanted = written(open_now.join(nodes.select("node", "first"), F.col("node") == F.col("open")).select(F.col("node").alias("w"), "first"), "candidate-nodes")
-            texts = rows.join(wanted, (F.col("node") == F.col("w")) & F.col("id").eqNullSafe(F.col("first")), "left_semi")
+            asked = rows.where(sieve(wanted.select("w"))("node"))
+            texts = asked.join(wanted, (F.col("node") == F.col("w")) & F.col("id").eqNullSafe(F.col("first")), "left_semi")
             sets = written(texts.select("node", "text").mapInArrow(grams, "node bigint, grams binary").dropDuplicates(["node"]), "shingle-sets")
         found = verified(pairs)
         edges = found if edges is None else edges.unionByName(found)
