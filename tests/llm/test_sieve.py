@@ -1,7 +1,9 @@
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from condensa.llm import simhash
@@ -22,6 +24,40 @@ def test_sieve_passes_every_value_and_few_others(spark):
     assert spark.createDataFrame([(None,), (5,)], "w bigint").where(of_null("w")).where("w IS NULL").count() == 1
 
 
+def test_sieve_takes_no_python_worker(spark):
+    may = sieve(written(spark.createDataFrame([(x,) for x in range(20)], "v bigint"), "values"))
+    rows = spark.range(40).where(may("id") | ~may("id"))
+    assert "Python" not in rows._jdf.queryExecution().executedPlan().toString() and rows.count() == 40
+
+
+def test_sieve_of_several_bitmaps(spark):
+    values = written(spark.range(0, 60000, 3).select("id"), "values")
+    may = sieve(values)
+    left, gone = spark.range(60000).where(may("id")), spark.range(60000).where(~may("id"))
+    assert left.where("id % 3 = 0").count() == 20000 and left.count() < 24000 and left.count() + gone.count() == 60000
+
+
+@pytest.mark.parametrize("stage", [name for name, _ in corpus_pipeline.STAGES])
+def test_stages_take_texts_in_small_batches(spark, stage):
+    def sizes(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([b.nbytes])], ["n"])
+
+    rows = [(k, w * 4000, "en", "web", 4000) for k, w in enumerate("abcd")]
+    sf_dir = "/root/testdata/sf0.001"
+    docs = written(spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint"), "docs")
+    spark.conf.unset(corpus_pipeline.BATCH)
+    try:
+        dict(corpus_pipeline.STAGES)[stage](spark, docs, sf_dir)
+        large = spark.range(0, 6000, 1, 1).select(F.repeat(F.lit("x"), 3000).alias("t"))
+        assert max(x["n"] for x in large.mapInArrow(sizes, "n bigint").collect()) < 5 << 20
+        spark.conf.set(corpus_pipeline.BATCH, "1m")
+        dict(corpus_pipeline.STAGES)[stage](spark, docs, sf_dir)
+        assert spark.conf.get(corpus_pipeline.BATCH) == "1m"
+    finally:
+        spark.conf.unset(corpus_pipeline.BATCH)
+
+
 @pytest.mark.parametrize("limit", [0, 3, 6])
 def test_near_rows_equal_brute_force(limit):
     r = np.random.default_rng(limit)
