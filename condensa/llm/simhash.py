@@ -43,6 +43,8 @@ FEW = 24
 SKETCH = [f"s{k}" for k in range(BINS // 8)]
 #: Fingerprints of one key that a task takes before the key is dealt to several.
 CHUNK = 1024
+#: Nodes of an index, and pairs of words, that a search holds at once.
+NODES = 1 << 14
 
 
 def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
@@ -161,15 +163,22 @@ class GrayIndex:
                 node = np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + np.repeat(first, many)
                 q = np.repeat(q, many)
                 apart = np.bitwise_count((self.words[q] ^ self.values[level][node]) & self.whole[level][node]).astype(np.int64)
-                for down in range(level, -1, -1):
+                # Depth first, so many nodes at a time: what is held follows neither the block's words nor the pairs found.
+                todo = [(level, q, node, apart)]
+                while todo:
+                    down, q, node, apart = todo.pop()
                     near = apart <= limit
                     q, node, apart = q[near], node[near], apart[near]
-                    if down:
+                    if len(q) > NODES:
+                        todo += [(down, q[k : k + NODES], node[k : k + NODES], apart[k : k + NODES]) for k in range(0, len(q), NODES)]
+                    elif not down:
+                        yield self.order[q], self.order[node]
+                    elif len(q):
                         child, width = node[:, None] * self.fan + np.arange(self.fan), self.fan ** (down - 1)
                         real = (child * width < self.ends[q][:, None]) & ((child + 1) * width > q[:, None] + 1)
                         q, apart, node = np.broadcast_to(q[:, None], child.shape)[real], np.broadcast_to(apart[:, None], child.shape)[real], child[real]
                         apart = apart + np.bitwise_count((self.words[q] ^ self.values[down - 1][node]) & self.masks[down - 1][node])
-                yield self.order[q], self.order[node]
+                        todo.append((down - 1, q, node, apart))
 
 
 def forest(n: int, a: np.ndarray, b: np.ndarray, root: np.ndarray | None = None) -> np.ndarray:
@@ -214,7 +223,7 @@ def likely_in_groups(group: np.ndarray, words: np.ndarray, sketches: np.ndarray,
     """Of the pairs of a group whose words are near, whose sketches agree and whose classes (``known``) differ, the partner of highest
     rank of each position, as (partner, position, rank): ranks are the agreement at turn 0, and another random order of the pairs
     at each later turn."""
-    found = [(np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0))]
+    found = (np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0))
     for a, b in GrayIndex(words, group).pairs(limit):
         new = known[a] != known[b]
         a, b = a[new], b[new]
@@ -226,8 +235,9 @@ def likely_in_groups(group: np.ndarray, words: np.ndarray, sketches: np.ndarray,
         if turn:
             mixed = (node[a] ^ node[b]).view(np.uint64) * np.uint64(2 * turn + 1) * np.uint64(0x9E3779B97F4A7C15)
             agree = ((mixed ^ (mixed >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9) >> np.uint64(11)).astype(float)
-        found.append(_best(np.concatenate([a, b]), np.concatenate([b, a]), np.concatenate([agree, agree])))
-    return _best(*map(np.concatenate, zip(*found)))
+        if len(a):
+            found = _best(*map(np.concatenate, zip(found, (a, b, agree), (b, a, agree))))
+    return found
 
 
 def _best(a: np.ndarray, b: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -240,22 +250,31 @@ def _best(a: np.ndarray, b: np.ndarray, rank: np.ndarray) -> tuple[np.ndarray, n
 WHOLE_SET = 2048
 
 
-def shared_counts(sets: list[np.ndarray], columns: int = 4096) -> np.ndarray:
-    """How many hashes each two sets share. Hashes of one set alone are left out, the others are columns of a matrix
-    whose product with itself has the counts; a block of columns at a time."""
-    at = np.repeat(np.arange(len(sets)), [len(x) for x in sets])
-    _, column, n = np.unique(np.concatenate([np.empty(0, np.uint64), *sets]), return_inverse=True, return_counts=True)
-    common = n > 1
-    place = np.cumsum(common) - 1
-    at, column = at[common[column]], place[column[common[column]]]
-    order = np.argsort(column, kind="stable")
-    at, column = at[order], column[order]
+#: Hashes of a group that are numbered at once, and rows of the table of its pairs.
+HASHES_AT_ONCE, ROWS_AT_ONCE = 1 << 18, 256
+
+
+def shared_counts(sets: list[np.ndarray], columns: int = 1024) -> np.ndarray:
+    """How many hashes each two sets (sorted) share. Hashes of one set alone are left out, the others are columns of a matrix
+    whose product with itself has the counts; a range of hashes and, in it, a block of columns at a time."""
     out = np.zeros((len(sets), len(sets)), np.float32)
-    for lo in range(0, int(common.sum()), columns):
-        i, j = np.searchsorted(column, [lo, lo + columns])
-        m = np.zeros((len(sets), min(columns, int(common.sum()) - lo)), np.float32)
-        m[at[i:j], column[i:j] - lo] = 1
-        out += m @ m.T
+    ranges = sum(map(len, sets)) // HASHES_AT_ONCE + 1
+    cuts = [np.concatenate([[0], np.searchsorted(x, np.array([(k << 64) // ranges for k in range(1, ranges)], np.uint64)), [len(x)]]) for x in sets]
+    for k in range(ranges):
+        part = [x[c[k] : c[k + 1]] for x, c in zip(sets, cuts)]
+        at = np.repeat(np.arange(len(sets)), [len(x) for x in part])
+        _, column, n = np.unique(np.concatenate([np.empty(0, np.uint64), *part]), return_inverse=True, return_counts=True)
+        common = n > 1
+        place = np.cumsum(common) - 1
+        at, column = at[common[column]], place[column[common[column]]]
+        order = np.argsort(column, kind="stable")
+        at, column = at[order], column[order]
+        for lo in range(0, int(common.sum()), columns):
+            i, j = np.searchsorted(column, [lo, lo + columns])
+            m = np.zeros((len(sets), min(columns, int(common.sum()) - lo)), np.float32)
+            m[at[i:j], column[i:j] - lo] = 1
+            for r in range(0, len(sets), ROWS_AT_ONCE):
+                out[r : r + ROWS_AT_ONCE] += m[r : r + ROWS_AT_ONCE] @ m.T
     return out
 
 
@@ -271,14 +290,18 @@ def links_of_group(known: np.ndarray, sizes: np.ndarray, sets: list[np.ndarray],
         own = [sets[k][(sets[k] & np.uint64((1 << lv) - 1)) == 0] for k in here]
         n = np.array([len(x) for x in own], np.float32)
         shared = shared_counts(own)
-        union = np.maximum(n[:, None] + n[None, :] - shared, 1)
-        least = similarity if lv == 0 else similarity - DEVIATIONS * np.sqrt(similarity * (1 - similarity) / union)
-        near = np.triu(((shared >= least * union) | ((n[:, None] + n[None, :]) == 0)) & (known[here][:, None] != known[here][None, :]) & (np.maximum(level[here][:, None], level[here][None, :]) == lv), 1)
-        a, b = (here[x] for x in np.nonzero(near))
-        if lv == 0:
-            first = forest(len(names), root[a], root[b], first)
-        else:
-            unsure += zip(a.tolist(), b.tolist())
+        for r in range(0, len(here), ROWS_AT_ONCE):
+            rows = slice(r, r + ROWS_AT_ONCE)
+            both, mine = n[rows, None] + n[None, :], here[rows]
+            union = np.maximum(both - shared[rows], 1)
+            least = similarity if lv == 0 else similarity - DEVIATIONS * np.sqrt(similarity * (1 - similarity) / union)
+            near = ((shared[rows] >= least * union) | (both == 0)) & (known[mine][:, None] != known[here][None, :]) & (np.maximum(level[mine][:, None], level[here][None, :]) == lv)
+            a, b = np.nonzero(np.triu(near, 1 + r))
+            a, b = mine[a], here[b]
+            if lv == 0:
+                first = forest(len(names), root[a], root[b], first)
+            else:
+                unsure += zip(a.tolist(), b.tolist())
     moved = np.flatnonzero(first != np.arange(len(names)))
     return list(zip(names[moved].tolist(), names[first[moved]].tolist())), unsure
 

@@ -1,4 +1,5 @@
 import random
+import tracemalloc
 
 import numpy as np
 import pyarrow as pa
@@ -68,6 +69,29 @@ def test_near_rows_equal_brute_force(limit):
     assert simhash.near_in_groups(group, words, known, limit).tolist() == want
 
 
+@pytest.mark.parametrize("turn", [0, 2])
+def test_pairs_of_a_large_near_family_are_held_a_part_at_a_time(turn):
+    r = np.random.default_rng(3)
+    n = 2000
+    words = np.uint64(77) ^ (np.uint64(1) << r.integers(0, 64, n, np.uint64))
+    sketches, known, node = r.integers(1, 3, (n, simhash.BINS)).astype(np.uint8), np.arange(n), r.permutation(n) * 7919
+    sketches[: n // 2] = sketches[0]  # half agree in all bins
+    a, b = map(np.concatenate, zip(*simhash.GrayIndex(words).pairs(6)))
+    assert len(a) == n * (n - 1) // 2 == len(set(zip(np.minimum(a, b).tolist(), np.maximum(a, b).tolist())))
+    tracemalloc.start()
+    x, y, rank = simhash.likely_in_groups(np.zeros(n, np.int64), words, sketches, known, node, 6, turn)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 40e6
+    agree = (sketches[:, None, :] == sketches[None, :, :]).mean(2)
+    least = simhash.SIMILAR - simhash.DEVIATIONS * np.sqrt(simhash.SIMILAR * (1 - simhash.SIMILAR) / simhash.BINS)
+    likely = (agree >= least) & ~np.eye(n, dtype=bool)
+    assert y.tolist() == np.flatnonzero(likely.any(1)).tolist() and likely[x, y].all()
+    if not turn:
+        assert np.array_equal(rank, np.where(likely, agree, 0).max(1)[y])
+        assert x.tolist() == [int(np.flatnonzero(likely[k] & (agree[k] == agree[k][likely[k]].max()))[0]) for k in y.tolist()]
+
+
 def exchanged(spark, rows):
     """Bytes of shuffle files that the last plan of ``rows`` writes, by its metrics."""
     plan = rows._jdf.queryExecution().executedPlan()
